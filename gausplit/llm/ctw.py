@@ -33,9 +33,9 @@ from gausplit.llm import bytekit as bk
 from gausplit.llm.common import crc_mod, cut, read
 
 U = np.uint64
-DEPTH = 4
+DEPTH = 5
 #: Rows of a model that one pass may broadcast (16 bytes each).
-BUDGET = 8_000_000
+BUDGET = 4_000_000
 #: Words that make up more than one part in so many of all training tokens are looked up in the
 #: scoring pass: at most that many words, by counting. All other words are joined.
 HOT_PARTS = 1_000_000

@@ -30,8 +30,8 @@ from gausplit.llm.common import cut, read, same
 
 U = np.uint64
 DEPTH = 4
-BUDGET = 8_000_000
-BELOW, ABOVE, FLOOR = 10.0, 10.0, 0.02
+BUDGET = 4_000_000
+BELOW, ABOVE, FLOOR = 12.0, 8.0, 0.02
 
 _symbol = np.zeros(256, bool)
 _symbol[[ord(c) for c in "#*$%&|<>"]] = True
