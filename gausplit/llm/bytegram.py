@@ -59,7 +59,7 @@ def gram_counter(depth: int, train_column: str | None, word_tokens: bool) -> Cal
     schema = pa.schema([("kind", pa.int32()), ("key", pa.int64()), ("n", pa.int64())])
 
     def run(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        kept = [bk.Merger(), bk.Merger(4_000_000)]
+        kept = [bk.Merger(), bk.Merger()]
         docs = 0
         for batch in stream:
             if train_column:

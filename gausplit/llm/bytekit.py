@@ -10,7 +10,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-CHUNK = 4 << 20
+CHUNK = 2 << 20
 U = np.uint64
 
 _space = np.zeros(256, bool)
@@ -117,7 +117,7 @@ def signed(x: np.ndarray) -> np.ndarray:
 class Merger:
     """Counts of keys, merged whenever many have gathered: memory follows the distinct keys."""
 
-    def __init__(self, limit: int = 3_000_000):
+    def __init__(self, limit: int = 1_500_000):
         self.keys: list[np.ndarray] = []
         self.counts: list[np.ndarray] = []
         self.held, self.limit = 0, limit
@@ -144,7 +144,7 @@ class Table:
 
     def __init__(self, keys: np.ndarray):
         self.keys = np.ascontiguousarray(keys, U)
-        bits = max(4, int(np.ceil(np.log2(max(1, 3 * len(keys))))))
+        bits = max(4, int(np.ceil(np.log2(max(1, 1.6 * len(keys))))))
         self.shift, self.mask = U(64 - bits), (1 << bits) - 1
         self.slots = np.full(1 << bits, -1, np.int32)
         left, at = np.arange(len(keys), dtype=np.int32), self._slot(self.keys)

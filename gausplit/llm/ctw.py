@@ -34,8 +34,8 @@ from gausplit.llm.common import crc_mod, cut, read
 
 U = np.uint64
 DEPTH = 5
-#: Rows of a model that one pass may broadcast (16 bytes each).
-BUDGET = 4_000_000
+#: Rows of a model that one pass may broadcast (12 bytes each in a worker, more while it is sent).
+BUDGET = 2_500_000
 #: Words that make up more than one part in so many of all training tokens are looked up in the
 #: scoring pass: at most that many words, by counting. All other words are joined.
 HOT_PARTS = 1_000_000
@@ -149,7 +149,7 @@ class Scorer:
     def __init__(self, depth: int, arrays: dict, one_at_root: np.ndarray):
         none = (np.zeros(0, U), np.zeros(0))
         (g, self.logp), (nodes, self.p) = arrays.get(0, none), arrays.get(1, none)
-        self.depth, self.grams, self.nodes, self.root = depth, bk.Table(g), bk.Table(nodes), one_at_root
+        self.depth, self.grams, self.nodes, self.root = depth, bk.Table(g), nodes, one_at_root
 
     def __call__(self, keys: np.ndarray) -> np.ndarray:
         row = self.grams.find(keys)
@@ -168,10 +168,11 @@ class Scorer:
             todo = np.arange(len(keys))
             for d in range(self.depth, 0, -1):
                 code = (U(d) << U(8 * self.depth + 8)) | ((keys[todo] >> U(8 * (self.depth - d) + 8)) << U(8)) | node[todo]
-                row = self.nodes.find(code)
-                hit = row >= 0
-                if len(self.p):
-                    p[todo[hit]] = self.p[row[hit]]
+                if not len(self.nodes):
+                    continue
+                row = np.minimum(np.searchsorted(self.nodes, code), len(self.nodes) - 1)
+                hit = self.nodes[row] == code
+                p[todo[hit]] = self.p[row[hit]]
                 todo = todo[~hit]
             total += np.log(np.where(bit == 1, p, 1 - p))
         return total
