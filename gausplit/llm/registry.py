@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from gausplit.llm.chat import OP8_SQL, op8_chat_format
 from gausplit.llm.ctw import op2_ctw
+from gausplit.llm.jaccard_join import op4_jaccard_join
 from gausplit.llm.line_dedup import OP1_SQL, op1_line_dedup
 from gausplit.llm.packing import op3_packing
 from gausplit.llm.pii import op10_pii
@@ -14,6 +15,7 @@ QUERIES = {
     "op1_line_dedup": op1_line_dedup,
     "op2_ctw": op2_ctw,
     "op3_packing": op3_packing,
+    "op4_jaccard_join": op4_jaccard_join,
     "op5_suffix_dedup": op5_suffix_dedup,
     "op8_chat_format": op8_chat_format,
     "op9_quality_rules": op9_quality_rules,
