@@ -1,15 +1,16 @@
 """Operator 3: packing token sequences by cutting-stock column generation.
 
 A document is its token ids and one end id. It is cut into whole pieces of ``size`` tokens and one
-remainder, so a piece's class is its length, and the histogram of lengths has at most ``size`` rows.
-On that histogram the driver solves the cutting-stock linear program: a column is a pattern (how many
+remainder. A piece's class is its length in grains of 8 tokens, rounded up, so the histogram has at most 128
+rows and rounding wastes 3.5 tokens a piece on average. On that histogram the driver solves the cutting-stock linear program: a column is a pattern (how many
 pieces of each length share a sequence), a knapsack dynamic program prices columns with the current
 duals, and a bound on the optimum ends the search. Patterns are rounded down; what is left over is packed
 greedily, largest first. The work is the same at any corpus size.
 
-Pieces are then ranked within their length and the ranks dealt to the patterns' slots in closed form.
-Ranks are made in cells (length, bucket of the document), joined by running sums over cells, so that a
-length which a third of all pieces have is spread over many tasks.
+Pieces are then ranked within their class and the ranks dealt to the patterns' slots in closed form.
+Ranks are made in cells (class, bucket of the document), joined by running sums over cells, so that a
+class which a third of all pieces have is spread over many tasks. Offsets are running sums over the few
+pieces of one sequence.
 
 Defined results: null text is empty (one piece: the end id); repeated rows are packed each; text that spells
 a special token is ordinary text; an empty table gives no rows.
@@ -31,6 +32,7 @@ from pyspark.sql import functions as F
 from gausplit.llm.common import cut, read
 
 SIZE = 1024
+GRAIN = 8
 END_ID = 0
 _encoder: dict[str, object] = {}
 
@@ -111,7 +113,7 @@ def price(value: np.ndarray, lengths: np.ndarray, size: int) -> tuple[float, np.
     return float(best[size]), pattern
 
 
-def solve(lengths: np.ndarray, demand: np.ndarray, size: int = SIZE, gap: float = 2e-4, rounds: int = 20_000) -> list[tuple[int, dict[int, int]]]:
+def solve(lengths: np.ndarray, demand: np.ndarray, size: int = SIZE, gap: float = 1e-3, rounds: int = 4_000, pull: float = 0.7) -> list[tuple[int, dict[int, int]]]:
     """Patterns [(times, {length: copies})] that hold each length exactly as often as demanded."""
     order = np.argsort(lengths)
     lengths, demand = np.asarray(lengths)[order].astype(np.int64), np.asarray(demand)[order].astype(np.int64)
@@ -121,11 +123,18 @@ def solve(lengths: np.ndarray, demand: np.ndarray, size: int = SIZE, gap: float
     basis = np.diag((size // lengths).astype(float))
     inverse = np.diag(1 / basis.diagonal())
     x = inverse @ demand
+    even, bound = lengths / size, 0.0
     for turn in range(rounds):
         duals = inverse.sum(axis=0)
-        worth, column = price(duals, lengths, size)
-        # duals / worth is feasible for the dual program: it bounds the optimum from below.
-        if worth <= 1 + 1e-9 or x.sum() - duals @ demand / worth <= gap * x.sum():
+        # Prices are drawn towards those of sequences without any gap, which saves most turns.
+        for part in (pull, 0.0):
+            aim = part * even + (1 - part) * duals
+            worth, column = price(aim, lengths, size)
+            # aim / worth is feasible for the dual program: it bounds the optimum from below.
+            bound = max(bound, aim @ demand / worth)
+            if duals @ column > 1 + 1e-9:
+                break
+        if duals @ column <= 1 + 1e-9 or x.sum() - bound <= gap * x.sum():
             break
         d = inverse @ column
         up = d > 1e-10
@@ -166,36 +175,37 @@ def solve(lengths: np.ndarray, demand: np.ndarray, size: int = SIZE, gap: float
 
 
 def slots(patterns: list[tuple[int, dict[int, int]]]) -> dict[str, np.ndarray]:
-    """For each (pattern, length): first rank it takes, copies a sequence, first sequence, first offset; by (length, rank)."""
+    """For each (pattern, class): first rank it takes, copies a sequence, first sequence, first slot; by (class, rank)."""
     rows, taken, base = [], {}, 0
     for times, pattern in patterns:
-        offset = 0
+        slot = 0
         for length, k in sorted(pattern.items(), reverse=True):
-            rows.append((length, taken.get(length, 0), k, base, offset))
+            rows.append((length, taken.get(length, 0), k, base, slot))
             taken[length] = taken.get(length, 0) + times * k
-            offset += k * length
+            slot += k
         base += times
     t = np.array(sorted(rows), dtype=np.int64).reshape(-1, 5)
-    return dict(zip(("length", "rank", "copies", "sequence", "offset"), t.T, strict=True))
+    return dict(zip(("length", "rank", "copies", "sequence", "slot"), t.T, strict=True))
 
 
-def assign(cut_pieces: DataFrame, size: int = SIZE, cell_rows: int = 50_000) -> DataFrame:
-    """``cut_pieces`` (a written table of pieces) with sequence_id and offset."""
+def assign(cut_pieces: DataFrame, size: int = SIZE, grain: int = GRAIN, cell_rows: int = 50_000) -> DataFrame:
+    """``cut_pieces`` (a written table of pieces) with sequence_id and offset. ``grain`` divides ``size``."""
     spark, columns = cut_pieces.sparkSession, cut_pieces.columns
-    hist = cut_pieces.groupBy("length").count().toPandas()
-    plan = slots(solve(hist["length"].to_numpy(), hist["count"].to_numpy(), size))
+    classed = cut_pieces.withColumn("_class", F.ceil(F.col("length") / grain).cast("long"))
+    hist = classed.groupBy("_class").count().toPandas()
+    plan = slots(solve(hist["_class"].to_numpy(), hist["count"].to_numpy(), size // grain))
     cells = max(64, math.ceil(int(hist["count"].sum()) / cell_rows)) if len(hist) else 1
-    ranked = cut_pieces.withColumn("_cell", F.pmod(F.xxhash64("doc_id", "start"), F.lit(cells)))
-    before = W.partitionBy("length").orderBy("_cell").rowsBetween(W.unboundedPreceding, -1)
+    ranked = classed.withColumn("_cell", F.pmod(F.xxhash64("doc_id", "start"), F.lit(cells)))
+    before = W.partitionBy("_class").orderBy("_cell").rowsBetween(W.unboundedPreceding, -1)
     offsets = (
-        ranked.groupBy("length", "_cell").count()
-        .select("length", "_cell", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("_before"))
+        ranked.groupBy("_class", "_cell").count()
+        .select("_class", "_cell", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("_before"))
     )
-    within = F.row_number().over(W.partitionBy("length", "_cell").orderBy("doc_id", "start"))
+    within = F.row_number().over(W.partitionBy("_class", "_cell").orderBy("doc_id", "start"))
     ranked = (
-        ranked.withColumn("_r", within).join(offsets, ["length", "_cell"])
+        ranked.withColumn("_r", within).join(offsets, ["_class", "_cell"])
         .withColumn("_rank", (F.col("_r") - 1 + F.col("_before")).cast("long"))
-        .select(*columns, "_rank")
+        .select(*columns, "_class", "_rank")
     )
     shared = spark.sparkContext.broadcast(plan)
 
@@ -203,15 +213,16 @@ def assign(cut_pieces: DataFrame, size: int = SIZE, cell_rows: int = 50_000) ->
         p = shared.value
         key = p["length"] * (1 << 44) + p["rank"]
         for batch in stream:
-            length, rank = batch.column("length").to_numpy(), batch.column("_rank").to_numpy()
-            at = np.searchsorted(key, length * (1 << 44) + rank, "right") - 1
+            kind, rank = batch.column("_class").to_numpy(), batch.column("_rank").to_numpy()
+            at = np.searchsorted(key, kind * (1 << 44) + rank, "right") - 1
             nth, slot = np.divmod(rank - p["rank"][at], p["copies"][at])
             out = [batch.column(c) for c in columns]
-            out += [pa.array(p["sequence"][at] + nth), pa.array(p["offset"][at] + slot * length)]
-            yield pa.RecordBatch.from_arrays(out, names=[*columns, "sequence_id", "offset"])
+            out += [pa.array(p["sequence"][at] + nth), pa.array(p["slot"][at] + slot)]
+            yield pa.RecordBatch.from_arrays(out, names=[*columns, "sequence_id", "_slot"])
 
-    ddl = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in cut_pieces.schema) + ", sequence_id long, offset long"
-    return ranked.mapInArrow(place, ddl)
+    ddl = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in cut_pieces.schema) + ", sequence_id long, _slot long"
+    ahead = W.partitionBy("sequence_id").orderBy("_slot").rowsBetween(W.unboundedPreceding, -1)
+    return ranked.mapInArrow(place, ddl).select(*columns, "sequence_id", F.coalesce(F.sum("length").over(ahead), F.lit(0)).cast("long").alias("offset"))
 
 
 def pack(docs: DataFrame, path: str | None = None, size: int = SIZE, with_ids: bool = False) -> DataFrame:

@@ -47,7 +47,7 @@ def test_packing_is_exact(spark):
             at += n
         assert at <= 1024
     total = sum(n for s in seqs.values() for _, n in s)
-    assert len(seqs) <= 1.02 * total / 1024 + 1
+    assert len(seqs) <= 1.03 * total / 1024 + 1
     out = pk.sequences(packed).collect()
     assert len(out) == len(seqs) and all(len(r["ids"]) == 1024 for r in out)
     assert pk.pack(df.limit(0)).count() == 0
