@@ -13,9 +13,11 @@ document. Three steps, each over all texts:
    others follow by bucket scans, and adjacent common prefixes of at least ``length`` mark strings
    that start twice.
 
-An anchor that very many different segments share (a passage shorter than ``length`` in very many
-contexts) would make one array too large; beyond ``group_limit`` segments the group's strings are
-counted by 128-bit hash in Spark instead, which gives the same starts.
+Before an array is made, segments that share no longer stretch around their anchor with another are left out
+(see :func:`block_keys`). An anchor that very many different segments share (a short passage in very many
+contexts) would make one array too large; beyond ``group_limit`` segments such a group is dealt anew by the
+longer stretches. If one of those still has more segments, its strings are counted by 128-bit hash in
+Spark instead, which gives the same starts.
 
 Defined results: null text is empty; texts shorter than ``length`` stay; repeated rows repeat each
 other; a null doc_id is an id; other columns are ignored.
@@ -56,8 +58,8 @@ def sliding_min(x: np.ndarray, w: int) -> np.ndarray:
 
 
 def segments(b: np.ndarray, o: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, ...]:
-    """(text, first start, bytes, anchor hash, digest) of every segment of texts ``o`` in ``b``."""
-    none = (np.zeros(0, np.int64),) * 3 + (np.zeros(0, U),) * 2
+    """(text, first start, bytes, anchor's distance, anchor hash, digest) of every segment of texts ``o`` in ``b``."""
+    none = (np.zeros(0, np.int64),) * 4 + (np.zeros(0, U),) * 2
     if len(b) < length:
         return none
     c = bk.sums(b)
@@ -74,7 +76,7 @@ def segments(b: np.ndarray, o: np.ndarray, length: int = LENGTH, gram: int = GRA
     new = np.flatnonzero(np.concatenate([[True], (a[1:] != a[:-1]) | (of[1:] != of[:-1])]))
     lo, hi = s[new], s[np.append(new[1:], len(s)) - 1]
     digest = bk.mix(bk.span_hash(c, lo, hi + length) + (a[new] - lo).astype(U))
-    return of[new], lo - o[of[new]], hi - lo + length, h[a[new]], digest
+    return of[new], lo - o[of[new]], hi - lo + length, a[new] - lo, h[a[new]], digest
 
 
 def two_stage_order(t: np.ndarray, depth: int) -> np.ndarray:
@@ -164,6 +166,28 @@ def repeated_starts(blobs: list[bytes], length: int = LENGTH) -> list[np.ndarray
     return [np.flatnonzero(hit[a:z]) for a, z in zip(first[:-1], first[1:], strict=True)]
 
 
+def block_keys(blobs: list[bytes], rel: np.ndarray, group: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarray]:
+    """(segment, key): hashes of six stretches around each anchor, with the group's hash mixed in.
+
+    A string of ``length`` bytes that holds the anchor's gram holds one of the stretches that stand at the
+    same distance from it, so two segments that share a string share a key.
+    """
+    spare = length - gram
+    step = -(-spare // 6)
+    t = np.frombuffer(b"".join(blobs), np.uint8)
+    size = np.array([len(x) for x in blobs])
+    first = np.cumsum(size) - size
+    c = bk.sums(t)
+    rows, keys = [], []
+    for j in range(-(-spare // step)):
+        a = rel - step * j
+        ok = np.flatnonzero((a >= 0) & (a + length - step <= size))
+        at = first[ok] + a[ok]
+        rows.append(ok)
+        keys.append(bk.mix(bk.span_hash(c, at, at + length - step) ^ bk.mix(group[ok] + U(j + 1))))
+    return np.concatenate(rows), np.concatenate(keys)
+
+
 def _anchors(docs: DataFrame, length: int, gram: int) -> DataFrame:
     kind = docs.schema["doc_id"].dataType.simpleString()
 
@@ -171,14 +195,14 @@ def _anchors(docs: DataFrame, length: int, gram: int) -> DataFrame:
         for batch in stream:
             buf, off = bk.texts(batch.column("text"))
             for i, _, b, o in bk.chunks(buf, off):
-                of, lo, size, h, dg = segments(b, o, length, gram)
+                of, lo, size, rel, h, dg = segments(b, o, length, gram)
                 row = pa.array(of + i)
-                out = [batch.column("doc_id").take(row), batch.column("th").take(row), pa.array(lo.astype(np.int32)), pa.array(size.astype(np.int32)), pa.array(bk.signed(h)), pa.array(bk.signed(dg))]
-                whole = pa.RecordBatch.from_arrays(out, names=["doc_id", "th", "lo", "size", "h", "dg"])
+                out = [batch.column("doc_id").take(row), batch.column("th").take(row), pa.array(lo.astype(np.int32)), pa.array(size.astype(np.int32)), pa.array(rel.astype(np.int32)), pa.array(bk.signed(h)), pa.array(bk.signed(dg))]
+                whole = pa.RecordBatch.from_arrays(out, names=["doc_id", "th", "lo", "size", "rel", "h", "dg"])
                 for k in range(0, len(whole), 50_000):
                     yield whole.slice(k, 50_000)
 
-    return docs.select("doc_id", "th", "text").mapInArrow(run, f"doc_id {kind}, th int, lo int, size int, h long, dg long")
+    return docs.select("doc_id", "th", "text").mapInArrow(run, f"doc_id {kind}, th int, lo int, size int, rel int, h long, dg long")
 
 
 def _runs(starts: np.ndarray, length: int) -> list[tuple[int, int]]:
@@ -188,44 +212,67 @@ def _runs(starts: np.ndarray, length: int) -> list[tuple[int, int]]:
     return [(int(p[0]), int(p[-1]) + length) for p in part]
 
 
-def _by_arrays(fetched: DataFrame, length: int, array_bytes: int) -> DataFrame:
-    """Ranges found by suffix arrays over whole groups (rows with the same h come together)."""
+def _by_arrays(fetched: DataFrame, length: int, gram: int, array_bytes: int) -> DataFrame:
+    """Ranges found by suffix arrays over whole groups (rows with the same group come together)."""
     kind = fetched.schema["doc_id"].dataType.simpleString()
     names = ["doc_id", "th", "a", "b"]
 
     def run(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[dict] = []
-        n, last = 0, None
+        held: list[tuple] = []
+        n, last, doc_type = 0, None, pa.int64()
 
         def solve():
             rows = []
-            for r, s in zip(held, repeated_starts([r["seg"] for r in held], length), strict=True):
-                if not r["whole"]:
+            blobs = [r[5] for r in held]
+            seg, keys = block_keys(blobs, np.array([r[4] for r in held]), np.array([r[0] for r in held]).view(U), length, gram)
+            _, inv, times = np.unique(keys, return_inverse=True, return_counts=True)
+            some = np.unique(seg[times[inv] > 1])  # no other segment can share a string
+            starts = repeated_starts([blobs[i] for i in some], length) if len(some) else []
+            for i, s in zip(some, starts, strict=True):
+                r = held[i]
+                if not r[6]:
                     # starts of one run overlap or touch, so the run's bytes are all covered
-                    rows += [(r["doc_id"], r["th"], r["lo"] + a, r["lo"] + b) for a, b in _runs(s, length)]
+                    rows += [(r[1], r[2], r[3] + a, r[3] + b) for a, b in _runs(s, length)]
             t = list(zip(*rows, strict=True)) if rows else [[], [], [], []]
             types = [doc_type, pa.int32(), pa.int32(), pa.int32()]
             return pa.RecordBatch.from_arrays([pa.array(list(x), k) for x, k in zip(t, types, strict=True)], names=names)
 
-        doc_type = pa.int64()
         for batch in stream:
             doc_type = batch.schema.field("doc_id").type
-            for r in batch.to_pylist():
-                if n > array_bytes and r["h"] != last:
-                    yield solve()
-                    held, n = [], 0
-                held.append(r)
-                n += len(r["seg"])
-                last = r["h"]
+            for at in range(0, len(batch), 1000):
+                part = batch.slice(at, 1000)
+                for r in zip(*[part.column(c).to_pylist() for c in ("group", "doc_id", "th", "lo", "rel", "seg", "whole")], strict=True):
+                    if n > array_bytes and r[0] != last:
+                        yield solve()
+                        held, n = [], 0
+                    held.append(r)
+                    n += len(r[5])
+                    last = r[0]
         if held:
             yield solve()
 
     return (
-        fetched.repartition("h").sortWithinPartitions("h")
+        fetched.select("group", "doc_id", "th", "lo", "rel", "seg", "whole").repartition("group").sortWithinPartitions("group")
         .mapInArrow(run, f"doc_id {kind}, th int, a int, b int")
     )
 
 
+def _regroup(large: DataFrame, length: int, gram: int) -> DataFrame:
+    """Segments of too large groups under the keys of their stretches: those that share a key, with the key's number of segments."""
+
+    def run(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in stream:
+            for at in range(0, len(batch), 1000):
+                part = batch.slice(at, 1000)
+                seg, keys = block_keys(part.column("seg").to_pylist(), part.column("rel").to_numpy().astype(np.int64), part.column("h").to_numpy().view(U), length, gram)
+                out = [part.column("h").take(pa.array(seg)), part.column("dg").take(pa.array(seg)), pa.array(bk.signed(keys))]
+                yield pa.RecordBatch.from_arrays(out, names=["h", "dg", "group"])
+
+    keys = cut(large.select("h", "dg", "rel", "seg").mapInArrow(run, "h long, dg long, group long"), "suffix-keys")
+    shared = keys.groupBy("group").agg(F.count(F.lit(1)).alias("members")).where("members > 1")
+    return cut(keys.join(shared, "group").join(large, ["h", "dg"]), "suffix-regrouped")
+
+
 def _by_hashes(fetched: DataFrame, length: int) -> DataFrame:
     """The same ranges for groups too large for an array: every string of the group by hash."""
     kind = fetched.schema["doc_id"].dataType.simpleString()
@@ -249,25 +296,29 @@ def repeated_ranges(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, gro
     """(doc_id, th, a, b): byte ranges to remove, overlapping ones included. ``docs``: doc_id, th (int hash of the text), text."""
     anchors = cut(_anchors(docs, length, gram), "suffix-anchors")
     alike = anchors.groupBy("h", "dg").agg(
-        F.count(F.lit(1)).alias("m"), F.first("doc_id").alias("doc_id"), F.first("th").alias("th"), F.first("lo").alias("lo"), F.first("size").alias("size")
+        F.count(F.lit(1)).alias("m"), F.first("doc_id").alias("doc_id"), F.first("th").alias("th"), F.first("lo").alias("lo"), F.first("size").alias("size"), F.first("rel").alias("rel")
     )
     alike = cut(alike, "suffix-alike")
     groups = alike.groupBy("h").agg(F.count(F.lit(1)).alias("kinds"), F.sum("m").alias("rows")).where("rows > 1")
     groups = cut(groups, "suffix-groups")
     whole = alike.where("m > 1").select("h", "dg")
     removed = anchors.join(whole, ["h", "dg"], "left_semi").select("doc_id", "th", F.col("lo").alias("a"), (F.col("lo") + F.col("size")).alias("b"))
-    wanted = alike.join(groups.where("kinds > 1"), "h").select("doc_id", "th", "h", "dg", "lo", "size", "kinds", (F.col("m") > 1).alias("whole"))
+    wanted = alike.join(groups.where("kinds > 1"), "h").select("doc_id", "th", "h", "dg", "lo", "size", "rel", "kinds", (F.col("m") > 1).alias("whole"))
     # One fetch of texts: the segments of a document travel together to its text.
-    wanted = wanted.groupBy("doc_id", "th").agg(F.collect_list(F.struct("h", "dg", "lo", "size", "kinds", "whole")).alias("w"))
+    wanted = wanted.groupBy("doc_id", "th").agg(F.collect_list(F.struct("h", "dg", "lo", "size", "rel", "kinds", "whole")).alias("w"))
     fetched = docs.alias("d").join(wanted.alias("w"), same("d", "w", "doc_id", "th")).select(
         "d.doc_id", "d.th", F.col("d.text").cast("binary").alias("t"), F.explode("w.w").alias("x")
     ).select("doc_id", "th", "x.*", F.substring(F.col("t"), F.col("x.lo") + 1, F.col("x.size")).alias("seg"))
     fetched = cut(fetched, "suffix-segments")
     once = fetched.dropDuplicates(["h", "dg"])
-    ranges = _by_arrays(once.where(F.col("kinds") <= group_limit), length, array_bytes)
+    ranges = _by_arrays(once.where(F.col("kinds") <= group_limit).withColumn("group", F.col("h")), length, gram, array_bytes)
     large = once.where(F.col("kinds") > group_limit)
     if not large.isEmpty():
-        ranges = ranges.unionByName(_by_hashes(large, length))
+        again = _regroup(large, length, gram)
+        ranges = ranges.unionByName(_by_arrays(again.where(F.col("members") <= group_limit), length, gram, array_bytes))
+        rest = again.where(F.col("members") > group_limit).dropDuplicates(["h", "dg"])
+        if not rest.isEmpty():
+            ranges = ranges.unionByName(_by_hashes(rest, length))
     return removed.unionByName(ranges)
 
 

@@ -64,9 +64,15 @@ def test_patterns_hold_every_piece(hist):
         for k, c in p.items():
             got[k] += times * c
     assert got == Counter(hist)
-    bound = -(-(lengths @ demand) // 60)
-    halves = demand[lengths > 30].sum()
-    assert sum(t for t, _ in plan) <= 1.25 * max(bound, halves) + len(hist) + 1
+    # First-fit decreasing, piece by piece; rounding down may add a sequence for each length.
+    room: list[int] = []
+    for k in sorted(got.elements(), reverse=True):
+        at = next((i for i, r in enumerate(room) if r >= k), None)
+        if at is None:
+            room.append(60 - k)
+        else:
+            room[at] -= k
+    assert sum(t for t, _ in plan) <= len(room) + len(hist)
 
 
 @settings(max_examples=60, deadline=None)
