@@ -49,17 +49,17 @@ def agreement(assigned: DataFrame, label: str = "truth") -> DataFrame:
     t = contingency(assigned, label)
     a = t.groupBy("cid").agg(F.sum("n").alias("a"), F.max("n").alias("top"))
     b = t.groupBy(label).agg(F.sum("n").alias("b"))
-    total = t.agg(F.sum("n").alias("N"))
+    total = t.agg(F.sum("n").alias("m"))
     pair = lambda x: x * (x - 1) / 2.0
     cells = t.join(a, "cid").join(b, label).crossJoin(F.broadcast(total))
-    s = cells.agg(F.sum(pair(F.col("n"))).alias("ij"), F.sum(F.col("n") / F.col("N") * F.log(F.col("n") * F.col("N") / (F.col("a") * F.col("b")))).alias("mi"), F.first("N").alias("N"))
-    sa = a.agg(F.sum(pair(F.col("a"))).alias("si"), F.sum("top").alias("top"), F.sum("a").alias("Na"), F.collect_list("a").alias("la"))
+    s = cells.agg(F.sum(pair(F.col("n"))).alias("ij"), F.sum(F.col("n") / F.col("m") * F.log(F.col("n") * F.col("m") / (F.col("a") * F.col("b")))).alias("mi"), F.first("m").alias("m"))
+    sa = a.agg(F.sum(pair(F.col("a"))).alias("si"), F.sum("top").alias("top"), F.sum("a").alias("sum_a"), F.collect_list("a").alias("la"))
     sb = b.agg(F.sum(pair(F.col("b"))).alias("sj"), F.collect_list("b").alias("lb"))
-    h = lambda c: F.aggregate(c, F.lit(0.0), lambda acc, x: acc - x / F.col("N") * F.log(x / F.col("N")))
+    h = lambda c: F.aggregate(c, F.lit(0.0), lambda acc, x: acc - x / F.col("m") * F.log(x / F.col("m")))
     one = s.crossJoin(sa).crossJoin(sb)
-    expect = F.col("si") * F.col("sj") / pair(F.col("N"))
+    expect = F.col("si") * F.col("sj") / pair(F.col("m"))
     return one.select(
-        (F.col("top") / F.col("N")).alias("purity"),
+        (F.col("top") / F.col("m")).alias("purity"),
         ((F.col("ij") - expect) / ((F.col("si") + F.col("sj")) / 2 - expect)).alias("ari"),
         (F.col("mi") / F.sqrt(h(F.col("la")) * h(F.col("lb")))).alias("nmi"),
     )

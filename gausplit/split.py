@@ -73,14 +73,15 @@ def gaussian_split(
     min_samples: int = no.MIN_SAMPLES, max_rounds: int = 30, max_k: int | None = None, settled: str = "refine", membership: str = "free",
     seeding: str = "random", correction: str = "stephens4_25", max_test_n: int | None = None, reduce_slots: int | None = None,
     heap_bytes: int | None = None, seed: int = 0, persist: bool = True, partitions: int | None = None, warmup_fraction: float | None = None,
-    warmup_until: int = 8, fuse_rounds: bool = False,
+    warmup_until: int = 8, fuse_rounds: bool = False, reopen: float | None = 0.25,
 ) -> SplitModel:
     """Finds k and the centers of ``points`` (id, features).
 
     ``strategy``: auto, by_partition, by_cluster, by_rank or histogram. ``settled``: ``refine`` moves found centers on in
     later passes, ``freeze`` keeps them; they compete for points in both. ``membership="bound"`` binds each point to its
     cluster and writes that down every round. ``warmup_fraction`` runs rounds with fewer than ``warmup_until`` clusters on a
-    hash sample. ``fuse_rounds`` drops the round's first Lloyd pass: proposals of the last read start the next one.
+    hash sample. ``reopen``: points are not bound to clusters, so a found center can later gain points that were never in
+    its test; one that has grown by this share since its test is opened again (None: never). ``fuse_rounds`` drops the round's first Lloyd pass: proposals of the last read start the next one.
     """
     spark = points.sparkSession
     x = points.select("id", "features")
@@ -91,6 +92,8 @@ def gaussian_split(
     limits = no.cluster_limits(spark)
     slots, heap = reduce_slots or limits[0], heap_bytes or limits[1]
     critical = critical_value(alpha, correction)
+    if max_test_n:
+        reopen = None  # the test no longer counts a cluster's points
     model = SplitModel(Centers(np.zeros(0, np.int64), np.zeros((0, 0))))
     ledger, next_id = model.ledger, 1
     try:
@@ -114,7 +117,24 @@ def gaussian_split(
             settled_at[cid] = parents.pop(cid)
             model.reasons[cid] = "zero_direction"
             pairs.pop(cid)
+        tested: dict[int, int] = {}
+
+        def grown(size: dict, proposal: dict) -> list[int]:
+            if reopen is None or membership == "bound" or (max_k is not None and len(settled_at) + len(pairs) >= max_k):
+                return []
+            return [i for i in sorted(settled_at) if i in tested and size[i] > (1 + reopen) * tested[i] + min_samples and _distinct(proposal[i])]
+
         for rnd in range(1, max_rounds + 1):
+            if not pairs and settled_at and reopen is not None:  # one look at what the found centers hold now
+                last = refine_and_propose(x, Centers.of(settled_at), seed + rnd, "fused", ledger)
+                size = dict(zip(last.cids.tolist(), last.n.tolist(), strict=True))
+                counts.update(size)
+                proposal = dict(zip(last.cids.tolist(), last.picks, strict=True))
+                at = dict(zip(last.cids.tolist(), last.pos, strict=True))
+                for cid in grown(size, proposal):
+                    pairs[cid], parents[cid] = proposal[cid], at[cid]
+                    settled_at.pop(cid)
+                    model.reasons.pop(cid, None)
             if not pairs:
                 break
             ledger.round = rnd
@@ -150,8 +170,9 @@ def gaussian_split(
             proposal = dict(zip(c.cids.tolist(), c.picks, strict=True))
             for cid in settled_at:
                 settled_at[cid], counts[cid] = pos[cid], size[cid]
+            again = grown(size, proposal)
             now = {cid: (pos[a], pos[b]) for cid, (a, b) in kids.items()}
-            if rnd == 1 and k_init == 1:  # a root's own center is the mean of its points
+            if rnd == 1 and k_init == 1 and 1 in kids:  # a root's own center is the mean of its points
                 a, b = kids[1]
                 if size[a] + size[b]:
                     parents[1] = (size[a] * pos[a] + size[b] * pos[b]) / (size[a] + size[b])
@@ -185,6 +206,7 @@ def gaussian_split(
                     model.history.append({"round": rnd, "cid": kid, "parent": cid, "role": "child", "pos": pos[kid].tolist(), "n": int(size[kid]), "a2_star": None, "decision": "open" if split else "drop"})
                 if not split:
                     settled_at[cid], counts[cid] = parents[cid], int(size[a] + size[b])
+                    tested[cid] = int(n / warmup_fraction) if sample is not x else int(n)
                     if reason:
                         model.reasons[cid] = reason
                     continue
@@ -195,6 +217,9 @@ def gaussian_split(
                     else:
                         settled_at[kid], counts[kid] = pos[kid], int(size[kid])
                         model.reasons[kid] = "too_few"
+            for cid in again:
+                opened[cid], next_parents[cid] = proposal[cid], settled_at.pop(cid)
+                model.reasons.pop(cid, None)
             pairs, parents = opened, next_parents
             if membership == "bound" and bound is not None:
                 bound = _rebind(bound, kids, pairs, settled_at)
