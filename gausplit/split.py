@@ -77,7 +77,8 @@ def gaussian_split(
 ) -> SplitModel:
     """Finds k and the centers of ``points`` (id, features).
 
-    ``strategy``: auto, by_partition, by_cluster, by_rank or histogram. ``settled``: ``refine`` moves found centers on in
+    ``partitions``: points are dealt by id hash once, into so many partitions (None: the session's number); 0 leaves them as
+    they are, for tables whose order says nothing about clusters. ``strategy``: auto, by_partition, by_cluster, by_rank or histogram. ``settled``: ``refine`` moves found centers on in
     later passes, ``freeze`` keeps them; they compete for points in both. ``membership="bound"`` binds each point to its
     cluster and writes that down every round. ``warmup_fraction`` runs rounds with fewer than ``warmup_until`` clusters on a
     hash sample. ``reopen``: points are not bound to clusters, so a found center can later gain points that were never in
@@ -85,8 +86,8 @@ def gaussian_split(
     """
     spark = points.sparkSession
     x = points.select("id", "features")
-    if partitions:
-        x = x.repartition(partitions, "id")  # slices of a sorted table would be biased
+    if partitions != 0:  # slices of a sorted table would be biased
+        x = x.repartition(partitions, "id") if partitions else x.repartition("id")
     if persist:
         x = x.persist(StorageLevel.MEMORY_AND_DISK)
     limits = no.cluster_limits(spark)
