@@ -113,6 +113,24 @@ def price(value: np.ndarray, lengths: np.ndarray, size: int) -> tuple[float, np.
     return float(best[size]), pattern
 
 
+def inverted(m: np.ndarray) -> np.ndarray:
+    """Inverse by elimination with row pivots, in plain array operations.
+
+    The threaded LAPACK call waited forever in a driver process that had started a JVM.
+    """
+    n = len(m)
+    a = np.hstack([m.astype(float), np.eye(n)])
+    for k in range(n):
+        r = k + int(np.abs(a[k:, k]).argmax())
+        if r != k:
+            a[[k, r]] = a[[r, k]]
+        a[k] /= a[k, k]
+        f = a[:, k].copy()
+        f[k] = 0
+        a -= f[:, None] * a[k]
+    return a[:, n:]
+
+
 def solve(lengths: np.ndarray, demand: np.ndarray, size: int = SIZE, gap: float = 1e-3, rounds: int = 4_000, pull: float = 0.7) -> list[tuple[int, dict[int, int]]]:
     """Patterns [(times, {length: copies})] that hold each length exactly as often as demanded."""
     order = np.argsort(lengths)
@@ -122,7 +140,7 @@ def solve(lengths: np.ndarray, demand: np.ndarray, size: int = SIZE, gap: float
         return []
     basis = np.diag((size // lengths).astype(float))
     inverse = np.diag(1 / basis.diagonal())
-    x = inverse @ demand
+    x = (inverse * demand).sum(axis=1)
     even, bound = lengths / size, 0.0
     for turn in range(rounds):
         duals = inverse.sum(axis=0)
@@ -131,12 +149,12 @@ def solve(lengths: np.ndarray, demand: np.ndarray, size: int = SIZE, gap: float
             aim = part * even + (1 - part) * duals
             worth, column = price(aim, lengths, size)
             # aim / worth is feasible for the dual program: it bounds the optimum from below.
-            bound = max(bound, aim @ demand / worth)
-            if duals @ column > 1 + 1e-9:
+            bound = max(bound, (aim * demand).sum() / worth)
+            if (duals * column).sum() > 1 + 1e-9:
                 break
-        if duals @ column <= 1 + 1e-9 or x.sum() - bound <= gap * x.sum():
+        if (duals * column).sum() <= 1 + 1e-9 or x.sum() - bound <= gap * x.sum():
             break
-        d = inverse @ column
+        d = (inverse * column).sum(axis=1)
         up = d > 1e-10
         ratio = np.where(up, x / np.where(up, d, 1), np.inf)
         r = int(ratio.argmin())
@@ -148,8 +166,8 @@ def solve(lengths: np.ndarray, demand: np.ndarray, size: int = SIZE, gap: float
         inverse[r] = pivot
         basis[:, r] = column
         if turn % 400 == 399:  # against drift
-            inverse = np.linalg.inv(basis)
-            x = np.maximum(inverse @ demand, 0)
+            inverse = inverted(basis)
+            x = np.maximum((inverse * demand).sum(axis=1), 0)
     times = np.floor(np.maximum(x, 0) + 1e-7).astype(np.int64)
     counts = np.rint(basis).astype(np.int64)
     left = demand - counts @ times

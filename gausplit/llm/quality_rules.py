@@ -145,7 +145,7 @@ def base_counts(b: np.ndarray, o: np.ndarray, window: int = 8) -> dict[str, np.n
     inner = np.flatnonzero(b == 10)
     starts = np.unique(np.concatenate([o[:-1], inner + 1]))
     starts = starts[starts < len(b)]
-    ends = np.append(starts[1:], len(b))
+    ends = np.append(starts[1:], len(b))[: len(starts)]
     of = np.searchsorted(o, starts, "right") - 1
     ends = np.where(b[ends - 1] == 10, ends - 1, ends) if len(ends) else ends
     held = np.searchsorted(s, ends) > np.searchsorted(s, starts)
