@@ -34,15 +34,17 @@ def mixture(carrier: DataFrame, id_col: str, k: int, dims: int, sigma: float = 1
     ``spread`` stretches single axes; ``weighted`` gives component c a weight proportional to c + 1.
     """
     i = F.col(id_col).cast("long")
-    u = _slice(F.concat_ws("|", i.cast("string"), F.lit("comp"), F.lit(salt)), 1) / F.lit(4294967296.0)
+    u = _slice(F.concat_ws("|", F.col("id").cast("string"), F.lit("comp"), F.lit(salt)), 1) / F.lit(4294967296.0)
     if weighted:
         total = k * (k + 1) // 2
         comp = F.lit(0)
         for c in range(1, k):
-            comp = F.when(u * total >= c * (c + 1) / 2, c).otherwise(comp) if c == 1 else F.when(u * total >= c * (c + 1) / 2, c).otherwise(comp)
+            comp = F.when(u * total >= c * (c + 1) / 2, c).otherwise(comp)
     else:
         comp = F.floor(u * k).cast("int")
-    base = carrier.select(i.alias("id"), comp.cast("int").alias("truth"))
+    # Ids are dealt first, so that the expressions run in all slots whatever the carrier's files are.
+    ids = carrier.select(i.alias("id")).repartition(carrier.sparkSession.sparkContext.defaultParallelism, "id")
+    base = ids.select("id", comp.cast("int").alias("truth"))
     values = []
     for d in range(dims):
         noise = F.concat_ws("|", F.col("id").cast("string"), F.lit(str(d)), F.lit(salt))

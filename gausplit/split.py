@@ -87,7 +87,7 @@ def gaussian_split(
     spark = points.sparkSession
     x = points.select("id", "features")
     if partitions != 0:  # slices of a sorted table would be biased
-        x = x.repartition(partitions, "id") if partitions else x.repartition("id")
+        x = x.repartition(partitions or int(spark.conf.get("spark.sql.shuffle.partitions")), "id")
     if persist:
         x = x.persist(StorageLevel.MEMORY_AND_DISK)
     limits = no.cluster_limits(spark)
