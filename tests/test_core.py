@@ -295,8 +295,9 @@ def test_plans(spark, tiny):
     df = pt.mix10(spark, tiny, 3)
     cs = ll.Centers(np.array([1, 2]), pick(df, 2))
     plan = ll._totals(df, cs, True, 0)._jdf.queryExecution().executedPlan().toString()
-    assert plan.count("Exchange") == 1 and plan.count("HashAggregate") + plan.count("SortAggregate") + plan.count("ObjectHashAggregate") >= 2
+    given = df._jdf.queryExecution().executedPlan().toString().count("Exchange")  # ids are dealt before the mixture is made
+    assert plan.count("Exchange") == given + 1 and plan.count("HashAggregate") + plan.count("SortAggregate") + plan.count("ObjectHashAggregate") >= 2
     slices = no.by_partition(df, cs, {1: (cs.pos[0], cs.pos[1])})
-    assert "Exchange" not in slices._jdf.queryExecution().executedPlan().toString()
+    assert slices._jdf.queryExecution().executedPlan().toString().count("Exchange") == given
     scan = spark.read.parquet(f"{tiny}/lineitem.parquet").where("l_quantity < 5").select("l_orderkey")._jdf.queryExecution().executedPlan().toString()
     assert "PushedFilters" in scan and "ReadSchema: struct<l_orderkey:bigint,l_quantity:double>" in scan
