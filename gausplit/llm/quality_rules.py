@@ -4,9 +4,13 @@ An interpolated modified Kneser-Ney model over byte grams (five bytes by default
 Spark over all texts: raw counts at the highest order, numbers of distinct left extensions below it,
 three discounts per order from counts of counts. It is kept in arrays sorted by key and used through
 exact hash lookup. A text's cross-entropy (nats per byte, its end included) is compared with its
-language's band: median of the texts that pass the base rules, minus ``below`` and plus ``above``
-robust deviations (1.4826 times the median absolute deviation, at least ``floor``). Texts outside
-are rejected.
+language's band around the median of the texts that pass the base rules, in robust deviations
+(1.4826 times the median absolute deviation, at least ``floor``). Texts outside are rejected.
+
+The limits of a band are learned from labels (doc_id, quality) where there are any: on each side they
+lie where the share ``tail`` of the language's texts of quality 1 is beyond, provided that more of
+those of quality 0 are; else the side stays at ``below`` or ``above``. Languages with
+fewer than ``least`` texts of quality 1 take the limits of all languages together.
 
 Defined results: null text has no words (so the base rules fail); null language is a class of its
 own; repeated rows get the same verdict; an empty table gives no rows; other columns pass through
@@ -32,6 +36,7 @@ U = np.uint64
 DEPTH = 4
 BUDGET = 4_000_000
 BELOW, ABOVE, FLOOR = 12.0, 8.0, 0.02
+TAIL, LEAST = 0.005, 100
 
 _symbol = np.zeros(256, bool)
 _symbol[[ord(c) for c in "#*$%&|<>"]] = True
@@ -219,7 +224,23 @@ def measure(docs: DataFrame, rows: DataFrame, shared: pd.DataFrame, depth: int =
     return out.withColumn("entropy", -F.col("logp") / (F.col("n_bytes") + 1)).drop("logp", "n_bytes")
 
 
-def judge(measured: DataFrame, below: float = BELOW, above: float = ABOVE, floor: float = FLOOR) -> DataFrame:
+def limits(labelled: DataFrame, below: float, above: float, tail: float, least: int) -> DataFrame:
+    """(lg, low, high) of every group of ``labelled`` (lg, z, quality) with enough texts of quality 1."""
+    good = F.when(F.col("quality") == 1, F.col("z"))
+    at = labelled.groupBy("lg").agg(F.count(good).alias("n"), F.percentile(good, F.lit(tail)).alias("lo"), F.percentile(good, F.lit(1 - tail)).alias("hi"))
+    at = cut(at.where(F.col("n") >= least), "rules-tails")
+    share = lambda side, q: F.coalesce(F.avg(F.when(F.col("quality") == q, side.cast("double"))), F.lit(0.0))
+    low, high = F.col("z") < F.col("lo"), F.col("z") > F.col("hi")
+    apart = labelled.join(F.broadcast(at), "lg").groupBy("lg", "lo", "hi").agg(
+        (share(low, 0) > share(low, 1)).alias("l"), (share(high, 0) > share(high, 1)).alias("h")
+    )
+    return apart.select("lg", F.when(F.col("l"), F.col("lo")).otherwise(-below).alias("low"), F.when(F.col("h"), F.col("hi")).otherwise(above).alias("high"))
+
+
+def judge(
+    measured: DataFrame, labels: DataFrame | None = None, below: float = BELOW, above: float = ABOVE, floor: float = FLOOR,
+    tail: float = TAIL, least: int = LEAST,
+) -> DataFrame:
     """``measured`` with base_failed and kept."""
     failed = (F.col("n_words") < 20) | (100 * F.col("n_repeat_words") > 30 * F.col("n_words"))
     rows = measured.withColumn("base_failed", failed)
@@ -227,30 +248,41 @@ def judge(measured: DataFrame, below: float = BELOW, above: float = ABOVE, floor
     middle = cut(fine.groupBy("lg").agg(F.expr("percentile(v, 0.5)").alias("mid")), "rules-middle")
     spread = fine.join(middle, "lg").groupBy("lg", "mid").agg(F.expr("percentile(abs(v - mid), 0.5)").alias("mad"))
     band = cut(spread.select("lg", "mid", F.greatest(F.lit(floor), 1.4826 * F.col("mad")).alias("dev")), "rules-bands")
-    if band.count() <= 10_000:  # two numbers a language
-        band = F.broadcast(band)
-    rows = rows.withColumn("lg", F.coalesce("lang", F.lit(""))).join(band, "lg", "left").drop("lg")
-    inside = F.col("entropy").between(F.col("mid") - below * F.col("dev"), F.col("mid") + above * F.col("dev"))
-    return rows.withColumn("kept", F.coalesce(~F.col("base_failed") & inside, F.lit(False))).drop("mid", "dev")
-
-
-def rules(docs: DataFrame, depth: int = DEPTH, budget: int = BUDGET, **band) -> DataFrame:
-    """Verdicts for every row of ``docs`` (doc_id, lang, text): doc_id, th, lang, counts, entropy, base_failed, kept."""
+    few = band.count() <= 10_000  # a few numbers a language
+    rows = rows.withColumn("lg", F.coalesce("lang", F.lit("")))
+    z = (F.col("entropy") - F.col("mid")) / F.col("dev")
+    low, high = F.lit(-below), F.lit(above)
+    if labels is not None:
+        told = labels.where("quality IN (0, 1)").select("doc_id", F.col("quality").cast("int").alias("quality"))
+        known = rows.where("NOT base_failed").select("doc_id", "lg", "entropy").join(told, "doc_id")
+        known = cut(known.join(F.broadcast(band) if few else band, "lg").select("lg", F.round(z, 2).alias("z"), "quality"), "rules-labelled")
+        every = limits(known.withColumn("lg", F.lit("")), below, above, tail, least).first()
+        band = cut(band.join(limits(known, below, above, tail, least), "lg", "left"), "rules-limits")
+        low, high = (F.coalesce(F.col(c), F.lit(every[c]) if every else d) for c, d in (("low", low), ("high", high)))
+    rows = rows.join(F.broadcast(band) if few else band, "lg", "left")
+    return rows.withColumn("kept", F.coalesce(~F.col("base_failed") & z.between(low, high), F.lit(False))).select(*measured.columns, "base_failed", "kept")
+
+
+def rules(docs: DataFrame, labels: DataFrame | None = None, depth: int = DEPTH, budget: int = BUDGET, **band) -> DataFrame:
+    """Verdicts for every row of ``docs`` (doc_id, lang, text): doc_id, th, lang, counts, entropy, base_failed, kept.
+
+    ``labels`` (doc_id, quality 0/1, of some documents) set the limits of the bands.
+    """
     key = docs.select("doc_id", "lang", F.coalesce("text", F.lit("")).alias("text")).withColumn("th", F.xxhash64("text"))
     counts = bg.count(key, depth)
     rows, shared = bg.build(counts, depth, stats(depth), model(depth))
-    return judge(measure(key, rows, shared, depth, budget), **band)
+    return judge(measure(key, rows, shared, depth, budget), labels, **band)
 
 
-def keep_good(docs: DataFrame, **options) -> DataFrame:
+def keep_good(docs: DataFrame, labels: DataFrame | None = None, **options) -> DataFrame:
     """The rows of ``docs`` that the rules keep, all columns as they were."""
-    good = rules(docs, **options).where("kept").select(F.col("doc_id").alias("_i"), "th", F.coalesce("lang", F.lit("")).alias("lg")).distinct()
+    good = rules(docs, labels, **options).where("kept").select(F.col("doc_id").alias("_i"), "th", F.coalesce("lang", F.lit("")).alias("lg")).distinct()
     t = docs.withColumn("_th", F.xxhash64(F.coalesce("text", F.lit("")))).withColumn("_lg", F.coalesce("lang", F.lit("")))
     on = t["doc_id"].eqNullSafe(good["_i"]) & (t["_th"] == good["th"]) & (t["_lg"] == good["lg"])
     return t.join(good, on, "left_semi").drop("_th", "_lg")
 
 
 def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return rules(read(spark, sf_dir, "documents").select("doc_id", "lang", "text")).select(
+    return rules(read(spark, sf_dir, "documents").select("doc_id", "lang", "text"), read(spark, sf_dir, "labels")).select(
         "doc_id", *[F.col(c).cast("long") for c in COUNTS], "base_failed", "kept", F.round("entropy", 9).alias("entropy")
     )

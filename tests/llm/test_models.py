@@ -183,3 +183,20 @@ def test_band_rejects_strangers(spark):
     df = spark.createDataFrame(rows, "doc_id long, lang string, text string").selectExpr("*", "doc_id AS th", "1 AS _i")
     kept = {r["doc_id"] for r in qr.keep_good(df).collect()}
     assert kept == set(range(200))
+
+
+def test_band_rejects_labelled_junk(spark):
+    """Texts that pass the base rules and are labelled 0 are beyond the band much more often than those labelled 1."""
+    d = {r["doc_id"]: r for r in qr.op9_quality_rules(spark, "/root/testdata/sf0.01").collect()}
+    out = {0: [], 1: []}
+    for r in pq.read_table("/root/testdata/sf0.01/labels.parquet").to_pylist():
+        if not d[r["doc_id"]]["base_failed"]:
+            out[r["quality"]].append(not d[r["doc_id"]]["kept"])
+    assert sum(out[0]) >= 0.25 * len(out[0]) and sum(out[1]) <= 0.02 * len(out[1])
+
+
+def test_band_limits_from_labels(spark):
+    z = lambda lg, lo, hi, q: [(lg, float(x), q) for x in np.linspace(lo, hi, 401)]
+    rows = z("a", -2, 2, 1) + z("a", 3, 6, 0) + z("b", -1, 1, 1)[:50]
+    got = qr.limits(spark.createDataFrame(rows, "lg string, z double, quality int"), 12.0, 8.0, 0.01, 100).collect()
+    assert len(got) == 1 and got[0]["lg"] == "a" and got[0]["low"] == -12.0 and got[0]["high"] == pytest.approx(1.96)
