@@ -1,16 +1,15 @@
-"""Operator 6: benchmark decontamination by rare n-gram seeds and Smith-Waterman alignment.
+"""Operator 6: benchmark decontamination by n-gram seeds and Smith-Waterman alignment.
 
-Words are runs of letters, digits and non-ASCII bytes, lower-cased; everything else separates. An item's
-seeds are its four-word grams that are rare for it: their count in the corpus is at most four times
-the median over the item's grams (so an item that leaked thousands of times keeps its seeds, and
-gluey function-word grams lose theirs). Seeds found in a document propose (document, item) on a
-diagonal; local alignment of the item with the document around it (match 2, other word -1, gap -1)
-gives a score. A document is contaminated if the score reaches half of the item's best possible
-one, or that of 30 words in a row.
+Words are runs of letters, digits and non-ASCII bytes, lower-cased; everything else separates. All
+four-word grams of an item are its seeds, however often the corpus has them: a much-copied excerpt is as
+frequent as a gluey phrase. Seeds found in a document propose (document, item) on a diagonal. Where a
+bound shows that no alignment there can reach the score (each word of the document gains a match
+if the item has it and costs a gap if not), the proposal ends; elsewhere local alignment of the item with the
+document around it (match 2, other word -1, gap -1) gives a score. A document is contaminated if the
+score reaches half of the item's best possible one, or that of 30 words in a row.
 
-Two passes over the documents, no shuffle of texts: counts of the items' grams, then seeds and
-alignment. Items are sent to all tasks after their size has been summed; beyond ``budget`` bytes they are
-worked off in blocks, one pass each.
+One pass over the documents, no shuffle of texts. Items are sent to all tasks after their size has been summed;
+beyond ``budget`` bytes they are worked off in blocks, one pass each.
 
 Defined results: null and empty texts are clean; items with fewer than four words or null text take no part;
 equal items report each id; repeated documents report each row; an empty table gives no rows.
@@ -32,6 +31,7 @@ U = np.uint64
 SEED = 4
 RATIO, LONG = 0.5, 30
 BUDGET = 32 << 20
+ENTRIES = 4_000_000
 MATCH, OTHER, GAP = 2, -1, -1
 
 _other = np.ones(256, bool)
@@ -59,20 +59,12 @@ class Items:
         self.keys, self.start = np.unique(self.gram, return_index=True)
         self.start = np.append(self.start, len(self.gram))
 
-    def rare(self, counts: np.ndarray) -> Items:
-        """Only the seeds; ``counts`` by key."""
-        per = np.repeat(counts, np.diff(self.start))
-        keep = np.zeros(len(self.gram), bool)
-        order = np.lexsort((per, self.item))
-        edge = np.searchsorted(self.item[order], np.arange(len(self.ids) + 1))
-        for a, z in zip(edge[:-1], edge[1:], strict=True):
-            if z > a:
-                o = order[a:z]
-                keep[o] = per[o] <= 4 * max(1, per[order[(a + z - 1) // 2]])
-        self.gram, self.item, self.place = self.gram[keep], self.item[keep], self.place[keep]
-        self.keys, self.start = np.unique(self.gram, return_index=True)
-        self.start = np.append(self.start, len(self.gram))
-        return self
+
+def bound(item: np.ndarray, windows: np.ndarray) -> np.ndarray:
+    """At least the score of :func:`align`: the best stretch of each row where words of ``item`` gain and others cost."""
+    c = np.cumsum(np.where(np.isin(windows, item), MATCH, max(OTHER, GAP)), axis=1)
+    before = np.minimum.accumulate(np.hstack([np.zeros((len(c), 1), c.dtype), c[:, :-1]]), axis=1)
+    return np.maximum(0, (c - before).max(axis=1))
 
 
 def align(item: np.ndarray, windows: np.ndarray) -> np.ndarray:
@@ -100,6 +92,16 @@ def find(items: Items, table: bk.Table, h: np.ndarray, first: np.ndarray) -> lis
     if not len(at):
         return []
     row = row[at]
+    # Whole texts at a time, as many as a bounded number of index entries allows.
+    upto = np.cumsum(np.diff(items.start)[row])
+    edge = np.flatnonzero(np.diff(own[at], prepend=-1))
+    part = np.append(0, upto)[edge] // ENTRIES
+    cuts = [*edge[np.flatnonzero(np.diff(part, prepend=-1))].tolist(), len(at)]
+    return [r for a, z in zip(cuts[:-1], cuts[1:], strict=True) for r in _find(items, h, first, own, at[a:z], row[a:z])]
+
+
+def _find(items: Items, h: np.ndarray, first: np.ndarray, own: np.ndarray, at: np.ndarray, row: np.ndarray) -> list[tuple[int, int, float]]:
+    """:func:`find` for the words ``at`` where the grams ``row`` start."""
     times = np.diff(items.start)[row]
     entry = np.repeat(items.start[row] - (np.cumsum(times) - times), times) + np.arange(times.sum())
     at = np.repeat(at, times)
@@ -114,11 +116,13 @@ def find(items: Items, table: bk.Table, h: np.ndarray, first: np.ndarray) -> lis
     head = np.flatnonzero(new)
     last = np.append(head[1:], len(text)) - 1
     best: dict[tuple[int, int], int] = {}
-    for k in np.unique(item[head]):
-        mine = head[item[head] == k]
+    by_item = np.argsort(item[head], kind="stable")
+    kinds, begin = np.unique(item[head][by_item], return_index=True)
+    for k, these in zip(kinds, np.split(by_item, begin[1:]), strict=True):
+        mine = head[these]
         words_of = items.h[items.first[k] : items.first[k + 1]]
         lo = diagonal[mine] - slack[mine]
-        hi = diagonal[last[item[head] == k]] + len(words_of) + slack[mine]
+        hi = diagonal[last[these]] + len(words_of) + slack[mine]
         lo, hi = np.maximum(lo, first[text[mine]]), np.minimum(hi, first[text[mine] + 1])
         step = max(1, 200_000 // max(1, int((hi - lo).max())))
         by = np.argsort(hi - lo)
@@ -127,7 +131,10 @@ def find(items: Items, table: bk.Table, h: np.ndarray, first: np.ndarray) -> lis
             width = int((hi - lo)[q].max())
             cell = lo[q, None] + np.arange(width)
             w = np.where(cell < hi[q, None], h[np.minimum(cell, len(h) - 1)], 0)
-            for t, score in zip(text[mine[q]].tolist(), align(words_of, w).tolist(), strict=True):
+            able = np.flatnonzero(bound(words_of, w) >= min(RATIO * MATCH * len(words_of), MATCH * LONG))
+            if not len(able):
+                continue
+            for t, score in zip(text[mine[q[able]]].tolist(), align(words_of, w[able]).tolist(), strict=True):
                 best[t, int(k)] = max(best.get((t, int(k)), 0), score)
     out = []
     for (t, k), score in sorted(best.items()):
@@ -146,34 +153,7 @@ def _blocks(bench: DataFrame, budget: int) -> list[Items]:
         part = fine if n == 1 else fine.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(n)) == k)
         rows = sorted(part.collect(), key=lambda r: (r["item_id"] is None, r["item_id"]))
         out.append(Items([r["item_id"] for r in rows], [r["text"] for r in rows]))
-    return out
-
-
-def _count(docs: DataFrame, items: Items) -> np.ndarray:
-    """How often the corpus has each gram of ``items``."""
-    keys = docs.sparkSession.sparkContext.broadcast(items.keys)
-
-    def run(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table, total = bk.Table(keys.value), np.zeros(len(keys.value) + 1, np.int64)
-        for batch in stream:
-            buf, off = bk.texts(batch.column("text"))
-            for _, _, b, o in bk.chunks(buf, off):
-                h, first = words(b, o)
-                own = bk.owner(first)
-                g = table.find(bk.gram_hash(h, SEED))
-                ok = own[: len(g)] == own[SEED - 1 :] if len(g) else np.zeros(0, bool)
-                total += np.bincount(g[ok] + 1, minlength=len(total))
-        k = np.flatnonzero(total[1:])
-        yield pa.RecordBatch.from_arrays([pa.array(k), pa.array(total[1:][k])], names=["k", "n"])
-
-    out = np.zeros(len(items.keys), np.int64)
-    for r in docs.select("text").mapInArrow(run, "k long, n long").groupBy("k").agg(F.sum("n").alias("n")).collect():
-        out[r["k"]] = r["n"]
-    return out
-
-
-def _prepared(docs: DataFrame, bench: DataFrame, budget: int) -> list[Items]:
-    return [b.rare(_count(docs, b)) for b in _blocks(bench, budget) if len(b.keys)]
+    return [items for items in out if len(items.keys)]
 
 
 def leaks(docs: DataFrame, bench: DataFrame, budget: int = BUDGET) -> DataFrame:
@@ -181,7 +161,7 @@ def leaks(docs: DataFrame, bench: DataFrame, budget: int = BUDGET) -> DataFrame:
     kind, item_kind = docs.schema["doc_id"].dataType.simpleString(), bench.schema["item_id"].dataType.simpleString()
     ddl = f"doc_id {kind}, item_id {item_kind}, score double"
     out = docs.sparkSession.createDataFrame([], ddl)
-    for items in _prepared(docs, bench, budget):
+    for items in _blocks(bench, budget):
         shared = docs.sparkSession.sparkContext.broadcast(items)
 
         def run(stream: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
@@ -203,7 +183,7 @@ def leaks(docs: DataFrame, bench: DataFrame, budget: int = BUDGET) -> DataFrame:
 def clean(docs: DataFrame, bench: DataFrame, budget: int = BUDGET) -> DataFrame:
     """The rows of ``docs`` that no item contaminates, all columns as they were."""
     out = docs
-    for items in _prepared(docs, bench, budget):
+    for items in _blocks(bench, budget):
         shared = docs.sparkSession.sparkContext.broadcast(items)
 
         def run(stream: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:

@@ -56,6 +56,34 @@ def test_leaks(spark, budget):
     assert dc.leaks(d.limit(0), b).count() == 0 and dc.leaks(d, b.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize(("size", "excerpt"), [(100, 40), (59, 30)])
+def test_much_copied_excerpt(spark, size, excerpt):
+    item = [f"w{i}" for i in range(size)]
+    docs = [(i, f"x{i} y{i} " + " ".join(item[10 : 10 + excerpt]) + f" z{i}") for i in range(60)] + [(100, " ".join(item[10:30]))]
+    d = spark.createDataFrame(docs, "doc_id long, text string")
+    b = spark.createDataFrame([(7, " ".join(item))], "item_id long, text string")
+    got = {r["doc_id"]: r["score"] for r in dc.leaks(d, b).collect()}
+    assert set(got) == set(range(60)) and all(v == pytest.approx(excerpt / size) for v in got.values())
+    assert [r["doc_id"] for r in dc.clean(d, b).collect()] == [100]
+
+
+@settings(max_examples=60, deadline=None)
+@given(st.lists(st.integers(1, 4), min_size=1, max_size=12), st.lists(st.lists(st.integers(1, 9), min_size=15, max_size=15), min_size=1, max_size=3))
+def test_bound_is_safe(item, rows):
+    item, rows = np.array(item, np.uint64), np.array(rows, np.uint64)
+    assert (dc.bound(item, rows) >= dc.align(item, rows)).all()
+
+
+def test_many_entries_in_parts(monkeypatch):
+    items = dc.Items([0, 1], ["a b c d e f g h", "c d e f g h i j"])
+    from gausplit.llm import bytekit as bk
+
+    h, first = dc.words(*bk.texts(pa.array(["a b c d e f g h", None, "x a b c d e", "c d e f g h i j k"])))
+    want = dc.find(items, bk.Table(items.keys), h, first)
+    monkeypatch.setattr(dc, "ENTRIES", 1)
+    assert want and dc.find(items, bk.Table(items.keys), h, first) == want
+
+
 def test_machine_identity():
     rng = np.random.default_rng(0)
     m = fm.Machine(rng.normal(size=(50, fm.STATS)))
