@@ -4,9 +4,12 @@ Four exact kinds (email, ip, card, phone) are found first; they are never taken
 are the seeds. A *lexical pattern* is the word (or the two words) left of an identifier; an
 *instance* is an identifier's value. The pattern-instance graph is scored by alternating steps: a
 pattern's confidence is the smoothed mean of its instances' scores, an instance's score is the
-largest confidence among its patterns (seeds keep 1). Patterns that many distinct seeds support and
-that reach the threshold extract the identifiers that no exact kind knows: words with at least four
-digits in a row that overlap no exact match. They are added as kind ``ident``.
+largest confidence among its patterns (seeds keep 1). After some steps the instances that reach the threshold
+become seeds, and the steps start anew, until no instance is new: contexts that occur only with found
+identifiers are learned, too. Patterns that many distinct seeds support and that reach the threshold extract
+the identifiers that no exact kind knows and that overlap no exact match: words with at least four digits, or of
+six characters with a digit and a letter, or of four with an inner ``_`` or a leading ``@``; and whole numbers in
+groups parted by single spaces. They are added as kind ``ident``.
 
 Positions are code points. Spark has no function for the positions of all matches, so the text is split
 by the same expression: gaps and matches alternate, and a running sum of their lengths gives starts.
@@ -36,11 +39,12 @@ EXPRESSIONS = {
     "ip": r"(?:(?<![0-9])|\G)[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++",
     "card": r"[0-9]++(?:[\x20-][0-9]++)*+",
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
-    "cand": rf"(?<![^{_WS}])[^{_WS}]*?[0-9]{{4}}[^{_WS}]*+",
+    "cand": rf"(?<![^{_WS}])(?:(?=(?:[0-9]\x20?){{4}})[0-9]++(?![^{_WS}])(?:\x20[0-9]++(?![^{_WS}]))*+"
+    rf"|(?:(?=(?:[^0-9{_WS}]*+[0-9]){{4}})|(?=[^{_WS}]{{6}})(?=[^0-9{_WS}]*+[0-9])(?=[^A-Za-z{_WS}]*+[A-Za-z])|(?=[^{_WS}]{{4}})(?=@|[^_{_WS}]++_))[^{_WS}]++)",
 }
 #: A cheap test that a text can hold the kind at all.
 _GATE = {"email": "@", "ip": None, "card": None, "phone": "+", "cand": None}
-_DIGITS = {"ip": r"[0-9]\.[0-9]", "card": r"[0-9](?:[\x20-]?[0-9]){15}", "cand": "[0-9]{4}"}
+_DIGITS = {"ip": r"[0-9]\.[0-9]", "card": r"[0-9](?:[\x20-]?[0-9]){15}", "cand": "[0-9_@]"}
 
 
 def _valid(kind: Column, s: Column) -> Column:
@@ -63,6 +67,7 @@ def _valid(kind: Column, s: Column) -> Column:
         F.when(kind == "ip", small)
         .when(kind == "card", F.when(n.between(16, 19), total % 10 == 0).otherwise(False))
         .when(kind == "phone", n.between(8, 15))
+        .when(kind == "cand", (n >= 4) | s.rlike("[A-Za-z_@]"))
         .otherwise(True)
     )
 
@@ -73,8 +78,13 @@ def _gate(kind: str, text: Column) -> Column:
     return text.rlike(_DIGITS[kind])
 
 
+def _last_two(gap: Column) -> Column:
+    w = F.filter(F.split(gap, rf"[{_WS}]+"), lambda x: x != "")
+    return F.array_join(F.slice(w, F.greatest(F.size(w) - 1, F.lit(1)), F.lit(2)), " ")
+
+
 def _matches(kind: str, text: Column) -> Column:
-    """array<struct<kind, i, gap, tail, size, value>>: gap is the length of the piece before the match."""
+    """array<struct<kind, i, gap, tail, size, value>>: gap is the length of the piece before the match, tail its last two words."""
     e = EXPRESSIONS[kind]
     gaps = F.split(text, e, -1)
     found = F.regexp_extract_all(text, F.lit(e), F.lit(0))
@@ -84,7 +94,7 @@ def _matches(kind: str, text: Column) -> Column:
         lambda g, m: F.struct(
             F.lit(kind).alias("kind"),
             F.char_length(g).alias("gap"),
-            F.right(g, F.lit(64)).alias("tail"),
+            _last_two(g).alias("tail"),
             F.char_length(m).alias("size"),
             m.alias("value"),
         ),
@@ -136,7 +146,7 @@ def _free(spans: DataFrame) -> DataFrame:
 def bootstrap(
     spans: DataFrame, rounds: int = 3, min_seeds: int = 5, threshold: float = 0.8, smoothing: float = 1.0
 ) -> DataFrame:
-    """(_id, _th, kind, start, end): identifiers found by contexts that the seeds teach."""
+    """(_id, _th, kind, start, end): identifiers found by contexts that the seeds, and then the found ones, teach."""
     free = cut(_free(spans), "pii-free")
     seeds = spans.where("kind != 'cand'").withColumn("seed", F.lit(True))
     both = seeds.unionByName(free.withColumn("seed", F.lit(False)))
@@ -147,21 +157,30 @@ def bootstrap(
         .agg(F.max("seed").alias("seed")),
         "pii-edges",
     )
-    score = edges.groupBy("value").agg(F.max(F.col("seed").cast("double")).alias("score"))
-    for r in range(rounds):
-        patterns = (
-            edges.join(score, "value")
-            .groupBy("pattern")
-            .agg((F.sum("score") / (F.count(F.lit(1)) + smoothing)).alias("conf"), F.sum(F.col("seed").cast("int")).alias("seeds"))
-            .where(F.col("seeds") >= min_seeds)
-        )
-        patterns = cut(patterns, f"pii-patterns{r}")
-        score = cut(
-            edges.join(patterns, "pattern", "left")
-            .groupBy("value")
-            .agg(F.greatest(F.max(F.col("seed").cast("double")), F.coalesce(F.max("conf"), F.lit(0.0))).alias("score")),
-            f"pii-scores{r}",
-        )
+    known = edges.where("seed").select("value").distinct().count()
+    while True:
+        score = edges.groupBy("value").agg(F.max(F.col("seed").cast("double")).alias("score"))
+        for r in range(rounds):
+            patterns = (
+                edges.join(score, "value")
+                .groupBy("pattern")
+                .agg((F.sum("score") / (F.count(F.lit(1)) + smoothing)).alias("conf"), F.sum(F.col("seed").cast("int")).alias("seeds"))
+                .where(F.col("seeds") >= min_seeds)
+            )
+            patterns = cut(patterns, f"pii-patterns{r}")
+            score = cut(
+                edges.join(patterns, "pattern", "left")
+                .groupBy("value")
+                .agg(F.greatest(F.max(F.col("seed").cast("double")), F.coalesce(F.max("conf"), F.lit(0.0))).alias("score")),
+                f"pii-scores{r}",
+            )
+        reached = score.where(F.col("score") >= threshold).select("value", F.lit(True).alias("_new"))
+        # Seeds of the next turn; an exact match stays one whatever the threshold.
+        more = cut(edges.join(reached, "value", "left").select("pattern", "value", (F.col("seed") | F.col("_new").isNotNull()).alias("seed")), "pii-edges")
+        now = more.where("seed").select("value").distinct().count()
+        if now == known:
+            break
+        edges, known = more, now
     sure = patterns.where(F.col("conf") >= threshold).select("pattern")
     return (
         free.select("_id", "_th", "start", "end", F.explode(F.array("l1", "l2")).alias("pattern"))

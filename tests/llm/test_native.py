@@ -113,3 +113,22 @@ def test_pii_contexts(spark):
     assert got[100] == [("ident", 15, 25)] and got[101] == [] and got[None] == []
     assert find_pii(df.limit(0)).count() == 0
     assert hashlib.sha256(b"").hexdigest()
+
+
+def test_pii_second_hop(spark):
+    """A context that occurs with no exact kind is learned from identifiers that a first context found."""
+    rows = [(i, f"Write to contact me{i}@example.com now") for i in range(40)]
+    rows += [(100 + i, f"Please contact QX-9912{i}-7 today") for i in range(8)] + [(200 + i, f"my badge QX-9912{i}-7 here") for i in range(8)]
+    rows += [(300, "my badge deadbe3f here"), (301, "my page deadbe4f here")]
+    got = {r["doc_id"]: [(s.kind, s.start, s.end) for s in r["spans"]] for r in find_pii(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got[100] == [("ident", 15, 25)] and got[200] == [("ident", 9, 19)] and got[300] == [("ident", 9, 17)] and got[301] == []
+
+
+def test_pii_forms_and_long_gap(spark):
+    url = "https://example.com/" + "a" * 100
+    rows = [(i, f"see contact {url} me{i}@example.com now") for i in range(40)]
+    forms = ["a1b2c3", "12 34 56 78", "12-34-56", "jo_doe", "@jodoe"]
+    rows += [(100 + k, f"see contact {url} {x} end") for k, x in enumerate(forms)] + [(200, f"see contact {url} words end 12 ab1")]
+    got = {r["doc_id"]: [(s.start, s.end) for s in r["spans"]] for r in find_pii(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    at = 13 + len(url)
+    assert [got[100 + k] for k in range(len(forms))] == [[(at, at + len(x))] for x in forms] and got[200] == []
