@@ -71,7 +71,7 @@ def gram_counter(depth: int, train_column: str | None, word_tokens: bool) -> Cal
                 if word_tokens:
                     low = bk.lower(b)
                     s, e, _ = bk.word_spans(low, o)
-                    kept[1].add(bk.span_hash(bk.sums(low), s, e))
+                    kept[1].add(bk.span_hash(low, s, e))
         for kind, m in enumerate(kept[: 1 + word_tokens]):
             keys, n = m.merge()
             if kind == 1 and docs:

@@ -6,6 +6,8 @@ chunks of a few MB (one longer text is one chunk), so that memory does not grow
 
 from __future__ import annotations
 
+from hashlib import blake2b
+
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -21,6 +23,7 @@ _table = np.random.default_rng(20240229).integers(1, 1 << 63, 256, dtype=np.uint
 _BASE = U(0x9E3779B97F4A7C15)
 _INV = U(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 _powers = [np.ones(1, U), np.ones(1, U)]
+_mask = np.array([(1 << 8 * k) - 1 for k in range(9)], U)
 
 
 def texts(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -52,8 +55,34 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x
 
 
+def span_hash(buf: np.ndarray, start: np.ndarray, end: np.ndarray, long: int = 256) -> np.ndarray:
+    """64-bit name of each span: eight bytes at a time, each step mixed; spans of over ``long`` bytes by BLAKE2b."""
+    n = end - start
+    padded = np.zeros(len(buf) + 8, np.uint8)
+    padded[: len(buf)] = buf
+    word = np.ndarray((len(buf) + 1,), "<u8", padded, strides=(1,))
+    out = mix(n.astype(U) + _BASE)
+    left, at, todo = n, start, None
+    big = np.flatnonzero(n > long)
+    if len(big):
+        todo = np.flatnonzero((n > 0) & (n <= long))
+        left, at = n[todo], start[todo]
+    while len(left):
+        v = word[at] & _mask[np.minimum(left, 8)]
+        if todo is None:
+            out = mix((out ^ v) + _BASE)
+        else:
+            out[todo] = mix((out[todo] ^ v) + _BASE)
+        more = np.flatnonzero(left > 8)
+        todo = more if todo is None else todo[more]
+        left, at = left[more] - 8, at[more] + 8
+    for i in big.tolist():
+        out[i] = int.from_bytes(blake2b(buf[start[i] : end[i]], digest_size=8).digest(), "little")
+    return out
+
+
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """Powers of the hash base and of its inverse, modulo 2^64."""
+    """Powers of the rolling hash's base and of its inverse, modulo 2^64."""
     if len(_powers[0]) < n:
         m = max(n, CHUNK + 1024)
         for k, b in enumerate((_BASE, _INV)):
@@ -63,17 +92,45 @@ def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     return _powers[0], _powers[1]
 
 
-def sums(buf: np.ndarray) -> np.ndarray:
-    """Prefix sums from which :func:`span_hash` hashes any span of ``buf``."""
+def rolling_sums(buf: np.ndarray) -> np.ndarray:
+    """Prefix sums from which :func:`rolling_hash` hashes any span of ``buf``."""
     c = np.zeros(len(buf) + 1, U)
     np.cumsum(_table[buf] * powers(len(buf) + 1)[0][: len(buf)], out=c[1:])
     return c
 
 
-def span_hash(c: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+def rolling_hash(c: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """Hash of spans at any distance, modulo 2^64: cheap at every position, but different strings of a regular
+    build (Thue-Morse) can be equal under it. Equal strings are equal, so it may choose or group, never decide."""
     return mix((c[end] - c[start]) * powers(len(c))[1][start])
 
 
+#: Primes and bases of the hash that decides on whole strings at every position.
+_FIELDS = ((2147483647, 1103515245), (2147483629, 1812433253), (2147483587, 1664525013), (2147483579, 1566083941))
+
+
+def _field_powers(p: int, base: int, n: int) -> np.ndarray:
+    out = np.ones(1, U)
+    while len(out) < n:
+        out = np.concatenate([out, out * U(pow(base, len(out), p)) % U(p)])
+    return out[:n]
+
+
+def field_hashes(buf: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
+    """Two 62-bit names of every ``length`` bytes of ``buf``: polynomials over four prime fields."""
+    m = len(buf) - length + 1
+    if m <= 0:
+        return np.zeros(0, U), np.zeros(0, U)
+    out = []
+    for p, base in _FIELDS:
+        q, n = U(p), len(buf)
+        power, back = (_field_powers(p, b, n) for b in (base, pow(base, -1, p)))
+        c = np.zeros(n + 1, U)
+        np.cumsum(((_table[buf] >> U(32)) % q) * power % q, out=c[1:])
+        out.append((c[length:] - c[:m]) % q * back[:m] % q)
+    return (out[0] << U(31)) | out[1], (out[2] << U(31)) | out[3]
+
+
 def word_spans(buf: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Starts and ends of all words, and for each text the number of the first of its words (n+1)."""
     word = ~_space[buf]
@@ -103,10 +160,11 @@ def owner(first: np.ndarray) -> np.ndarray:
 def gram_hash(h: np.ndarray, k: int) -> np.ndarray:
     """Hash of every k consecutive values of ``h`` (len(h) - k + 1 of them)."""
     m = max(0, len(h) - k + 1)
-    out = np.zeros(m, U)
+    out = np.full(m, U(k))
     mult = U(0xD6E8FEB86659FD93)
     for j in range(k):
-        out = out * mult + h[j : j + m]
+        out = (out ^ h[j : j + m]) * mult
+        out ^= out >> U(32)
     return mix(out)
 
 

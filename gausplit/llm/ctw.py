@@ -233,7 +233,7 @@ def score_texts(
                     if with_words:
                         low = bk.lower(b)
                         s, e, w1 = bk.word_spans(low, o)
-                        h = bk.span_hash(bk.sums(low), s, e)
+                        h = bk.span_hash(low, s, e)
                         row, own = hot_words[0].find(h), bk.owner(w1)
                         hit = row >= 0
                         col["n_tokens"].append(np.diff(w1) + 1)

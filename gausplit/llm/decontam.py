@@ -41,7 +41,7 @@ _other[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = Fa
 def words(b: np.ndarray, o: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Hashes of all words and for each text the number of its first (n+1)."""
     s, e, first = bk.word_spans(np.where(_other[b], 32, b).astype(np.uint8), o)
-    return bk.span_hash(bk.sums(bk.lower(b)), s, e), first
+    return bk.span_hash(bk.lower(b), s, e), first
 
 
 class Items:

@@ -13,12 +13,13 @@ class which a third of all pieces have is spread over many tasks. Offsets are ru
 pieces of one sequence.
 
 Defined results: null text is empty (one piece: the end id); repeated rows are packed each; text that spells
-a special token is ordinary text; an empty table gives no rows.
+an added token of the vocabulary is that token, as its .json twin has it; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
 import base64
+import json
 import math
 import zlib
 from collections.abc import Iterator
@@ -44,14 +45,17 @@ def vocabulary(name: str = "byte_bpe_50k.tiktoken") -> str:
 
 
 def encoder(path: str):
-    """The vocabulary's byte-level encoder, loaded once a worker. Its ids are those of the .json twin."""
+    """The vocabulary's byte-level encoder, loaded once a worker. Its ids are those of the .json twin, added tokens included."""
     if path not in _encoder:
         from gausplit import _tokenizer_assets
         import tiktoken
 
         with open(path, "rb") as f:
             ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
-        _encoder[path] = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+        with open(path.removesuffix(".tiktoken") + ".json") as f:
+            added = {t["content"]: t["id"] for t in json.load(f).get("added_tokens", [])}
+        ranks = {k: v for k, v in ranks.items() if v not in set(added.values())}
+        _encoder[path] = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=added)
     return _encoder[path]
 
 
@@ -67,7 +71,7 @@ def pieces(docs: DataFrame, path: str | None = None, size: int = SIZE, with_ids:
                 part = batch.slice(at, 500)
                 rows, start, length, crc, whole, ids = [], [], [], [], [], []
                 for i, text in enumerate(part.column("text").to_pylist()):
-                    tokens = np.array([*enc.encode_ordinary(text or ""), END_ID], dtype="<u4")
+                    tokens = np.array([*enc.encode(text or "", allowed_special="all"), END_ID], dtype="<u4")
                     for s in range(0, len(tokens), size):
                         piece = tokens[s : s + size]
                         rows.append(i)

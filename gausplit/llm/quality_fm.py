@@ -53,7 +53,7 @@ def statistics(b: np.ndarray, o: np.ndarray) -> tuple[np.ndarray, tuple]:
     lines = np.diff(np.concatenate([[0], np.cumsum(b == 10)])[o]) + 1
     low = bk.lower(b)
     s, e, first = bk.word_spans(low, o)
-    h = bk.span_hash(bk.sums(low), s, e)
+    h = bk.span_hash(low, s, e)
     own = bk.owner(first)
     salt = bk.mix(np.arange(1, n + 1, dtype=U))
     _, one = np.unique(h ^ salt[own], return_index=True)

@@ -19,6 +19,8 @@ contexts) would make one array too large; beyond ``group_limit`` segments such a
 longer stretches. If one of those still has more segments, its strings are counted by 128-bit hash in
 Spark instead, which gives the same starts.
 
+The rolling hash of grams and stretches only chooses and groups; segments are equal by a BLAKE2b digest, their strings by their bytes.
+
 Defined results: null text is empty; texts shorter than ``length`` stay; repeated rows repeat each
 other; a null doc_id is an id; other columns are ignored.
 """
@@ -26,6 +28,7 @@ other; a null doc_id is an id; other columns are ignored.
 from __future__ import annotations
 
 import hashlib
+from hashlib import blake2b
 from collections.abc import Iterator
 
 import numpy as np
@@ -62,9 +65,9 @@ def segments(b: np.ndarray, o: np.ndarray, length: int = LENGTH, gram: int = GRA
     none = (np.zeros(0, np.int64),) * 4 + (np.zeros(0, U),) * 2
     if len(b) < length:
         return none
-    c = bk.sums(b)
+    c = bk.rolling_sums(b)
     at = np.arange(len(b) - gram + 1)
-    h = bk.span_hash(c, at, at + gram)
+    h = bk.rolling_hash(c, at, at + gram)
     least = sliding_min((h & ~U(0xFFFFFFFF)) | at.astype(U), length - gram + 1)
     anchor = (least & U(0xFFFFFFFF)).astype(np.int64)
     counts = np.maximum(np.diff(o) - length + 1, 0)  # starts of each text
@@ -75,7 +78,9 @@ def segments(b: np.ndarray, o: np.ndarray, length: int = LENGTH, gram: int = GRA
     a = anchor[s]
     new = np.flatnonzero(np.concatenate([[True], (a[1:] != a[:-1]) | (of[1:] != of[:-1])]))
     lo, hi = s[new], s[np.append(new[1:], len(s)) - 1]
-    digest = bk.mix(bk.span_hash(c, lo, hi + length) + (a[new] - lo).astype(U))
+    raw = b.tobytes()
+    names = b"".join([blake2b(raw[x:y], digest_size=8).digest() for x, y in zip(lo.tolist(), (hi + length).tolist(), strict=True)])
+    digest = bk.mix(np.frombuffer(names, "<u8") + (a[new] - lo).astype(U))
     return of[new], lo - o[of[new]], hi - lo + length, a[new] - lo, h[a[new]], digest
 
 
@@ -177,14 +182,14 @@ def block_keys(blobs: list[bytes], rel: np.ndarray, group: np.ndarray, length: i
     t = np.frombuffer(b"".join(blobs), np.uint8)
     size = np.array([len(x) for x in blobs])
     first = np.cumsum(size) - size
-    c = bk.sums(t)
+    c = bk.rolling_sums(t)
     rows, keys = [], []
     for j in range(-(-spare // step)):
         a = rel - step * j
         ok = np.flatnonzero((a >= 0) & (a + length - step <= size))
         at = first[ok] + a[ok]
         rows.append(ok)
-        keys.append(bk.mix(bk.span_hash(c, at, at + length - step) ^ bk.mix(group[ok] + U(j + 1))))
+        keys.append(bk.mix(bk.rolling_hash(c, at, at + length - step) ^ bk.mix(group[ok] + U(j + 1))))
     return np.concatenate(rows), np.concatenate(keys)
 
 
@@ -281,9 +286,7 @@ def _by_hashes(fetched: DataFrame, length: int) -> DataFrame:
         for batch in stream:
             for r in batch.to_pylist():
                 b = np.frombuffer(r["seg"], np.uint8)
-                c, s = bk.sums(b), np.arange(len(b) - length + 1)
-                x = bk.span_hash(c, s, s + length)
-                y = bk.mix(bk.span_hash(bk.sums(b[::-1].copy()), len(b) - s - length, len(b) - s))
+                s, (x, y) = np.arange(len(b) - length + 1), bk.field_hashes(b, length)
                 out = [pa.array([r["doc_id"]] * len(s), batch.schema.field("doc_id").type), pa.array(np.full(len(s), r["th"], np.int32)), pa.array((r["lo"] + s).astype(np.int32)), pa.array(np.full(len(s), r["whole"])), pa.array(bk.signed(x)), pa.array(bk.signed(y))]
                 yield pa.RecordBatch.from_arrays(out, names=["doc_id", "th", "a", "whole", "x", "y"])
 

@@ -14,7 +14,7 @@ from gausplit.llm import packing as pk
 from gausplit.llm import suffix_dedup as sd
 
 SF = "/root/testdata/sf0.001"
-ODD = [(90001, None), (90002, ""), (90003, "<|endoftext|> ÿ😀"), (90004, "a" * 30000), (90005, "x"), (90005, "x"), (None, "no id")]
+ODD = [(90001, None), (90002, ""), (90003, "a <|endoftext|> ÿ😀<|endoftext|>"), (90004, "a" * 30000), (90005, "x"), (90005, "x"), (None, "no id")]
 
 
 def test_packing_is_exact(spark):
@@ -23,7 +23,6 @@ def test_packing_is_exact(spark):
 
     rows = [(r["doc_id"], r["text"]) for r in pq.read_table(f"{SF}/documents.parquet").to_pylist()] + ODD
     tok = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
-    tok.encode_special_tokens = True
     want = {i: [*tok.encode(t or "", add_special_tokens=False).ids, 0] for i, t in rows}
     df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
     packed = pk.pack(df, with_ids=True)
@@ -115,3 +114,37 @@ def test_repeats_given_table(spark):
     rows = [(r["doc_id"], r["text"]) for r in pq.read_table(f"{SF}/documents.parquet").to_pylist()]
     got = sorted(map(tuple, sd.op5_suffix_dedup(spark, SF).collect()))
     assert got == sorted(brute([(i, t.encode()) for i, t in rows], 400))
+
+
+def thue_morse(n):
+    t = b"a"
+    for _ in range(n):
+        t += t.translate(bytes.maketrans(b"ab", b"ba"))
+    return t, t.translate(bytes.maketrans(b"ab", b"ba"))
+
+
+@pytest.mark.parametrize("n", [10, 11])
+def test_regular_words_differ(n):
+    """Words that a polynomial modulo 2^64 takes for equal."""
+    from gausplit.llm import bytekit as bk
+
+    a, b = thue_morse(n)
+    z = np.frombuffer(a + b + a, np.uint8)
+    s = np.arange(3) * len(a)
+    for long in (256, 1 << 20):
+        h = bk.span_hash(z, s, s + len(a), long)
+        assert h[0] == h[2] != h[1]
+    x, y = bk.field_hashes(z, len(a))
+    assert x[0] == x[-1] != x[len(a)] and y[0] == y[-1] != y[len(a)]
+    assert bk.field_hashes(z[len(a) :], len(a))[0][0] == x[len(a)]
+
+
+@pytest.mark.parametrize("limit", [4000, 1])
+def test_regular_segments_stay(spark, limit):
+    """Segments equal under the rolling hash, but not in their bytes, are no repeats."""
+    a, b = thue_morse(10)
+    rows = [(1, a.decode()), (2, b.decode()), (3, (b"c" * 50 + a).decode())]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    for length in (1024, 700):
+        got = sd.remove_repeats(df, length=length, gram=100, group_limit=limit, text_out=False).collect()
+        assert sorted(map(tuple, got)) == brute([(i, t.encode()) for i, t in rows], length)
