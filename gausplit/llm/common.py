@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -13,6 +15,7 @@ WORD = r"[^\x20\x09-\x0D]+"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 _own_scratch: dict[str, str] = {}
+_scopes: list[list[str]] = []
 
 
 def scratch_root(spark: SparkSession) -> str:
@@ -39,14 +42,34 @@ def cut(df: DataFrame, name: str) -> DataFrame:
     path = f"{scratch_root(spark)}/{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
     schema = df.schema
     df.write.parquet(path)
+    for held in _scopes:
+        held.append(path)
     return spark.read.schema(schema).parquet(path)
 
 
+@contextmanager
+def scope() -> Iterator[list[str]]:
+    """Paths of the tables that :func:`cut` writes inside, for :func:`drop`."""
+    held: list[str] = []
+    _scopes.append(held)
+    try:
+        yield held
+    finally:
+        _scopes.remove(held)
+
+
+def drop(spark: SparkSession, paths: list[str]) -> None:
+    """Delete written tables that no plan needs any more."""
+    jvm = spark.sparkContext._jvm
+    for p in paths:
+        path = jvm.org.apache.hadoop.fs.Path(p)
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+    paths.clear()
+
+
 def release(spark: SparkSession) -> None:
     """Delete all scratch tables of this application; call it when results have been consumed."""
-    jvm = spark.sparkContext._jvm
-    path = jvm.org.apache.hadoop.fs.Path(f"{scratch_root(spark)}/{spark.sparkContext.applicationId}")
-    path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+    drop(spark, [f"{scratch_root(spark)}/{spark.sparkContext.applicationId}"])
 
 
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:

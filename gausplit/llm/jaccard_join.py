@@ -1,7 +1,7 @@
 """Operator 4: exact Jaccard join of word shingles with signature trees.
 
 Two texts link when their sets of distinct five-word shingles overlap by at least 75 % of the
-union. Steps, all exact for that measure (shingles are named by 64-bit hashes):
+union. Steps, all exact for that measure (shingles are named by 64-bit hashes, sets by 128 bits):
 
 1. *Shared shingles.* A text that links must share at least 75 % of its shingles with other texts.
    Shingles travel to hash buckets as packed arrays, map-side distinct; a bucket answers which of
@@ -39,7 +39,6 @@ U = np.uint64
 WORDS = 5
 PERCENT = 75
 FAMILY = 3_000
-_LOW48 = U((1 << 48) - 1)
 
 
 def shingle_sets(b: np.ndarray, o: np.ndarray, k: int = WORDS) -> tuple[np.ndarray, np.ndarray]:
@@ -47,7 +46,7 @@ def shingle_sets(b: np.ndarray, o: np.ndarray, k: int = WORDS) -> tuple[np.ndarr
     n = len(o) - 1
     low = bk.lower(b)
     s, e, first = bk.word_spans(low, o)
-    h = bk.span_hash(bk.sums(low), s, e)
+    h = bk.span_hash(low, s, e)
     own = bk.owner(first)
     count = np.diff(first)
     parts = []
@@ -86,20 +85,50 @@ _PACKED = pa.schema([("block", pa.int64()), ("bucket", pa.int32()), ("payload",
 _DDL = "block long, bucket int, payload binary, doc binary"
 
 
+#: Owner of an entry that stands for several sets of its block.
+_MANY = 0xFFFF
+
+
+def _pack(x: np.ndarray, owner: np.ndarray, times: np.ndarray) -> bytes:
+    """Entries of one bucket: hashes, owners, and for those of several owners how many."""
+    return len(x).to_bytes(4, "little") + x.tobytes() + owner.astype(np.uint16).tobytes() + times[owner == _MANY].astype(np.uint16).tobytes()
+
+
+def _unpack(blob: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    n = int.from_bytes(blob[:4], "little")
+    x = np.frombuffer(blob, U, n, 4)
+    owner = np.frombuffer(blob, np.uint16, n, 4 + 8 * n)
+    times = np.ones(n, np.int64)
+    times[owner == _MANY] = np.frombuffer(blob, np.uint16, -1, 4 + 10 * n)
+    return x, owner, times
+
+
 def _spread(block: int, x: np.ndarray, owner: np.ndarray, bits: int, docs: bytes) -> Iterator[pa.RecordBatch]:
-    """One block's shingles as one packed array a bucket; the block's own rows under a negative bucket."""
+    """One block's shingles as one packed array a bucket, each shingle once; the block's own rows, and who has the
+    shingles that several of its sets have, under a negative bucket."""
     order = np.argsort(x, kind="stable")
-    x, owner = x[order], owner[order].astype(U)
+    x, owner = x[order], owner[order]
+    first = np.flatnonzero(np.concatenate([[True], x[1:] != x[:-1]])) if len(x) else np.zeros(0, np.int64)
+    times = np.diff(np.append(first, len(x)))
+    several = np.repeat(times > 1, times)
+    more = x[several].tobytes() + owner[several].astype(np.uint16).tobytes()
+    x, owner = x[first], np.where(times > 1, _MANY, owner[first])
     bucket = (x >> U(64 - bits)).astype(np.int64)
-    packed = ((x & _LOW48) << U(16)) | owner
     edge = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]])) if len(x) else np.zeros(0, np.int64)
     ids = bucket[edge].tolist()
     edge = np.append(edge, len(x)).tolist()
-    rows = [packed[a:z].tobytes() for a, z in zip(edge[:-1], edge[1:], strict=True)]
+    rows = [_pack(x[a:z], owner[a:z], times[a:z]) for a, z in zip(edge[:-1], edge[1:], strict=True)]
+    docs = int(several.sum()).to_bytes(8, "little") + more + docs
     out = [pa.array([block] * (len(rows) + 1), pa.int64()), pa.array([*ids, -1 - block % 4096], pa.int32()), pa.array([*rows, None], pa.binary()), pa.array([*[None] * len(rows), docs], pa.binary())]
     yield pa.RecordBatch.from_arrays(out, schema=_PACKED)
 
 
+def _own(blob: bytes) -> tuple[np.ndarray, np.ndarray, bytes]:
+    """A block's shingles of several owners, those owners, and its rows."""
+    n = int.from_bytes(blob[:8], "little")
+    return np.frombuffer(blob, U, n, 8), np.frombuffer(blob, np.uint16, n, 8 + 8 * n).astype(np.int64), blob[8 + 10 * n :]
+
+
 def _groups(stream: Iterator[pa.RecordBatch], column: str) -> Iterator[list[dict]]:
     """Rows of equal ``column``; the stream is sorted by it."""
     held: list[dict] = []
@@ -115,49 +144,54 @@ def _groups(stream: Iterator[pa.RecordBatch], column: str) -> Iterator[list[dict
 
 
 def _answer(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Of each bucket: for each block its shingles that more than one set has, and how many have them."""
+    """Of each bucket: for each block its shingles that more than one set has, and how many have them.
+
+    A shingle of every text comes once a block of 8,192 texts.
+    """
     for rows in _groups(stream, "bucket"):
         if rows[0]["bucket"] < 0:
             yield pa.RecordBatch.from_pylist(rows, schema=_PACKED)
             continue
-        arrays = [np.frombuffer(r["payload"], U) for r in rows]
-        v = np.concatenate(arrays)
-        fp = v >> U(16)
-        order = np.argsort(fp, kind="stable")
-        f = fp[order]
+        parts = [_unpack(r["payload"]) for r in rows]
+        x, owner, times = (np.concatenate(c) for c in zip(*parts, strict=True))
+        order = np.argsort(x, kind="stable")
+        f = x[order]
         edge = np.flatnonzero(np.concatenate([[True], f[1:] != f[:-1]]))
-        times = np.diff(np.append(edge, len(f)))
-        df = np.empty(len(v), np.int64)
-        df[order] = np.repeat(times, times)
-        at = np.cumsum([0, *map(len, arrays)])
+        df = np.empty(len(x), np.int64)
+        df[order] = np.repeat(np.add.reduceat(times[order], edge), np.diff(np.append(edge, len(f))))
+        at = np.cumsum([0, *[len(p[0]) for p in parts]])
         out = []
         for r, a, z in zip(rows, at[:-1], at[1:], strict=True):
             many = df[a:z] > 1
             if many.any():
-                both = np.stack([v[a:z][many], np.minimum(df[a:z][many], 1 << 40).astype(U)])
-                out.append({"block": r["block"], "bucket": r["bucket"], "payload": both.tobytes(), "doc": None})
+                blob = x[a:z][many].tobytes() + df[a:z][many].tobytes() + owner[a:z][many].tobytes()
+                out.append({"block": r["block"], "bucket": r["bucket"], "payload": blob, "doc": None})
         if out:
             yield pa.RecordBatch.from_pylist(out, schema=_PACKED)
 
 
-def _shared(emitted: DataFrame, bits: int, name: str) -> DataFrame:
+def _shared(emitted: DataFrame, name: str) -> DataFrame:
     """Rows of packed arrays -> written rows of answers and of blocks."""
     return cut(
         emitted.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_answer, _DDL), name
     )
 
 
-def _reassemble(rows: list[dict], bits: int) -> tuple[bytes, np.ndarray, np.ndarray, np.ndarray]:
+def _reassemble(rows: list[dict]) -> tuple[bytes, np.ndarray, np.ndarray, np.ndarray]:
     """Of one block: its own rows; and of its shared shingles owner, hash, number of sets; by owner."""
-    docs = next(r["doc"] for r in rows if r["bucket"] < 0)
+    several, who, docs = _own(next(r["doc"] for r in rows if r["bucket"] < 0))
     own, h, df = [np.zeros(0, np.int64)], [np.zeros(0, U)], [np.zeros(0, np.int64)]
     for r in rows:
         if r["bucket"] >= 0:
-            v, d = np.frombuffer(r["payload"], U).reshape(2, -1)
-            own.append((v & U(0xFFFF)).astype(np.int64))
-            h.append((U(r["bucket"]) << U(64 - bits)) | (v >> U(16)))
-            df.append(d.astype(np.int64))
+            n = len(r["payload"]) // 18
+            h.append(np.frombuffer(r["payload"], U, n))
+            df.append(np.frombuffer(r["payload"], np.int64, n, 8 * n))
+            own.append(np.frombuffer(r["payload"], np.uint16, n, 16 * n).astype(np.int64))
     own, h, df = np.concatenate(own), np.concatenate(h), np.concatenate(df)
+    one, many = own != _MANY, np.flatnonzero(own == _MANY)
+    many = many[np.argsort(h[many])]
+    at = many[np.searchsorted(h[many], several)] if len(several) else many[:0]
+    own, h, df = np.concatenate([own[one], who]), np.concatenate([h[one], several]), np.concatenate([df[one], df[at]])
     order = np.lexsort((h, df, own))  # rarest first within a set
     return docs, own[order], h[order], df[order]
 
@@ -210,18 +244,18 @@ def texts_and_sets(docs: DataFrame, words: int, percent: int) -> tuple[DataFrame
         n = int.from_bytes(blob[:8], "little")
         return pa.ipc.open_stream(blob[8 : 8 + n]).read_all().column("doc_id").combine_chunks(), np.frombuffer(blob[8 + n :], _DOC)
 
-    answers = _shared(docs.select("doc_id", "text").mapInArrow(emit, _DDL), bits, "join-shared")
+    answers = _shared(docs.select("doc_id", "text").mapInArrow(emit, _DDL), "join-shared")
 
     def rows_of(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in stream:
             for blob in batch.column("doc"):
-                ids, d = split(blob.as_py())
+                ids, d = split(_own(blob.as_py())[2])
                 out = [ids, pa.array(d["n"]), pa.array(d["d1"].view(np.int64)), pa.array(d["d2"].view(np.int64))]
                 yield pa.RecordBatch.from_arrays(out, names=["doc_id", "n_shingles", "d1", "d2"])
 
     def sets_of(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rows in _groups(stream, "block"):
-            blob, own, h, _ = _reassemble(rows, bits)
+            blob, own, h, _ = _reassemble(rows)
             _, d = split(blob)
             yield from _emit_sets(d, own, h, _survivors(own, d["n"], percent))
 
@@ -245,7 +279,7 @@ def _emit_sets(d: np.ndarray, own: np.ndarray, h: np.ndarray, ok: np.ndarray, pe
 
 
 def thin(sets: DataFrame, percent: int) -> DataFrame:
-    """The sets that share enough of their shingles with other sets of this table."""
+    """The sets that share enough of their shingles with other sets of this table, numbered (sid)."""
     bits = _bits(sets.count())
 
     def emit(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -265,12 +299,13 @@ def thin(sets: DataFrame, percent: int) -> DataFrame:
 
     def sets_of(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rows in _groups(stream, "block"):
-            blob, own, h, _ = _reassemble(rows, bits)
+            blob, own, h, _ = _reassemble(rows)
             d = np.frombuffer(blob, _DOC)
             yield from _emit_sets(d, own, h, _survivors(own, d["n"], percent), percent)
 
-    answers = _shared(sets.mapInArrow(emit, _DDL), bits, "join-thin")
-    return cut(answers.repartition("block").sortWithinPartitions("block").mapInArrow(sets_of, _SETS), "join-thinned")
+    answers = _shared(sets.mapInArrow(emit, _DDL), "join-thin")
+    found = answers.repartition("block").sortWithinPartitions("block").mapInArrow(sets_of, _SETS)
+    return cut(found.withColumn("sid", F.monotonically_increasing_id()), "join-thinned")
 
 
 # ---------------------------------------------------------------- signature trees
@@ -364,27 +399,28 @@ def _roots(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
 
 def family_links(sets: DataFrame, percent: int, family: int) -> DataFrame:
     """(sid, root, n_links): for every set of every task the smallest set it reaches there, and its links there."""
-    keys = sets.select(F.col("d1").alias("sid"), F.col("shingles"), "prefix").mapInArrow(_prefixes, "sid long, key long")
+    keys = sets.select("sid", "shingles", "prefix").mapInArrow(_prefixes, "sid long, key long")
     keys = cut(keys, "join-keys")
-    meet = keys.groupBy("key").agg(F.min("sid").alias("hub"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
+    # What is joined back is written first, so that Spark can split the other side where a key is hot.
+    meet = cut(keys.groupBy("key").agg(F.min("sid").alias("hub"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n"), "join-hubs")
     edges = keys.join(meet, "key").where("sid != hub").select(F.col("sid").alias("a"), F.col("hub").alias("b")).distinct()
     label = components(edges)
-    sized = label.join(label.groupBy("label").agg(F.count(F.lit(1)).alias("size")), "label")
+    sized = label.join(cut(label.groupBy("label").agg(F.count(F.lit(1)).alias("size")), "join-sizes"), "label")
     # Larger families: blocks by hash, and one task for each pair of blocks.
     nb = F.ceil(F.col("size") / family).cast("int")
     blocks = (
         sized.withColumn("nb", nb).withColumn("blk", F.pmod(F.xxhash64("node"), F.col("nb")).cast("int"))
         .select("node", "label", "nb", "blk", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)).alias("other"))
         .select(
-            F.col("node").alias("d1"), "label", F.least("blk", "other").alias("p"), F.greatest("blk", "other").alias("q"),
+            F.col("node").alias("sid"), "label", F.least("blk", "other").alias("p"), F.greatest("blk", "other").alias("q"),
             F.when(F.col("blk") <= F.col("other"), 0).otherwise(1).alias("side"),
         )
     )
-    tasks = blocks.join(sets.select("d1", "n", "shingles"), "d1").withColumn("task", F.xxhash64("label", "p", "q"))
+    tasks = blocks.join(sets.select("sid", "n", "shingles"), "sid").withColumn("task", F.xxhash64("label", "p", "q"))
 
     def run(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rows in _groups(stream, "task"):
-            sid = np.array([r["d1"] for r in rows])
+            sid = np.array([r["sid"] for r in rows])
             side = np.array([r["side"] for r in rows])
             if side.all():
                 continue  # the other block is empty
@@ -400,7 +436,7 @@ def family_links(sets: DataFrame, percent: int, family: int) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array(sid[has]), pa.array(root[has]), pa.array(n[has])], names=["sid", "root", "n_links"])
 
     return cut(
-        tasks.repartition("task").sortWithinPartitions("task").select("task", "d1", "side", "p", "q", "n", "shingles")
+        tasks.repartition("task").sortWithinPartitions("task").select("task", "sid", "side", "p", "q", "n", "shingles")
         .mapInArrow(run, "sid long, root long, n_links long"),
         "join-links",
     )
@@ -425,27 +461,34 @@ def jaccard_components(docs: DataFrame, words: int = WORDS, percent: int = PERCE
     linked = family_links(sets, percent, family)
     label = components(linked.select(F.col("sid").alias("a"), F.col("root").alias("b")))
     degree = linked.groupBy("sid").agg(F.sum("n_links").alias("n_links"))
-    known = cut(label.withColumnRenamed("node", "d1").join(degree.withColumnRenamed("sid", "d1"), "d1", "left"), "join-labels")
+    known = label.withColumnRenamed("node", "sid").join(degree, "sid", "left").join(sets.select("sid", "d1", "d2"), "sid")
+    known = cut(known.select("d1", "d2", "label", "n_links"), "join-labels")
+    # A group is a component of linked sets, or the copies of a set that links with no other.
+    linked_to = F.col("label").isNotNull()
     rows = cut(
-        every.join(known, "d1", "left").select(
-            "doc_id", "n_shingles", F.coalesce("n_links", F.lit(0)).alias("n_links"),
-            F.when(F.col("n_shingles") > 0, F.coalesce("label", "d1")).alias("label"),
+        every.join(known, ["d1", "d2"], "left").select(
+            "doc_id", "n_shingles", F.coalesce("n_links", F.lit(0)).alias("n_links"), linked_to.alias("linked"),
+            F.when(F.col("n_shingles") > 0, F.coalesce("label", "d1")).alias("g1"), F.when(linked_to, F.lit(0)).otherwise(F.col("d2")).alias("g2"),
         ),
         "join-rows",
     )
-    least = rows.where("label IS NOT NULL").groupBy("label").agg(F.min("doc_id").alias("least"))
-    return rows.join(least, "label", "left").select(
+    least = cut(rows.where("g1 IS NOT NULL").groupBy("linked", "g1", "g2").agg(F.min("doc_id").alias("least")), "join-least")
+    return rows.join(least, ["linked", "g1", "g2"], "left").select(
         "doc_id", "n_shingles", F.coalesce("least", "doc_id").alias("component_id"), "n_links"
     )
 
 
 def one_of_each(docs: DataFrame, **options) -> DataFrame:
-    """The rows of ``docs`` whose doc_id is the smallest of its component; repeated rows of that id once."""
-    found = jaccard_components(docs.select("doc_id", "text"), **options)
-    keep = found.where("doc_id = component_id OR doc_id IS NULL").select(F.col("doc_id").alias("_i")).distinct()
-    kept = docs.join(keep, docs["doc_id"].eqNullSafe(keep["_i"]), "left_semi")
-    th = F.xxhash64("text")
-    return kept.withColumn("_th", th).dropDuplicates(["doc_id", "_th"]).drop("_th")
+    """One row of every component, all columns as they were: of those with the smallest doc_id the one with the
+    smallest text hash; rows without words each stay once an id. Rows are told apart by position, not by id."""
+    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
+    key = cut(docs.select(row.alias("row"), "doc_id", "text").withColumn("rid", F.monotonically_increasing_id()), "one-rows")
+    found = jaccard_components(key.select(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", F.xxhash64("text").alias("th"), "rid").alias("doc_id"), "text"), **options)
+    own = F.col("doc_id")
+    stay = found.where((F.col("n_shingles") > 0) & (own == F.col("component_id"))).select(own["rid"].alias("rid"))
+    bare = found.where("n_shingles = 0").select(own["rid"].alias("rid"), own["doc_id"].alias("i"), own["th"].alias("th"))
+    stay = stay.unionByName(bare.dropDuplicates(["i", "th"]).select("rid"))
+    return key.join(stay, "rid", "left_semi").select("row.*")
 
 
 def op4_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
