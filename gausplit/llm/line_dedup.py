@@ -2,7 +2,7 @@
 
 A document's *content lines* are its ``\\n``-split lines that hold a character other than white
 space. Every three consecutive content lines form a window, named by two independent 64-bit hashes.
-Of all occurrences of a window in the corpus the first, by (doc_id, position), stays; the lines of
+Of all occurrences of a window in the corpus the first, by (doc_id, hash of the text, position), stays; the lines of
 every later occurrence are removed, overlapping windows merging to one covered run. A later
 occurrence that overlaps the first one in the same document covers only the lines after it, so one
 whole copy always stays.
@@ -22,7 +22,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from gausplit.llm.common import read, same
+from gausplit.llm.common import cut, read, same
 
 WIDTH = 3
 
@@ -68,22 +68,25 @@ def covered_lines(docs: DataFrame, width: int = WIDTH) -> DataFrame:
     ``docs`` has _id, _th (hash of the text) and _text.
     """
     windows = _windows(docs, width)
-    repeated = (
+    # Written first: a join with a written table is one that Spark can split where a window is hot.
+    repeated = cut(
         windows.groupBy("h1", "h2")
         .agg(F.count(F.lit(1)).alias("n"), F.min("_id").alias("first_id"))
         .where("n > 1")
-        .drop("n")
+        .drop("n"),
+        "lines-repeated",
     )
     hits = windows.join(repeated, ["h1", "h2"]).select(
         "_id", "_th", "k", "h1", "h2", F.col("_id").eqNullSafe(F.col("first_id")).alias("home")
     )
-    # In the document of the first occurrence the earliest position stays.
-    at_home = hits.where("home").groupBy("_id", "h1", "h2").agg(F.min("k").alias("k0"))
+    # In the document of the first occurrence (of texts with one id: the smaller hash) the earliest position stays.
+    at_home = hits.where("home").groupBy("h1", "h2").agg(F.min(F.struct("_th", "k")).alias("f"))
+    within = F.col("_th") == F.col("f._th")
     later = (
-        hits.where("home").alias("h")
-        .join(at_home.alias("f"), same("h", "f", "_id", "h1", "h2"))
-        .where("k > k0")
-        .select("h._id", "h._th", F.greatest(F.col("k"), F.col("k0") + width).alias("a"), F.col("k").alias("k"))
+        hits.where("home")
+        .join(at_home, ["h1", "h2"])
+        .where(~within | (F.col("k") > F.col("f.k")))
+        .select("_id", "_th", F.when(within, F.greatest(F.col("k"), F.col("f.k") + width)).otherwise(F.col("k")).alias("a"), "k")
         .unionByName(hits.where("not home").select("_id", "_th", F.col("k").alias("a"), "k"))
     )
     return later.groupBy("_id", "_th").agg(

@@ -141,7 +141,6 @@ def base_counts(b: np.ndarray, o: np.ndarray, window: int = 8) -> dict[str, np.n
     """Per text: n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words."""
     n = len(o) - 1
     s, e, first = bk.word_spans(b, o)
-    c = bk.sums(b)
     whole = np.concatenate([[0], np.cumsum((b & 0xC0) != 0x80)])
     in_words = np.concatenate([[0], np.cumsum(whole[e] - whole[s])])
     symbols = np.concatenate([[0], np.cumsum(_symbol[b])])
@@ -155,13 +154,13 @@ def base_counts(b: np.ndarray, o: np.ndarray, window: int = 8) -> dict[str, np.n
     ends = np.where(b[ends - 1] == 10, ends - 1, ends) if len(ends) else ends
     held = np.searchsorted(s, ends) > np.searchsorted(s, starts)
     starts, ends, of = starts[held], ends[held], of[held]
-    _, one = np.unique(bk.span_hash(c, starts, ends) ^ salt[of], return_index=True)
+    _, one = np.unique(bk.span_hash(b, starts, ends) ^ salt[of], return_index=True)
     dup = np.bincount(of, minlength=n) - np.bincount(of[one], minlength=n)
     # Windows of words.
     own = bk.owner(first)
     repeat = np.zeros(n, np.int64)
     if len(s) >= window:
-        h = bk.gram_hash(bk.span_hash(c, s, e), window)
+        h = bk.gram_hash(bk.span_hash(b, s, e), window)
         at = np.flatnonzero(own[: len(h)] == own[window - 1 :])
         _, inv, times = np.unique(h[at] ^ salt[own[at]], return_inverse=True, return_counts=True)
         twice = at[times[inv] > 1]
@@ -276,10 +275,10 @@ def rules(docs: DataFrame, labels: DataFrame | None = None, depth: int = DEPTH,
 
 def keep_good(docs: DataFrame, labels: DataFrame | None = None, **options) -> DataFrame:
     """The rows of ``docs`` that the rules keep, all columns as they were."""
-    good = rules(docs, labels, **options).where("kept").select(F.col("doc_id").alias("_i"), "th", F.coalesce("lang", F.lit("")).alias("lg")).distinct()
-    t = docs.withColumn("_th", F.xxhash64(F.coalesce("text", F.lit("")))).withColumn("_lg", F.coalesce("lang", F.lit("")))
-    on = t["doc_id"].eqNullSafe(good["_i"]) & (t["_th"] == good["th"]) & (t["_lg"] == good["lg"])
-    return t.join(good, on, "left_semi").drop("_th", "_lg")
+    good = rules(docs.select("doc_id", "lang", "text"), labels, **options).where("kept").select(F.col("doc_id").alias("i"), "th", F.coalesce("lang", F.lit("")).alias("lg")).distinct()
+    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
+    t = docs.select(row.alias("row"), F.col("doc_id").alias("i"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("th"), F.coalesce("lang", F.lit("")).alias("lg"))
+    return t.alias("t").join(good.alias("g"), same("t", "g", "i", "th", "lg"), "left_semi").select("row.*")
 
 
 def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:

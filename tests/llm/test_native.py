@@ -132,3 +132,13 @@ def test_pii_forms_and_long_gap(spark):
     got = {r["doc_id"]: [(s.start, s.end) for s in r["spans"]] for r in find_pii(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     at = 13 + len(url)
     assert [got[100 + k] for k in range(len(forms))] == [[(at, at + len(x))] for x in forms] and got[200] == []
+
+
+def test_lines_with_clashing_ids(spark):
+    """Texts that share an id are told apart by their hash; one copy of each window stays, no line is torn out."""
+    texts = ["a b c", "a b c zzz", "x a b c d"]
+    df = spark.createDataFrame([(1, t.replace(" ", "\n")) for t in texts], "doc_id long, text string")
+    got = [r["text"].split("\n") for r in dedup_lines(df).collect()]
+    assert sum("a" in t for t in got) == 1 and all(("a" in t) == ("b" in t) == ("c" in t) for t in got)
+    kept = sorted(x for t in got for x in t if x)
+    assert kept == sorted(["a", "b", "c", "zzz", "x", "d"])
