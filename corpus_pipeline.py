@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gausplit.llm.common import cut, read
+from gausplit.llm.common import cut, drop, read, scope
 from gausplit.llm.decontam import clean
 from gausplit.llm.jaccard_join import one_of_each
 from gausplit.llm.line_dedup import dedup_lines
@@ -56,7 +56,10 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over the ``documents`` table of ``sf_dir``."""
-    docs = read(spark, sf_dir, "documents")
+    docs, old = read(spark, sf_dir, "documents"), []
     for name, stage in STAGES[:-1]:
-        docs = cut(stage(spark, docs, sf_dir), f"pipeline-{name}")
+        with scope() as used:
+            docs = cut(stage(spark, docs, sf_dir), f"pipeline-{name}")
+        drop(spark, [*old, *used[:-1]])  # what this stage read and wrote on its way
+        old = used[-1:]
     return STAGES[-1][1](spark, docs, sf_dir)
