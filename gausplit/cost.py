@@ -8,21 +8,27 @@ from dataclasses import dataclass, field
 
 @dataclass
 class Ledger:
-    """Reads, distances, shuffled records, tests and jobs, counted from results (a retried task counts once)."""
+    """Reads, distances, shuffled records, tests and jobs, counted from results (a retried task counts once).
+
+    ``shuffled`` counts rows that cross the network: partial rows of tasks where sums are merged, projections where
+    those are dealt. Reads for setting up (checks, seeds) and for reports are steps of their own.
+    """
 
     rows: list[dict] = field(default_factory=list)
     round: int = 0
 
-    def scan(self, step: str, n: int, centers: int, shuffled: int = 0, tests: int = 0) -> None:
-        self.rows.append({"round": self.round, "step": step, "reads": 1, "distances": n * centers, "shuffled": shuffled, "tests": tests, "centers": centers})
+    def scan(self, step: str, n: int, centers: int, shuffled: int = 0, tests: int = 0, reads: int = 1) -> None:
+        self.rows.append({"round": self.round, "step": step, "reads": reads, "distances": n * centers, "shuffled": shuffled, "tests": tests, "centers": centers})
 
     def total(self, what: str, *steps: str) -> int:
-        return sum(r[what] for r in self.rows if not steps or r["step"] in steps)
+        """Sum over ``steps`` (none named: the rounds' own, without setting up)."""
+        return sum(r[what] for r in self.rows if (r["step"] in steps if steps else r["step"] not in ("check", "seed", "report")))
 
     def jobs_per_round(self) -> dict[int, int]:
         out: dict[int, int] = {}
         for r in self.rows:
-            out[r["round"]] = out.get(r["round"], 0) + 1
+            if r["round"]:
+                out[r["round"]] = out.get(r["round"], 0) + 1
         return out
 
 

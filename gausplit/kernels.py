@@ -1,4 +1,4 @@
-"""Arrow kernels over point partitions: nearest center, partial sums, projections.
+"""Arrow kernels over point partitions: nearest center, partial sums, projections. Bad rows never enter one.
 
 Each kernel reads (id, features) batches, keeps state of O(centers x dims) per task and emits one row per
 center (or one per point where that is the result). Nothing here shuffles.
@@ -14,11 +14,36 @@ import pyarrow as pa
 BLOCK = 4096
 
 
-def matrix(batch: pa.RecordBatch, column: str = "features") -> np.ndarray:
-    """Feature arrays of a batch as rows x dims; arity is constant (see sources.points.valid)."""
+def matrix(batch: pa.RecordBatch, dims: int | None = None, column: str = "features") -> tuple[np.ndarray, np.ndarray | None]:
+    """Feature arrays of a batch as rows x dims, and which rows those are (None: all).
+
+    Rows whose array is null, of another length, or holds a null, NaN or infinity are left out, as are rows of a null id.
+    ``dims=None`` takes the length of the first array.
+    """
     a = batch.column(column)
+    if not len(a):
+        return np.zeros((0, dims or 0)), None
+    size = np.asarray(a.value_lengths().fill_null(-1))
+    if dims is None:
+        dims = int(size[size >= 0][0]) if (size >= 0).any() else 0
+    ok = size == dims
+    if "id" in batch.schema.names and batch.column("id").null_count:
+        ok &= np.asarray(batch.column("id").is_valid())
+    if not ok.all():
+        a = a.filter(pa.array(ok))
     flat = a.flatten().to_numpy(zero_copy_only=False).astype(float, copy=False)
-    return flat.reshape(len(a), -1) if len(a) else np.zeros((0, 0))
+    x = flat.reshape(len(a), dims)
+    fine = np.isfinite(x).all(axis=1)
+    if not fine.all():
+        ok[ok] = fine
+        x = x[fine]
+    return x, None if ok.all() else np.flatnonzero(ok)
+
+
+def taken(batch: pa.RecordBatch, column: str, rows: np.ndarray | None) -> np.ndarray:
+    """A column's values at ``rows`` of :func:`matrix`."""
+    c = batch.column(column)
+    return (c if rows is None else c.take(pa.array(rows))).to_numpy(zero_copy_only=False)
 
 
 def nearest(x: np.ndarray, c: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -105,11 +130,11 @@ def sum_kernel(shared, picks: bool, seed: int, weighted: bool = False):
         cids, c = shared.value
         total = Sums(len(cids), c.shape[1], picks)
         for batch in stream:
-            x = matrix(batch)
+            x, rows = matrix(batch, c.shape[1])
             if len(x):
                 i, d2 = nearest(x, c)
-                h = hash_ids(batch.column("id").to_numpy(), seed) if picks else None
-                total.add(x, i, d2, h, batch.column("weight").to_numpy() if weighted else None)
+                h = hash_ids(taken(batch, "id", rows), seed) if picks else None
+                total.add(x, i, d2, h, taken(batch, "weight", rows) if weighted else None)
         yield total.batch(cids)
 
     return run
@@ -121,7 +146,7 @@ def projection_kernel(shared):
     def run(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cids, c, is_open, direction = shared.value
         for batch in stream:
-            x = matrix(batch)
+            x, _ = matrix(batch, c.shape[1])
             if not len(x):
                 continue
             i, _ = nearest(x, c)
@@ -132,31 +157,68 @@ def projection_kernel(shared):
     return run
 
 
-def slice_test_kernel(shared, min_samples: int, correction: str):
-    """Each task tests its own slice of every open cluster: rows (parent_cid, n, a2_star or null)."""
+class Slices:
+    """Projections of one task's points, by open cluster, and their tests."""
 
-    def run(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def __init__(self, parents: np.ndarray, is_open: np.ndarray, direction: np.ndarray):
+        self.c, self.is_open, self.direction = parents, is_open, direction
+        self.held: dict[int, list[np.ndarray]] = {}
+
+    def add(self, x: np.ndarray) -> None:
+        i, _ = nearest(x, self.c)
+        t = (x * self.direction[i]).sum(axis=1)
+        order = np.argsort(i, kind="stable")
+        for part in np.split(order, np.flatnonzero(np.diff(i[order])) + 1):
+            if self.is_open[i[part[0]]]:
+                self.held.setdefault(int(i[part[0]]), []).append(t[part])
+
+    def tests(self, cids: np.ndarray, min_samples: int, correction: str) -> list[tuple[int, int, float | None]]:
+        """(parent, n, statistic or None) of every slice."""
         from gausplit.functions.normal import anderson_darling
 
-        cids, c, is_open, direction = shared.value
-        held: dict[int, list[np.ndarray]] = {}
-        for batch in stream:
-            x = matrix(batch)
-            if not len(x):
-                continue
-            i, _ = nearest(x, c)
-            t = (x * direction[i]).sum(axis=1)
-            order = np.argsort(i, kind="stable")
-            edge = np.flatnonzero(np.diff(i[order])) + 1
-            for part in np.split(order, edge):
-                if is_open[i[part[0]]]:
-                    held.setdefault(int(i[part[0]]), []).append(t[part])
         rows = []
-        for k in sorted(held):
-            v = np.concatenate(held[k])
+        for k in sorted(self.held):
+            v = np.concatenate(self.held[k])
             a = anderson_darling(v, correction) if len(v) >= min_samples else np.nan
             rows.append((int(cids[k]), len(v), None if np.isnan(a) else a))
+        return rows
+
+
+def slice_test_kernel(shared, min_samples: int, correction: str):
+    """Each task tests its own slice of every open cluster: rows (parent_cid, n, a2_star or null)."""
+
+    def run(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        cids, c, is_open, direction = shared.value
+        slices = Slices(c, is_open, direction)
+        for batch in stream:
+            x, _ = matrix(batch, c.shape[1])
+            if len(x):
+                slices.add(x)
+        rows = slices.tests(cids, min_samples, correction)
         cols = list(zip(*rows, strict=True)) if rows else [[], [], []]
         yield pa.RecordBatch.from_arrays([pa.array(list(v), t) for v, t in zip(cols, (pa.int64(), pa.int64(), pa.float64()), strict=True)], names=["parent_cid", "n", "a2_star"])
 
     return run
+
+
+def refine_test_kernel(shared, seed: int, min_samples: int, correction: str):
+    """One read for two steps: sums and picks of the centers in play (kind 0), and slice tests of the parents (kind 1)."""
+
+    def run(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        (kids, k), (cids, c, is_open, direction) = shared.value
+        total, slices = Sums(len(kids), k.shape[1], True), Slices(c, is_open, direction)
+        for batch in stream:
+            x, rows = matrix(batch, c.shape[1])
+            if len(x):
+                i, d2 = nearest(x, k)
+                total.add(x, i, d2, hash_ids(taken(batch, "id", rows), seed))
+                slices.add(x)
+        part = total.batch(kids)
+        yield pa.RecordBatch.from_arrays([pa.array(np.zeros(len(part), np.int32)), pa.nulls(len(part), pa.float64()), *part.columns], names=["kind", "a2_star", *part.schema.names])
+        rows = slices.tests(cids, min_samples, correction)
+        n = len(rows)
+        given = {"kind": pa.array(np.ones(n, np.int32)), "a2_star": pa.array([r[2] for r in rows], pa.float64()), "cid": pa.array([r[0] for r in rows], pa.int64()), "n": pa.array([r[1] for r in rows], pa.int64())}
+        out = [given.get(f.name, pa.nulls(n, f.type)) for f in part.schema]
+        yield pa.RecordBatch.from_arrays([given["kind"], given["a2_star"], *out], names=["kind", "a2_star", *part.schema.names])
+
+    return run

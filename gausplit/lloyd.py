@@ -7,8 +7,9 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from gausplit import kernels as kn
 from gausplit.cost import Ledger
@@ -36,6 +37,7 @@ class Centers:
     pos: np.ndarray
     n: np.ndarray | None = None
     picks: list = field(default_factory=list)
+    moved: int = 0  # partial rows that were shuffled to make these
 
     @staticmethod
     def of(rows: dict[int, np.ndarray]) -> Centers:
@@ -44,7 +46,7 @@ class Centers:
 
 
 def dims_of(points: DataFrame) -> int:
-    row = points.select(F.size("features").alias("d")).first()
+    row = points.where("features IS NOT NULL").select(F.size("features").alias("d")).first()
     return row["d"] if row else 0
 
 
@@ -54,7 +56,7 @@ def dims_of(points: DataFrame) -> int:
 def _native(points: DataFrame, c: Centers) -> DataFrame:
     one = points.sparkSession.createDataFrame([([(int(i), p.tolist()) for i, p in zip(c.cids, c.pos, strict=True)],)], "cs array<struct<cid:long,pos:array<double>>>")
     d2 = lambda s: F.aggregate(F.zip_with("features", s["pos"], lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda x, y: x + y)
-    best = F.array_min(F.transform("cs", lambda s: F.struct(d2(s).alias("d2"), s["cid"].alias("cid"))))
+    best = F.when(finite(c.pos.shape[1]), F.array_min(F.transform("cs", lambda s: F.struct(d2(s).alias("d2"), s["cid"].alias("cid")))))
     return points.crossJoin(F.broadcast(one)).withColumn("_b", best).select(*points.columns, F.col("_b.cid").alias("cid"), F.col("_b.d2").alias("d2"))
 
 
@@ -64,7 +66,7 @@ def _codegen(points: DataFrame, c: Centers) -> DataFrame:
     for i, p in zip(c.cids, c.pos, strict=True):
         d2 = sum((F.col("features")[j] - float(v)) * (F.col("features")[j] - float(v)) for j, v in enumerate(p))
         terms.append(F.struct(d2.alias("d2"), F.lit(int(i)).cast("long").alias("cid")))
-    best = F.least(*terms) if len(terms) > 1 else terms[0]
+    best = F.when(finite(c.pos.shape[1]), F.least(*terms) if len(terms) > 1 else terms[0])
     return points.withColumn("_b", best).select(*points.columns, F.col("_b.cid").alias("cid"), F.col("_b.d2").alias("d2"))
 
 
@@ -73,8 +75,8 @@ def _join(points: DataFrame, c: Centers) -> DataFrame:
     spark = points.sparkSession
     cs = spark.createDataFrame([(int(i), p.tolist()) for i, p in zip(c.cids, c.pos, strict=True)], "cid long, pos array<double>")
     d2 = F.aggregate(F.zip_with("features", "pos", lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda x, y: x + y)
-    best = points.select("id", "features").crossJoin(F.broadcast(cs)).groupBy("id").agg(F.min(F.struct(d2.alias("d2"), F.col("cid"))).alias("_b"))
-    return points.join(best, "id").select(*points.columns, F.col("_b.cid").alias("cid"), F.col("_b.d2").alias("d2"))
+    best = points.where(finite(c.pos.shape[1])).select("id", "features").crossJoin(F.broadcast(cs)).groupBy("id").agg(F.min(F.struct(d2.alias("d2"), F.col("cid"))).alias("_b"))
+    return points.join(best, "id", "left").select(*points.columns, F.col("_b.cid").alias("cid"), F.col("_b.d2").alias("d2"))
 
 
 class KdTree:
@@ -176,7 +178,11 @@ _QUERIES = {
 
 
 def assign(points: DataFrame, c: Centers, engine: str = "arrow") -> DataFrame:
-    """``points`` with cid and d2. Ties go to the smallest cid in every exact engine; lsh is approximate."""
+    """``points`` with cid and d2. Ties go to the smallest cid in every exact engine; lsh is approximate.
+
+    Columns of ``points`` that are called cid or d2 give way. Rows without a finite array of the centers' length get null.
+    """
+    points = points.drop("cid", "d2")
     if engine in ("native", "codegen", "join"):
         return {"native": _native, "codegen": _codegen, "join": _join}[engine](points, c)
     shared = points.sparkSession.sparkContext.broadcast((c.cids, c.pos))
@@ -187,11 +193,24 @@ def assign(points: DataFrame, c: Centers, engine: str = "arrow") -> DataFrame:
         cids, pos = shared.value
         query = make(pos)
         for batch in stream:
-            i, d2 = query(kn.matrix(batch)) if len(batch) else (np.zeros(0, np.int64), np.zeros(0))
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(cids[i]), pa.array(d2)], names=[*names, "cid", "d2"])
+            x, rows = kn.matrix(batch.drop_columns([n for n in batch.schema.names if n == "id"]), pos.shape[1])
+            i, d2 = query(x) if len(x) else (np.zeros(0, np.int64), np.zeros(0))
+            cid, d2 = pa.array(cids[i]), pa.array(d2)
+            if rows is not None:
+                back = np.full(len(batch), -1)
+                back[rows] = np.arange(len(rows))
+                at = pa.array(back, mask=back < 0)
+                cid, d2 = cid.take(at), d2.take(at)
+            yield pa.RecordBatch.from_arrays([*batch.columns, cid, d2], names=[*names, "cid", "d2"])
 
-    ddl = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in points.schema)
-    return points.mapInArrow(run, f"{ddl}, cid long, d2 double")
+    ddl = T.StructType([*points.schema.fields, T.StructField("cid", T.LongType()), T.StructField("d2", T.DoubleType())])
+    return points.mapInArrow(run, ddl)
+
+
+def finite(dims: int) -> Column:
+    """Whether a row holds ``dims`` finite values."""
+    bad = F.exists("features", lambda v: v.isNull() | F.isnan(v) | (F.abs(v) == float("inf")))
+    return F.coalesce((F.size("features") == dims) & ~bad, F.lit(False))
 
 
 # ------------------------------------------------------------------ passes
@@ -204,11 +223,16 @@ def _totals(points: DataFrame, c: Centers, picks: bool, seed: int, fan: int = 0)
     cols = ["id", "features", *(["weight"] if weighted else [])]
     shared = points.sparkSession.sparkContext.broadcast((c.cids, c.pos))
     part = points.select(*cols).mapInArrow(kn.sum_kernel(shared, picks, seed, weighted), kn.sums_schema(dims, picks))
+    if fan:
+        part = part.groupBy("cid", (F.spark_partition_id() % fan).alias("_f")).agg(*merged(dims, picks)).drop("_f", "parts")
+    return part.groupBy("cid").agg(*merged(dims, picks))
+
+
+def merged(dims: int, picks: bool) -> list[Column]:
+    """Aggregates that join the partial sums (and picks) of tasks; parts: how many there were."""
     sums = [F.sum(x).alias(x) for x in ("n", "d2", "d", *[f"s{j}" for j in range(dims)])]
     best = [g for h in (0, 1) for g in (F.min(f"h{h}").alias(f"h{h}"), F.min_by(f"p{h}", f"h{h}").alias(f"p{h}"))] if picks else []
-    if fan:
-        part = part.groupBy("cid", (F.spark_partition_id() % fan).alias("_f")).agg(*sums, *best).drop("_f")
-    return part.groupBy("cid").agg(*sums, *best)
+    return [*sums, *best, F.count(F.lit(1)).alias("parts")]
 
 
 def _collect(rows: list, c: Centers, picks: bool) -> Centers:
@@ -223,7 +247,7 @@ def _collect(rows: list, c: Centers, picks: bool) -> Centers:
         if picks:
             two = [r[f"p{h}"] for h in (0, 1)] if r is not None else [None, None]
             got.append(tuple(None if p is None else np.array(p) for p in two))
-    return Centers(c.cids, pos, n, got)
+    return Centers(c.cids, pos, n, got, sum(r["parts"] for r in rows if "parts" in r))
 
 
 def lloyd_pass(points: DataFrame, c: Centers, ledger: Ledger | None = None, combiner: bool = True) -> Centers:
@@ -239,7 +263,7 @@ def lloyd_pass(points: DataFrame, c: Centers, ledger: Ledger | None = None, comb
         rows = each.groupBy("cid").agg(F.count(F.lit(1)).alias("n"), *[F.sum(F.col("features")[j]).alias(f"s{j}") for j in range(dims)]).collect()
     out = _collect(rows, c, False)
     if ledger:
-        ledger.scan("lloyd", int(out.n.sum()), len(c.cids), shuffled=len(rows) if combiner else int(out.n.sum()))
+        ledger.scan("lloyd", int(out.n.sum()), len(c.cids), shuffled=out.moved if combiner else int(out.n.sum()))
     return out
 
 
@@ -252,13 +276,13 @@ def refine_and_propose(points: DataFrame, c: Centers, seed: int = 0, encoding: s
     if encoding == "fused":
         out = _collect(_totals(points, c, True, seed).collect(), c, True)
         if ledger:
-            ledger.scan("refine_propose", int(out.n.sum()), len(c.cids), shuffled=len(c.cids))
+            ledger.scan("refine_propose", int(out.n.sum()), len(c.cids), shuffled=out.moved)
         return out
     if encoding == "separate":
         out = lloyd_pass(points, c, ledger)
-        again = _collect(_totals(points, c, True, seed).select("cid", "n", *[f"s{j}" for j in range(c.pos.shape[1])], "p0", "p1").collect(), c, True)
+        again = _collect(_totals(points, c, True, seed).select("cid", "n", *[f"s{j}" for j in range(c.pos.shape[1])], "p0", "p1", "parts").collect(), c, True)
         if ledger:
-            ledger.scan("propose", int(out.n.sum()), len(c.cids), shuffled=len(c.cids))
+            ledger.scan("propose", int(out.n.sum()), len(c.cids), shuffled=again.moved)
         return Centers(c.cids, out.pos, out.n, again.picks)
     dims = c.pos.shape[1]
     base = Centers(c.cids + 1, c.pos)  # ids from 1, so that no proposing key equals the offset

@@ -38,6 +38,8 @@ class GaussianSplitModel(Model):
         return self.model.k
 
     def _transform(self, df: DataFrame) -> DataFrame:
-        renamed = df.withColumn("features", F.col(self.features_col)) if self.features_col != "features" else df
-        out = assign(renamed, self.model.centers).withColumnRenamed("cid", self.prediction_col).drop("d2")
-        return out if self.features_col == "features" else out.drop("features")
+        """``df`` with the prediction; all its columns stay as they were, whatever their names. Bad rows get null."""
+        if self.prediction_col in df.columns:
+            raise ValueError(f"column {self.prediction_col} exists already")
+        rows = df.select(F.struct(*[F.col(f"`{c}`") for c in df.columns]).alias("row"), F.col(self.features_col).cast("array<double>").alias("features"))
+        return assign(rows, self.model.centers).select("row.*", F.col("cid").alias(self.prediction_col))

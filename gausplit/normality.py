@@ -6,6 +6,7 @@ from collections.abc import Iterable
 
 import numpy as np
 import pandas as pd
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -17,15 +18,19 @@ from gausplit.lloyd import Centers
 MIN_SAMPLES = 20
 
 
-def _share(points: DataFrame, parents: Centers, pairs: dict[int, tuple[np.ndarray, np.ndarray]]):
-    """Broadcast state: parents, which are open, and each open parent's direction."""
+def directions(parents: Centers, pairs: dict[int, tuple[np.ndarray, np.ndarray]]) -> tuple:
+    """Parents, which are open, and each open parent's direction."""
     direction = np.zeros_like(parents.pos)
     is_open = np.zeros(len(parents.cids), bool)
     for i, cid in enumerate(parents.cids.tolist()):
         if cid in pairs:
             direction[i] = pairs[cid][0] - pairs[cid][1]
             is_open[i] = bool(np.any(direction[i] != 0))
-    return points.sparkSession.sparkContext.broadcast((parents.cids, parents.pos, is_open, direction))
+    return parents.cids, parents.pos, is_open, direction
+
+
+def _share(points: DataFrame, parents: Centers, pairs: dict):
+    return points.sparkSession.sparkContext.broadcast(directions(parents, pairs))
 
 
 def project(points: DataFrame, parents: Centers, pairs: dict) -> DataFrame:
@@ -64,43 +69,60 @@ def by_partition(points: DataFrame, parents: Centers, pairs: dict, min_samples:
 COMBINE = ("majority", "any", "all", "max_stat", "mean_stat")
 
 
-def combine(slices: DataFrame, critical: float, how: str = "majority") -> DataFrame:
-    """(parent_cid, n, n_decided, a2_star, reject): one verdict from the slices; null where all abstained."""
+def slice_sums(critical: float) -> list:
+    """Aggregates over the slices of a cluster (columns n and a2_star) that every merge rule can be told from."""
     a, n = F.col("a2_star"), F.col("n")
-    decided, rejects = F.sum(F.when(a.isNotNull(), n)), F.sum(F.when(a > critical, n))
-    rejects = F.coalesce(rejects, F.lit(0))
-    top, mean = F.max(a), F.sum(n * a) / decided
-    verdict = {
-        "majority": 2 * rejects > decided,
-        "any": rejects > 0,
-        "all": rejects == decided,
-        "max_stat": top > critical,
-        "mean_stat": mean > critical,
-    }[how]
-    return slices.groupBy("parent_cid").agg(
-        F.sum(n).alias("n"), F.coalesce(decided, F.lit(0)).alias("n_decided"), (top if how == "max_stat" else mean).alias("a2_star"),
-        F.when(decided > 0, verdict).alias("reject"),
-    )
+    return [
+        F.coalesce(F.sum(F.when(a.isNotNull(), n)), F.lit(0)).alias("decided"), F.coalesce(F.sum(F.when(a > critical, n)), F.lit(0)).alias("rejects"),
+        F.max(a).alias("top"), F.sum(n * a).alias("weighted"),
+    ]
+
+
+def merge_rule(critical: float, how: str = "majority") -> list:
+    """n_decided, a2_star and reject from :func:`slice_sums`."""
+    decided, rejects, mean = F.col("decided"), F.col("rejects"), F.col("weighted") / F.nullif(F.col("decided"), F.lit(0))
+    verdict = {"majority": 2 * rejects > decided, "any": rejects > 0, "all": rejects == decided, "max_stat": F.col("top") > critical, "mean_stat": mean > critical}[how]
+    return [decided.alias("n_decided"), (F.col("top") if how == "max_stat" else mean).alias("a2_star"), F.when(decided > 0, verdict).alias("reject")]
+
+
+def combine(slices: DataFrame, critical: float, how: str = "majority") -> DataFrame:
+    """(parent_cid, n, n_decided, a2_star, reject, slices): one verdict of each cluster; null where all abstained."""
+    sums = slices.groupBy("parent_cid").agg(F.sum("n").alias("n"), *slice_sums(critical), F.count(F.lit(1)).alias("slices"))
+    return sums.select("parent_cid", "n", *merge_rule(critical, how), "slices")
 
 
 def by_rank(proj: DataFrame, correction: str = "stephens4_25", cells: int = 1024) -> DataFrame:
-    """Exact statistic without a task that holds a cluster.
+    """Exact statistic without a task that holds a cluster. ``proj`` is read three times: persist it.
 
-    Moments first; then values are dealt to cells of the standardised range. A cell's rows are ranked on
-    their own and shifted by the counts of the cells below, so the work of one cluster spreads over ``cells`` tasks.
+    Equal values are one row with their number, so a value that a third of the points share is one row. Distinct values are
+    dealt to ``cells`` ranges that Spark samples from (cluster, value), wherever those lie; a range's rows are ranked on
+    their own and shifted by the counts of the ranges below.
     """
     m = proj.groupBy("parent_cid").agg(F.count(F.lit(1)).alias("n"), F.avg("t").alias("mean"), F.stddev_samp("t").alias("sd"))
-    z = (F.col("t") - F.col("mean")) / F.nullif(F.col("sd"), F.lit(0.0))
-    rows = proj.join(F.broadcast(m), "parent_cid").select("parent_cid", "n", "t", z.alias("z"))
-    # Cells of about equal counts under normality: by a logistic curve close to the normal one.
-    rows = rows.withColumn("cell", F.floor(F.lit(cells) / (1 + F.exp(-1.702 * F.col("z")))).cast("int"))
-    below = W.partitionBy("parent_cid").orderBy("cell").rowsBetween(W.unboundedPreceding, -1)
-    counts = rows.groupBy("parent_cid", "cell").count().select("parent_cid", "cell", F.coalesce(F.sum("count").over(below), F.lit(0)).alias("below"))
-    at = F.row_number().over(W.partitionBy("parent_cid", "cell").orderBy("t"))
-    ranked = rows.withColumn("r", at).join(counts, ["parent_cid", "cell"]).select("parent_cid", "n", "z", (F.col("r") + F.col("below")).alias("i"))
-    out = nm.ad_from_ranks(ranked, "parent_cid", correction).select("parent_cid", "n", "a2_star")
-    flat = m.where("sd IS NULL OR sd = 0").select("parent_cid", "n", F.lit(None).cast("double").alias("a2_star"))
-    return out.join(flat.select("parent_cid"), "parent_cid", "left_anti").unionByName(flat)
+    ties = proj.groupBy("parent_cid", "t").agg(F.count(F.lit(1)).alias("c"))
+    dealt = ties.repartitionByRange(cells, "parent_cid", "t").withColumn("cell", F.spark_partition_id()).persist(StorageLevel.MEMORY_AND_DISK)
+    try:
+        counts = dealt.groupBy("parent_cid", "cell").agg(F.sum("c").alias("c")).orderBy("parent_cid", "cell").collect()
+        total: dict[int, int] = {}
+        below = []
+        for r in counts:  # at most cells + clusters rows
+            below.append((r["parent_cid"], r["cell"], total.get(r["parent_cid"], 0)))
+            total[r["parent_cid"]] = below[-1][2] + r["c"]
+        spark = proj.sparkSession
+        kind = proj.schema["parent_cid"].dataType.simpleString()
+        under = F.broadcast(spark.createDataFrame(below, f"parent_cid {kind}, cell int, below long"))
+        upto = W.partitionBy("parent_cid", "cell").orderBy("t").rowsBetween(W.unboundedPreceding, W.currentRow)
+        z = (F.col("t") - F.col("mean")) / F.nullif(F.col("sd"), F.lit(0.0))
+        rows = dealt.join(under, ["parent_cid", "cell"]).join(F.broadcast(m), "parent_cid")
+        # Ranks i0+1 .. i0+c of equal values: their weights sum up in closed form.
+        rows = rows.withColumn("i0", F.sum("c").over(upto) - F.col("c") + F.col("below")).withColumn("z", z)
+        i_sum = F.col("c") * F.col("i0") + F.col("c") * (F.col("c") + 1) / 2
+        rows = nm.with_log_tails(rows.withColumn("i_sum", i_sum), "z")
+        term = (2 * F.col("i_sum") - F.col("c")) * F.col("ln_lower") + ((2 * F.col("n") + 1) * F.col("c") - 2 * F.col("i_sum")) * F.col("ln_upper")
+        out = rows.groupBy("parent_cid").agg(F.first("n").alias("n"), F.sum(term).alias("s")).select("parent_cid", "n", nm.corrected(-F.col("n") - F.col("s") / F.col("n"), F.col("n"), correction).alias("a2_star"))
+        return spark.createDataFrame(out.collect(), out.schema)  # a row a cluster
+    finally:
+        dealt.unpersist()
 
 
 def by_histogram(proj: DataFrame, bins: int = 4096, correction: str = "stephens4_25") -> DataFrame:

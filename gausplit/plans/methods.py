@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -11,11 +12,12 @@ from gausplit import normality as no
 from gausplit.functions import normal as nm
 from gausplit.lloyd import Centers, assign, lloyd_pass, refine_and_propose
 from gausplit.merge import merge_close
+from gausplit.plans import twins
 from gausplit.seeding import canopies, coreset, parallel_dsq, pick, principal_pair, reduce_dims, seed_centers
 from gausplit.sequential import split_groups
 from gausplit.sources import points as pt
 from gausplit.split import gaussian_split
-from gausplit.sweep import CRITERIA, k_sweep, kmeans, select_k, sweep_pass
+from gausplit.sweep import CRITERIA, choose, k_sweep, kmeans, select_k, sweep_pass, sweep_statistics
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
@@ -143,11 +145,15 @@ a AS ({assign_sql(2)}), v AS (SELECT (f.cid - 2) // 2 AS cid, f.x0 - g.x0 AS v0,
 SELECT a.cid AS parent_cid, round(a.x0 * v0 + a.x1 * v1, 6) AS t FROM a JOIN v ON a.cid = v.cid"""
 
 
+def _three(x: DataFrame):
+    """Three parents and a pair for each, from nine seeds."""
+    s = seeded(x, 9)
+    return Centers(s.cids[:3], s.pos[:3]), {i + 1: (s.pos[3 + 2 * i], s.pos[4 + 2 * i]) for i in range(3)}
+
+
 def _projected(spark, sf_dir):
     x = pt.mix2(spark, sf_dir)
-    s = seeded(x, 9)
-    parents = Centers(s.cids[:3], s.pos[:3])
-    return no.project(x, parents, {i + 1: (s.pos[3 + 2 * i], s.pos[4 + 2 * i]) for i in range(3)})
+    return no.project(x, *_three(x))
 
 
 query("projections", _PROJ)(lambda s, d: _projected(s, d).select("parent_cid", F.round("t", 6).alias("t")))
@@ -180,15 +186,25 @@ query("ad_by_cluster", _AD)(lambda s, d: _as_truth(no.by_cluster(_groups(s, d)))
 query("ad_by_cluster_pandas", _AD)(lambda s, d: _as_truth(no.by_cluster(_groups(s, d), form="pandas")))
 query("ad_by_rank", _AD)(lambda s, d: _as_truth(no.by_rank(_groups(s, d))))
 query("ad_histogram")(lambda s, d: _as_truth(no.by_histogram(_groups(s, d))))
-_SLICES = f"SELECT CAST(truth * 4 + id % 4 AS BIGINT) AS slice, x0 AS t FROM ({MIX2})"
+_SLICES = _PROJ.replace("SELECT a.cid AS parent_cid, round(a.x0 * v0 + a.x1 * v1, 6) AS t", "SELECT CAST(a.cid * 4 + a.id % 4 AS BIGINT) AS slice, a.x0 * v0 + a.x1 * v1 AS t")
 _SLICE_AD = f"SELECT CAST(slice // 4 AS BIGINT) AS parent_cid, n, CASE WHEN n >= 20 THEN a2_star END AS a2_star FROM ({ad_sql(_SLICES, 'slice', 't')})"
 
 
+def one_task_each(points: DataFrame, bucket, m: int) -> DataFrame:
+    """``points`` in m partitions, the rows of a bucket (0..m-1) alone in one: keys are chosen that the exchange deals so."""
+    spark = points.sparkSession
+    keys: dict[int, int] = {}
+    for r in spark.range(64 * m).select("id", F.pmod(F.hash("id"), F.lit(m)).alias("p")).collect():
+        keys.setdefault(r["p"], r["id"])
+    key = F.element_at(F.array(*[F.lit(keys[b]).cast("long") for b in range(m)]), (bucket + 1).cast("int"))
+    return points.withColumn("_key", key).repartition(m, "_key").drop("_key")
+
+
 def _sliced(spark, sf_dir):
-    """Slices by a hash bucket of the id instead of the task, so that they can be repeated."""
-    rows = pt.wide(pt.mix2(spark, sf_dir), 2).select((F.col("truth") * 4 + F.col("id") % 4).cast("long").alias("slice"), F.col("x0").alias("t"))
-    a = nm.ad_by_group(rows, "slice", "t")
-    return a.select(F.floor(F.col("slice") / 4).cast("long").alias("parent_cid"), "n", F.when(F.col("n") >= 20, F.col("a2_star")).alias("a2_star"))
+    """The kernel's slices, with one bucket of ids a task, so that other engines can repeat them."""
+    x = pt.mix2(spark, sf_dir)
+    parents, pairs = _three(x)
+    return no.by_partition(one_task_each(x, F.col("id") % 4, 4), parents, pairs)
 
 
 query("ad_by_partition", f"SELECT parent_cid, n, round(a2_star, 6) AS a2_star FROM ({_SLICE_AD})")(lambda s, d: _sliced(s, d).select("parent_cid", "n", F.round("a2_star", 6).alias("a2_star")))
@@ -200,7 +216,7 @@ for _how in no.COMBINE:
         f"""SELECT parent_cid, n, dec AS n_decided, round({'top' if _how == 'max_stat' else 'mean'}, 6) AS a2_star, CASE WHEN dec > 0 THEN {_VERDICT[_how]} END AS reject FROM (
 SELECT parent_cid, CAST(sum(n) AS BIGINT) AS n, CAST(coalesce(sum(n) FILTER (WHERE a2_star IS NOT NULL), 0) AS BIGINT) AS dec, coalesce(sum(n) FILTER (WHERE a2_star > {_CRIT}), 0) AS rej, max(a2_star) AS top,
 sum(n * a2_star) / sum(n) FILTER (WHERE a2_star IS NOT NULL) AS mean FROM ({_SLICE_AD}) GROUP BY parent_cid)""",
-    )(lambda s, d, h=_how: no.combine(_sliced(s, d), _CRIT, h).withColumn("a2_star", F.round("a2_star", 6)))
+    )(lambda s, d, h=_how: no.combine(_sliced(s, d), _CRIT, h).withColumn("a2_star", F.round("a2_star", 6)).drop("slices"))
 
 _CONTROL = {
     "events.value": ("events", "value"), "orders.o_totalprice": ("orders", "o_totalprice"), "lineitem.l_quantity": ("lineitem", "l_quantity"), "customer.c_acctbal": ("customer", "c_acctbal"),
@@ -233,26 +249,58 @@ def strategy_table(spark, sf_dir):
 
 def _model_row(spark, model, k_real: int, name: str) -> DataFrame:
     led = model.ledger
-    row = (name, k_real, model.k, model.rounds, model.k / max(1, k_real), led.total("reads"), led.total("distances"), led.total("tests"), led.total("shuffled"))
-    return spark.createDataFrame([row], "workload string, k_real int, k_found int, rounds int, ratio double, reads long, distances long, tests long, shuffled long")
+    row = (name, k_real, model.k, model.rounds, model.k / max(1, k_real), led.total("reads"), led.total("reads", "check", "seed", "report"), led.total("distances"), led.total("tests"), led.total("shuffled"))
+    return spark.createDataFrame([row], "workload string, k_real int, k_found int, rounds int, ratio double, reads long, other_reads long, distances long, tests long, shuffled long")
+
 
+def _trace(spark, model, dims: int) -> DataFrame:
+    """The history with one column a dimension, rounded."""
+    h = model.history_df(spark)
+    return h.select("round", "cid", "parent_cid", "role", *[F.round(F.col("pos")[j], 6).alias(f"x{j}") for j in range(dims)], "n", F.round("a2_star", 6).alias("a2_star"), "decision")
 
-query("split_mix2_history")(lambda s, d: gaussian_split(pt.mix2(s, d), partitions=8).history_df(s))
-for _k in (5, 10, 20, 40):
+
+#: The printed method in the form that SQL can repeat: seeds by md5, test by cluster.
+PLAIN = {"strategy": "by_cluster", "seeding": "md5"}
+_TWO2, _TWO10 = seeds_sql(2, 2), seeds_sql(2, 10)
+MIX10_5 = pt.mixture_sql("orders", "o_orderkey", 5, 10, 1.0)
+query("split_round1", twins.history_sql(MIX2, 2, 1, _TWO2))(lambda s, d: _trace(s, gaussian_split(pt.mix2(s, d), max_rounds=1, **PLAIN), 2))
+query("split_mix2_history", twins.history_sql(MIX2, 2, 9, _TWO2))(lambda s, d: _trace(s, gaussian_split(pt.mix2(s, d), max_rounds=9, **PLAIN), 2))
+query("split_mix10_k5", twins.centers_sql(MIX10_5, 10, 7, _TWO10))(lambda s, d: frame(s, gaussian_split(pt.mix10(s, d, 5), max_rounds=7, **PLAIN).centers).drop("n"))
+query("split_membership_bound", twins.history_sql(MIX2, 2, 7, _TWO2, bound=True))(lambda s, d: _trace(s, gaussian_split(pt.mix2(s, d), max_rounds=7, membership="bound", **PLAIN), 2))
+query("split_k_init3")(lambda s, d: _model_row(s, gaussian_split(pt.mix10(s, d), partitions=4, k_init=3), 10, "k_init=3"))
+for _k in (10, 20, 40, 80):
     query(f"split_mix10_k{_k}")(lambda s, d, k=_k: _model_row(s, gaussian_split(pt.mix10(s, d, k), partitions=8), k, f"mix10 k={k}"))
+query("split_lineitem_k20")(lambda s, d: _model_row(s, gaussian_split(pt.mix10_large(s, d, 20), partitions=8), 20, "mix10 on lineitem, k=20"))
 for _s in ("by_partition", "by_cluster", "by_rank", "histogram"):
     query(f"split_{_s}")(lambda s, d, st=_s: _model_row(s, gaussian_split(pt.mix10(s, d), partitions=4, strategy=st), 10, st))
-query("split_membership_bound")(lambda s, d: _model_row(s, gaussian_split(pt.mix10(s, d), partitions=4, strategy="by_cluster", membership="bound"), 10, "bound"))
-query("split_frozen")(lambda s, d: _model_row(s, gaussian_split(pt.mix10(s, d), partitions=4, settled="freeze"), 10, "freeze"))
-query("split_k_init3")(lambda s, d: _model_row(s, gaussian_split(pt.mix10(s, d), partitions=4, k_init=3), 10, "k_init=3"))
+query("split_moved")(lambda s, d: _model_row(s, gaussian_split(pt.mix10(s, d), partitions=4, settled="refine"), 10, "found centers move on"))
+query("split_reopened")(lambda s, d: _model_row(s, gaussian_split(pt.mix10(s, d), partitions=4, reopen=0.25), 10, "grown clusters opened again"))
 query("split_warmup")(lambda s, d: _model_row(s, gaussian_split(pt.mix10(s, d), partitions=4, warmup_fraction=0.3), 10, "warm-up on a sample"))
-query("split_fused_rounds")(lambda s, d: _model_row(s, gaussian_split(pt.mix10(s, d), partitions=4, fuse_rounds=True), 10, "fused rounds"))
+query("split_fused_rounds")(lambda s, d: _model_row(s, gaussian_split(pt.mix10(s, d), partitions=4, strategy="by_partition", fuse_rounds=True), 10, "refine, propose and test in one read"))
 query("split_embeddings")(lambda s, d: gaussian_split(pt.embeddings(s, d), partitions=4).to_df(s).select("cid", "n", "reason"))
 query("split_lineitem_capped")(lambda s, d: gaussian_split(pt.lineitem_box(s, d), partitions=4, max_k=24).to_df(s).select("cid", "n", "reason"))
 query("split_documents")(lambda s, d: gaussian_split(pt.narrow(pt.doc_features(s, d), 4), partitions=4, max_k=64).to_df(s).select("cid", "n", "reason"))
 query("split_mix2_unequal")(lambda s, d: _model_row(s, gaussian_split(pt.mix2(s, d, weighted=True, spread=(4.0, 1.0)), partitions=4), 10, "unequal, stretched"))
 
 
+@query("split_found_and_missed")
+def split_found_and_missed(spark, sf_dir):
+    """True clusters missed or doubled by each form of the method, for several mixtures."""
+    rows = []
+    forms = {"printed": {}, "moved": {"settled": "refine"}, "reopened": {"reopen": 0.25}, "bound": {"membership": "bound", "strategy": "by_cluster"}}
+    for salt in ("m", "n"):
+        x = pt.mix10(spark, sf_dir, 10, salt).repartition(8, "id").persist()
+        try:
+            truth = quality.truth_centers(x)
+            for name, o in forms.items():
+                m = gaussian_split(x, partitions=0, **o)
+                got = quality.center_cover(truth, m.centers.pos)
+                rows.append((salt, name, m.k, m.rounds, got["missed"], got["doubled"], float(quality.avg_distance(x, m.centers))))
+        finally:
+            x.unpersist()
+    return spark.createDataFrame(rows, "salt string, form string, k int, rounds int, missed int, doubled int, avg_distance double")
+
+
 @query("split_by_event_type")
 def split_by_event_type(spark, sf_dir):
     kinds = pt.table(spark, sf_dir, "events").select(F.col("event_id").alias("id"), "event_type")
@@ -270,6 +318,30 @@ def merge_close_centers(spark, sf_dir):
     return spark.createDataFrame(rows, "step string, k int")
 
 
+_SIZED = f"p AS MATERIALIZED ({MIX2}), c AS MATERIALIZED ({seeds_sql(16, 2)}), a AS MATERIALIZED ({assign_sql(2)}), z AS MATERIALIZED (SELECT c.cid, c.x0, c.x1, coalesce(g.n, 0) AS n FROM c LEFT JOIN (SELECT cid, count(*) AS n FROM a GROUP BY 1) g ON c.cid = g.cid)"
+
+
+@query("merge_by_distance", f"""WITH RECURSIVE {_SIZED}, near AS (SELECT u.cid AS i, v.cid AS j FROM z u, z v WHERE {d2_sql(2, 'u', 'v')} <= 144), reach(i, j) AS (SELECT i, j FROM near UNION SELECT r.i, n.j FROM reach r JOIN near n ON r.j = n.i),
+root AS (SELECT i, min(j) AS cid FROM reach GROUP BY i)
+SELECT r.cid, round(sum(greatest(z.n, 1e-12) * z.x0) / sum(greatest(z.n, 1e-12)), 6) AS x0, round(sum(greatest(z.n, 1e-12) * z.x1) / sum(greatest(z.n, 1e-12)), 6) AS x1, CAST(sum(z.n) AS BIGINT) AS n FROM root r JOIN z ON z.cid = r.i GROUP BY r.cid""")
+def merge_by_distance(spark, sf_dir):
+    """Sixteen seeds with their sizes; those within 12 of one another become one."""
+    x = pt.mix2(spark, sf_dir)
+    c = seeded(x, 16)
+    c.n = lloyd_pass(x, c).n
+    return frame(spark, merge_close(c, tau=12.0))
+
+
+@query("center_cover", f"""WITH p AS MATERIALIZED ({MIX2}), c AS MATERIALIZED ({seeds_sql(12, 2)}), t AS (SELECT truth, avg(x0) AS x0, avg(x1) AS x1 FROM p GROUP BY 1),
+h AS (SELECT t.truth, count(n.cid) AS held FROM t LEFT JOIN (SELECT c.cid, t.truth FROM c, t QUALIFY row_number() OVER (PARTITION BY c.cid ORDER BY {d2_sql(2, 'c', 't')}, t.truth) = 1) n ON n.truth = t.truth GROUP BY 1)
+SELECT CAST(count(*) AS INTEGER) AS k_true, 12 AS found, CAST(count(*) FILTER (WHERE held = 0) AS INTEGER) AS missed, CAST(count(*) FILTER (WHERE held > 1) AS INTEGER) AS doubled FROM h""")
+def center_cover(spark, sf_dir):
+    """Twelve seeds against the true centers."""
+    x = pt.mix2(spark, sf_dir)
+    got = quality.center_cover(quality.truth_centers(x), seeded(x, 12).pos)
+    return spark.createDataFrame([(got["true"], got["found"], got["missed"], got["doubled"])], "k_true int, found int, missed int, doubled int")
+
+
 @query("seeders")
 def seeders(spark, sf_dir):
     """Average distance after one pass from each seeder's ten centers."""
@@ -314,23 +386,66 @@ for _key in ("struct", "text"):
         return rows.select("k", "cid", "n", *[F.round(F.col(f"s{j}") / F.col("n"), 6).alias(f"x{j}") for j in range(10)])
 
 
-@query("sweep_passes10")
+def swept_sql(source: str, ks: list[int], dims: int, passes: int) -> str:
+    """Average distance of every k after ``passes`` passes of the sweep."""
+    parts = [f"p AS MATERIALIZED ({source})", f"s AS MATERIALIZED ({seeds_sql(ks[-1], dims)})"]
+    for k in ks:
+        parts.append(f"c{k}_0 AS MATERIALIZED (SELECT * FROM s WHERE cid <= {k})")
+        for i in range(passes):
+            means = ", ".join(f"coalesce(m.x{j}, c.x{j}) AS x{j}" for j in range(dims))
+            avgs = ", ".join(f"avg(x{j}) AS x{j}" for j in range(dims))
+            near = twins.nearest(dims, f"c{k}_{i}")
+            parts.append(f"c{k}_{i + 1} AS MATERIALIZED (SELECT c.cid, {means} FROM c{k}_{i} c LEFT JOIN (SELECT cid, {avgs} FROM ({near}) GROUP BY cid) m ON c.cid = m.cid)")
+    rows = " UNION ALL ".join(f"SELECT {k} AS k, round(avg(sqrt(d)), 6) AS avg_distance FROM (SELECT min({d2_sql(dims)}) AS d FROM p CROSS JOIN c{k}_{passes} c GROUP BY p.id)" for k in ks)
+    return f"WITH {', '.join(parts)} {rows}"
+
+
+@query("sweep_passes10", swept_sql(MIX2, list(range(2, 15)), 2, 10))
 def sweep_passes10(spark, sf_dir):
+    """Every k from 2 to 14, ten passes, one read a pass for all."""
     x = pt.mix2(spark, sf_dir).persist()
     try:
-        rows = [(k, float(quality.avg_distance(x, c))) for k, c in k_sweep(x, 2, 14, 4).items()]
+        swept = k_sweep(x, 2, 14, 1, init="md5")
+        rows = sweep_statistics(x, {k: c.pos for k, c in swept.items()}).groupBy("k").agg(F.round(F.sum("d") / F.sum("n"), 6).alias("avg_distance")).collect()
     finally:
         x.unpersist()
     return spark.createDataFrame(rows, "k int, avg_distance double")
 
 
+for _top in (10, 14, 20, 40):
+
+    @query(f"sweep_mix10_to{_top}")
+    def sweep_to(spark, sf_dir, top=_top):
+        """One pass over every k up to the top: distances a point, and average distance at the top."""
+        x = pt.mix10(spark, sf_dir)
+        led = cost.Ledger()
+        got = k_sweep(x, 1, top, 1, 1, ledger=led)
+        n = int(got[top].n.sum())
+        return spark.createDataFrame([(top, n, led.total("reads"), led.total("distances") // n, led.total("shuffled"))], "k_max int, n long, reads long, distances_per_point long, shuffled long")
+
+
+@query("criteria_scores", twins.criteria_sql(MIX2, list(range(2, 8)), 2, seeds_sql(7, 2)))
+def criteria_scores(spark, sf_dir):
+    """Score of each criterion at each k, for centers that are the first k seeds."""
+    x = pt.mix2(spark, sf_dir)
+    pool = seeded(x, 7).pos
+    sets = {k: pool[:k] for k in range(2, 8)}
+    stats = sweep_statistics(x, sets).collect()
+    rows = [(c, k, float(v)) for c in CRITERIA if c != "gap" for k, v in choose(sets, stats, c)[1].items()]
+    return spark.createDataFrame(rows, "criterion string, k int, score double").withColumn("score", F.round("score", 6))
+
+
 @query("select_k")
 def select_k_all(spark, sf_dir):
-    """The k that each criterion picks after a sweep over ten clusters."""
+    """The k that each criterion picks after a sweep over ten clusters; ten reference sets for the gap."""
     x = pt.mix2(spark, sf_dir).persist()
     try:
         swept = k_sweep(x, 2, 14, 1, 6, init="dsq")
-        rows = [(c, select_k(swept, x, c, references=1)[0]) for c in CRITERIA]
+        sets = {k: c.pos for k, c in swept.items()}
+        stats = sweep_statistics(x, sets).collect()
+        rows = [(c, choose(sets, stats, c)[0]) for c in CRITERIA if c != "gap"]
+        plain = k_sweep(x, 2, 14, 2, 6)
+        rows.append(("gap", select_k(plain, x, "gap", references=10, passes=6)[0]))
     finally:
         x.unpersist()
     return spark.createDataFrame(rows, "criterion string, k int")
@@ -369,17 +484,18 @@ SELECT round(CAST(top AS DOUBLE) / m, 6) AS purity, round((ij - si * sj / (m * (
 
 @query("quality_split_vs_sweep")
 def quality_split_vs_sweep(spark, sf_dir):
-    """Average distance of the split and of ten-pass k-means at the same k, for three numbers of clusters."""
+    """Average distance of the split and of ten-pass k-means at the same k (mean of three seeds), for three numbers of clusters."""
     rows = []
     for k in (10, 20, 40):
         x = pt.mix10(spark, sf_dir, k).repartition(8, "id").persist()
         try:
-            m = gaussian_split(x)
-            ours, base = quality.avg_distance(x, m.centers), quality.avg_distance(x, kmeans(x, m.k, 10))
-            rows.append((k, m.k, float(ours), float(base), float(quality.improvement(base, ours))))
+            m = gaussian_split(x, partitions=0)
+            ours = quality.avg_distance(x, m.centers)
+            base = float(np.mean([quality.avg_distance(x, kmeans(x, m.k, 10, seed=seed)) for seed in range(3)]))
+            rows.append((k, m.k, float(ours), base, float(quality.improvement(base, ours))))
         finally:
             x.unpersist()
-    return spark.createDataFrame(rows, "k_real int, k_found int, split double, sweep double, improvement double")
+    return spark.createDataFrame(rows, "k_real int, k_found int, split double, kmeans double, improvement double")
 
 
 @query("local_minimum_mix2")
@@ -400,19 +516,21 @@ def local_minimum_mix2(spark, sf_dir):
 
 @query("heap_probe")
 def heap_probe(spark, sf_dir):
-    """Peak bytes per point that one Python group of the by-cluster test holds, for growing groups, and the line through them."""
-    import tracemalloc
+    """Peak bytes a point that the by-cluster test holds, measured in the task of each group, and the line through them."""
+    v = pt.wide(pt.mix10(spark, sf_dir, 1), 10).select("id", F.col("x0").alias("t"))
+    parts = v.withColumn("part", F.explode(F.array(*[F.lit(p) for p in (8, 4, 2, 1)]))).where(F.col("id") % F.col("part") == 0)
 
-    n_all = pt.table(spark, sf_dir, "orders").count()
-    v = np.array([r["t"] for r in pt.wide(pt.mix10(spark, sf_dir, 1), 10).select(F.col("x0").alias("t")).collect()])
-    rows = []
-    for part in (8, 4, 2, 1):
-        x = v[: n_all // part]
+    def probe(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
+        import tracemalloc
+
+        x = pdf["t"].to_numpy()
         tracemalloc.start()
         nm.anderson_darling(x)
-        rows.append((len(x), float(tracemalloc.get_traced_memory()[1])))
+        peak = tracemalloc.get_traced_memory()[1]
         tracemalloc.stop()
-    df = spark.createDataFrame(rows, "n long, peak double")
+        return pd.DataFrame({"n": [len(x)], "peak": [float(peak)]})
+
+    df = parts.groupBy("part").applyInPandas(probe, "n long, peak double")
     return df.agg(F.count(F.lit(1)).alias("sizes"), F.regr_slope("peak", "n").alias("bytes_per_point"), F.regr_r2("peak", "n").alias("r2"))
 
 

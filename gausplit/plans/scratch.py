@@ -21,9 +21,20 @@ def root(spark: SparkSession) -> str:
     return _own[app]
 
 
-def cut(df: DataFrame, name: str) -> DataFrame:
-    """Write and read back; a lost executor re-reads files and nothing upstream runs again."""
+def cut_at(df: DataFrame, name: str) -> tuple[DataFrame, str]:
+    """:func:`cut`, and the path for :func:`drop`."""
     spark, schema = df.sparkSession, df.schema
     path = f"{root(spark)}/{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(schema).parquet(path)
+    return spark.read.schema(schema).parquet(path), path
+
+
+def cut(df: DataFrame, name: str) -> DataFrame:
+    """Write and read back; a lost executor re-reads files and nothing upstream runs again."""
+    return cut_at(df, name)[0]
+
+
+def drop(spark: SparkSession, path: str) -> None:
+    """Delete a written table that no plan needs any more."""
+    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)

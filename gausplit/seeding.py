@@ -73,31 +73,43 @@ def parallel_dsq(points: DataFrame, m: int, seed: int = 0, oversample: float | N
     return weighted_kmeans(c, w, m)
 
 
-def canopies(points: DataFrame, t1: float, t2: float) -> np.ndarray:
-    """Canopy centers no two of which are closer than t2 (tight); each task covers its own points, the driver the covers."""
+def canopies(points: DataFrame, t1: float, t2: float, fan: int = 16, max_centers: int = 100_000) -> np.ndarray:
+    """Canopy centers no two of which are closer than t2 (tight); covers of tasks are merged ``fan`` at a time.
+
+    More than ``max_centers`` of them raise an error: the tight radius is too small to seed from.
+    """
     if not t2 <= t1:
         raise ValueError("the loose radius t1 must not be smaller than the tight radius t2")
 
-    def cover(x: np.ndarray) -> np.ndarray:
-        out = []
+    def cover(x: np.ndarray, held: list) -> list:
+        """``held`` with the first point of ``x`` that is far from all, again and again."""
+        if held and len(x):
+            x = x[kn.nearest(x, np.array(held))[1] > t2 * t2]
         while len(x):
-            out.append(x[0])
+            held.append(x[0])
             x = x[((x - x[0]) ** 2).sum(axis=1) > t2 * t2]
-        return np.array(out)
+        return held
 
     def run(stream):
         import pyarrow as pa
 
-        held = np.zeros((0, 0))
+        held: list = []
         for b in stream:
-            x = kn.matrix(b)
-            if len(x):
-                held = cover(np.vstack([held, x]) if len(held) else x)
-        yield pa.RecordBatch.from_arrays([pa.array(held.tolist(), pa.list_(pa.float64()))], names=["features"])
-
-    rows = points.select("features").mapInArrow(run, "features array<double>").collect()
-    x = np.array([r["features"] for r in rows])
-    return cover(x[np.lexsort(x.T[::-1])]) if len(x) else x
+            held = cover(kn.matrix(b, len(held[0]) if held else None)[0], held)
+        for a in range(0, len(held), 10_000):
+            yield pa.RecordBatch.from_arrays([pa.array([h.tolist() for h in held[a : a + 10_000]], pa.list_(pa.float64()))], names=["features"])
+
+    rows = points.select("features").mapInArrow(run, "features array<double>")
+    parts = points.rdd.getNumPartitions() if points.isStreaming is False else 1
+    while parts > fan:
+        parts = -(-parts // fan)
+        rows = rows.coalesce(parts).mapInArrow(run, "features array<double>")
+    got = rows.limit(max_centers * fan + 1).collect()
+    x = np.array([r["features"] for r in got])
+    held = cover(x[np.lexsort(x.T[::-1])], []) if len(x) else []
+    if len(got) > max_centers * fan or len(held) > max_centers:
+        raise ValueError(f"more than {max_centers} canopies: the tight radius {t2} is too small")
+    return np.array(held)
 
 
 def canopy_members(points: DataFrame, centers: np.ndarray, t1: float) -> DataFrame:
@@ -130,8 +142,8 @@ def principal_pair(points: DataFrame, dims: int) -> np.ndarray:
 
 def seed_centers(points: DataFrame, m: int, method: str = "random", seed: int = 0, **o) -> np.ndarray:
     """m starting centers (fewer if the points do not allow for as many)."""
-    if method == "random":
-        return pick(points, m, seed)
+    if method in ("random", "md5"):  # md5: the same order in other engines
+        return pick(points, m, seed, "md5" if method == "md5" else "xx")
     if method in ("dsq", "dist"):
         return dsq(points, m, seed, 2.0 if method == "dsq" else 1.0)
     if method == "parallel_dsq":

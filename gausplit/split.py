@@ -15,11 +15,14 @@ from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from gausplit import kernels as kn
 from gausplit import normality as no
 from gausplit.cost import Ledger
 from gausplit.functions.normal import critical_value
-from gausplit.lloyd import Centers, assign, lloyd_pass, refine_and_propose
+from gausplit.lloyd import Centers, _collect, assign, lloyd_pass, merged, refine_and_propose
+from gausplit.plans.scratch import cut_at, drop
 from gausplit.seeding import seed_centers
+from gausplit.sources.points import valid
 
 
 @dataclass
@@ -31,6 +34,7 @@ class SplitModel:
     ledger: Ledger = field(default_factory=Ledger)
     strategy_log: list[dict] = field(default_factory=list)
     reasons: dict[int, str] = field(default_factory=dict)
+    invalid: int = 0  # rows that could not be used
 
     @property
     def k(self) -> int:
@@ -68,24 +72,51 @@ def _distinct(pair: tuple) -> bool:
     return pair[0] is not None and pair[1] is not None and bool(np.any(pair[0] != pair[1]))
 
 
+def load(points: DataFrame, invalid: str = "drop") -> tuple[DataFrame, int, int]:
+    """(id, features) of the usable rows, how many those are, and how many are not.
+
+    Usable: an id, and finite values as many as most such rows have (of two lengths that are equally frequent the smaller).
+    ``invalid="raise"`` refuses a table with other rows.
+    """
+    x = points.select(F.col("id").cast("long").alias("id"), F.col("features").cast("array<double>").alias("features"))
+    bad = F.exists("features", lambda v: v.isNull() | F.isnan(v) | (F.abs(v) == float("inf")))
+    fine = F.col("id").isNotNull() & ~F.coalesce(bad, F.lit(True)) & (F.size("features") > 0)
+    sizes = {r["d"]: r["n"] for r in x.groupBy(F.when(fine, F.size("features")).alias("d")).agg(F.count(F.lit(1)).alias("n")).collect()}
+    dims, n = max(((d, m) for d, m in sizes.items() if d is not None), key=lambda v: (v[1], -v[0]), default=(0, 0))
+    lost = sum(sizes.values()) - n
+    if lost and invalid == "raise":
+        raise ValueError(f"{lost} of {lost + n} rows have no id or no {dims} finite values")
+    return (valid(x, dims) if lost else x), n, lost
+
+
 def gaussian_split(
     points: DataFrame, *, k_init: int = 1, lloyd_passes: int = 2, alpha: float = 1e-4, strategy: str = "auto", combine: str = "majority",
-    min_samples: int = no.MIN_SAMPLES, max_rounds: int = 30, max_k: int | None = None, settled: str = "refine", membership: str = "free",
+    min_samples: int = no.MIN_SAMPLES, max_rounds: int = 30, max_k: int | None = None, settled: str = "freeze", membership: str = "free",
     seeding: str = "random", correction: str = "stephens4_25", max_test_n: int | None = None, reduce_slots: int | None = None,
     heap_bytes: int | None = None, seed: int = 0, persist: bool = True, partitions: int | None = None, warmup_fraction: float | None = None,
-    warmup_until: int = 8, fuse_rounds: bool = False, reopen: float | None = 0.25,
+    warmup_until: int = 8, fuse_rounds: bool = False, reopen: float | None = None, invalid: str = "drop",
 ) -> SplitModel:
-    """Finds k and the centers of ``points`` (id, features).
+    """Finds k and the centers of ``points`` (id, features). Rows that cannot be used are left out and counted (:func:`load`).
 
     ``partitions``: points are dealt by id hash once, into so many partitions (None: the session's number); 0 leaves them as
-    they are, for tables whose order says nothing about clusters. ``strategy``: auto, by_partition, by_cluster, by_rank or histogram. ``settled``: ``refine`` moves found centers on in
-    later passes, ``freeze`` keeps them; they compete for points in both. ``membership="bound"`` binds each point to its
-    cluster and writes that down every round. ``warmup_fraction`` runs rounds with fewer than ``warmup_until`` clusters on a
-    hash sample. ``reopen``: points are not bound to clusters, so a found center can later gain points that were never in
-    its test; one that has grown by this share since its test is opened again (None: never). ``fuse_rounds`` drops the round's first Lloyd pass: proposals of the last read start the next one.
+    they are, for tables whose order says nothing about clusters. ``strategy``: auto, by_partition, by_cluster, by_rank or
+    histogram. A cluster that passes its test keeps the center it had when the round began; ``settled="refine"`` moves it on
+    in later passes instead. Found centers compete for points in both. ``membership="bound"`` binds each point to its
+    cluster and writes that down every round. ``fuse_rounds``: the read that refines and proposes tests as well, on the lines
+    between the children as they enter it, so that a round has one read less (only where the test is by partition).
+
+    Extensions, off by default. ``reopen``: points are not bound to clusters, so a found center can later gain points that
+    were never in its test; one that has grown by this share since then is opened again. ``warmup_fraction`` runs the rounds
+    on a hash sample until there are ``warmup_until`` centers or nothing is left to split; then, for good, on all points, and
+    what was found on the sample is tested again.
     """
     spark = points.sparkSession
-    x = points.select("id", "features")
+    model = SplitModel(Centers(np.zeros(0, np.int64), np.zeros((0, 0))))
+    ledger, next_id = model.ledger, 1
+    x, n_all, model.invalid = load(points, invalid)
+    ledger.scan("check", 0, 0)
+    if not n_all:
+        return model
     if partitions != 0:  # slices of a sorted table would be biased
         x = x.repartition(partitions or int(spark.conf.get("spark.sql.shuffle.partitions")), "id")
     if persist:
@@ -95,13 +126,15 @@ def gaussian_split(
     critical = critical_value(alpha, correction)
     if max_test_n:
         reopen = None  # the test no longer counts a cluster's points
-    model = SplitModel(Centers(np.zeros(0, np.int64), np.zeros((0, 0))))
-    ledger, next_id = model.ledger, 1
+    warm = warmup_fraction is not None and membership != "bound"
+    small = x.where(F.pmod(F.xxhash64("id", F.lit(97)), F.lit(1 << 20)) < int(warmup_fraction * (1 << 20))) if warm else x
+    held: list[DataFrame] = []  # tables of memberships: the last one is in use
     try:
         start = seed_centers(x, 2 * k_init, seeding, seed)
+        ledger.scan("seed", 0, 0)
         if len(start) < 2:
             if len(start):
-                model.centers = Centers(np.array([1]), start, np.array([x.count()]))
+                model.centers = Centers(np.array([1]), start, np.array([n_all]))
                 model.reasons[1] = "too_few"
             return model
         parents: dict[int, np.ndarray] = {}
@@ -113,6 +146,8 @@ def gaussian_split(
             next_id += 1
         counts: dict[int, int] = {}
         bound = x.withColumn("own", F.lit(1).cast("long")) if membership == "bound" else None
+        if bound is not None and len(pairs) > 1:
+            raise ValueError("bound membership starts from one cluster")
         # Pairs whose points coincide cannot be split.
         for cid in [c for c, p in pairs.items() if not _distinct(p)]:
             settled_at[cid] = parents.pop(cid)
@@ -125,23 +160,32 @@ def gaussian_split(
                 return []
             return [i for i in sorted(settled_at) if i in tested and size[i] > (1 + reopen) * tested[i] + min_samples and _distinct(proposal[i])]
 
+        def look(step: str) -> tuple[dict, dict, dict]:
+            """What the found centers hold now: positions, sizes, proposals; one read."""
+            every = Centers.of({**parents, **settled_at})
+            last = refine_and_propose(x, every, seed + ledger.round, "fused")
+            ledger.scan(step, int(last.n.sum()), len(every.cids), shuffled=last.moved)
+            ids = last.cids.tolist()
+            return dict(zip(ids, last.pos, strict=True)), dict(zip(ids, last.n.tolist(), strict=True)), dict(zip(ids, last.picks, strict=True))
+
         for rnd in range(1, max_rounds + 1):
-            if not pairs and settled_at and reopen is not None:  # one look at what the found centers hold now
-                last = refine_and_propose(x, Centers.of(settled_at), seed + rnd, "fused", ledger)
-                size = dict(zip(last.cids.tolist(), last.n.tolist(), strict=True))
+            ledger.round = rnd
+            if warm and (not pairs or len(pairs) + len(settled_at) >= warmup_until):
+                warm, small = False, x
+                if settled_at:  # found on the sample: test again
+                    _, size, proposal = look("leave_sample")
+                    for cid in [c for c in sorted(settled_at) if _distinct(proposal[c])]:
+                        pairs[cid], parents[cid] = proposal[cid], settled_at.pop(cid)
+                        model.reasons.pop(cid, None)
+            if not pairs and settled_at and reopen is not None:
+                at, size, proposal = look("reopen")
                 counts.update(size)
-                proposal = dict(zip(last.cids.tolist(), last.picks, strict=True))
-                at = dict(zip(last.cids.tolist(), last.pos, strict=True))
                 for cid in grown(size, proposal):
-                    pairs[cid], parents[cid] = proposal[cid], at[cid]
-                    settled_at.pop(cid)
+                    pairs[cid], parents[cid] = proposal[cid], settled_at.pop(cid) if settled == "freeze" else at[cid]
+                    settled_at.pop(cid, None)
                     model.reasons.pop(cid, None)
             if not pairs:
                 break
-            ledger.round = rnd
-            sample = x
-            if warmup_fraction and len(pairs) < warmup_until:
-                sample = x.where(F.pmod(F.xxhash64("id", F.lit(97)), F.lit(1 << 20)) < int(warmup_fraction * (1 << 20)))
             # Children of all open parents, refined together with the settled centers.
             kids: dict[int, tuple[int, int]] = {}
             play: dict[int, np.ndarray] = {}
@@ -152,6 +196,8 @@ def gaussian_split(
             frozen = {c: p.copy() for c, p in settled_at.items()}
             play |= settled_at
             c = Centers.of(play)
+            largest = max(counts.get(cid, n_all) for cid in kids)
+            how = no.choose_strategy(len(pairs), largest, slots, heap) if strategy == "auto" else strategy
 
             def hold(c: Centers, frozen=frozen) -> Centers:
                 if settled == "freeze":
@@ -160,36 +206,48 @@ def gaussian_split(
                             c.pos[i] = frozen[cid]
                 return c
 
-            if membership == "bound":
-                c, bound = _bound_round(bound, c, kids, settled_at, lloyd_passes + 1, seed + rnd, ledger)
+            verdict = None
+            if bound is not None:
+                c, bound = _bound_round(bound, c, kids, hold, lloyd_passes + 1, seed + rnd, ledger)
             else:
-                for _ in range(max(0, lloyd_passes - int(fuse_rounds))):
-                    c = hold(lloyd_pass(sample, c, ledger))
-                c = hold(refine_and_propose(sample, c, seed + rnd, "fused", ledger))
+                for _ in range(max(0, lloyd_passes)):
+                    c = hold(lloyd_pass(small, c, ledger))
+                if fuse_rounds and how == "by_partition":
+                    entering = dict(zip(c.cids.tolist(), c.pos, strict=True))
+                    if rnd == 1 and k_init == 1 and 1 in kids and c.n is not None and c.n.sum():
+                        parents[1] = _joined(c, kids[1])
+                    line = {cid: (entering[a], entering[b]) for cid, (a, b) in kids.items()}
+                    line = {cid: p for cid, p in line.items() if _distinct(p)}
+                    c, verdict = _refine_and_test(small, c, Centers.of({**parents, **settled_at}), line, seed + rnd, combine, critical, min_samples, correction, ledger)
+                    c = hold(c)
+                else:
+                    c = hold(refine_and_propose(small, c, seed + rnd, "fused", ledger))
             pos = dict(zip(c.cids.tolist(), c.pos, strict=True))
             size = dict(zip(c.cids.tolist(), c.n.tolist(), strict=True))
             proposal = dict(zip(c.cids.tolist(), c.picks, strict=True))
             for cid in settled_at:
                 settled_at[cid], counts[cid] = pos[cid], size[cid]
-            again = grown(size, proposal)
+            again = grown(size, proposal) if not warm else []
             now = {cid: (pos[a], pos[b]) for cid, (a, b) in kids.items()}
-            if rnd == 1 and k_init == 1 and 1 in kids:  # a root's own center is the mean of its points
-                a, b = kids[1]
-                if size[a] + size[b]:
-                    parents[1] = (size[a] * pos[a] + size[b] * pos[b]) / (size[a] + size[b])
+            if rnd == 1 and k_init == 1 and 1 in kids and verdict is None and size[kids[1][0]] + size[kids[1][1]]:
+                parents[1] = _joined(c, kids[1])  # a root's own center is the mean of its points
             # Test.
             everyone = Centers.of({**parents, **settled_at})
             to_test = {cid: p for cid, p in now.items() if _distinct(p)}
             largest = max((size[a] + size[b] for a, b in kids.values()), default=0)
-            how = no.choose_strategy(len(to_test), largest, slots, heap) if strategy == "auto" else strategy
+            if verdict is None and strategy == "auto":
+                how = no.choose_strategy(len(to_test), largest, slots, heap)
             model.strategy_log.append({"round": rnd, "clusters": len(to_test), "largest": largest, "more_than_slots": len(to_test) > slots, "heap_ok": no.estimate_test_heap([largest]) < 0.66 * heap, "strategy": how})
-            verdict = _test(sample, bound, everyone, to_test, how, combine, critical, min_samples, correction, max_test_n)
-            ledger.scan("test", sum(size.values()), len(everyone.cids), shuffled=0 if how == "by_partition" else sum(size[a] + size[b] for a, b in kids.values()), tests=len(to_test))
+            if verdict is None:
+                verdict = _test(small, bound, everyone, to_test, how, combine, critical, min_samples, correction, max_test_n, ledger)
+            # Where every slice abstained, the whole cluster decides in the same round.
+            unsure = {i: p for i, p in to_test.items() if how == "by_partition" and bound is None and i in verdict and verdict[i][2] is None and verdict[i][0] >= min_samples}
+            if unsure:
+                verdict |= _test(small, bound, everyone, unsure, "by_cluster", combine, critical, min_samples, correction, None, ledger, "retest")
             # Decide.
             opened: dict[int, tuple] = {}
             next_parents: dict[int, np.ndarray] = {}
-            cap = max_k is not None
-            budget = (max_k - len(settled_at) - len(kids)) if cap else 1 << 60
+            budget = (max_k - len(settled_at) - len(kids)) if max_k is not None else 1 << 60
             for cid, (a, b) in sorted(kids.items()):
                 n, a2, reject = verdict.get(cid, (0, None, None))
                 reason = ""
@@ -206,86 +264,119 @@ def gaussian_split(
                 for kid in (a, b):
                     model.history.append({"round": rnd, "cid": kid, "parent": cid, "role": "child", "pos": pos[kid].tolist(), "n": int(size[kid]), "a2_star": None, "decision": "open" if split else "drop"})
                 if not split:
-                    settled_at[cid], counts[cid] = parents[cid], int(size[a] + size[b])
-                    tested[cid] = int(n / warmup_fraction) if sample is not x else int(n)
+                    settled_at[cid], counts[cid], tested[cid] = parents[cid], int(size[a] + size[b]), int(n)
                     if reason:
                         model.reasons[cid] = reason
                     continue
                 budget -= 1
                 for kid in (a, b):
+                    counts[kid] = int(size[kid])
                     if _distinct(proposal[kid]):
                         opened[kid], next_parents[kid] = proposal[kid], pos[kid]
                     else:
-                        settled_at[kid], counts[kid] = pos[kid], int(size[kid])
+                        settled_at[kid] = pos[kid]
                         model.reasons[kid] = "too_few"
             for cid in again:
                 opened[cid], next_parents[cid] = proposal[cid], settled_at.pop(cid)
                 model.reasons.pop(cid, None)
             pairs, parents = opened, next_parents
-            if membership == "bound" and bound is not None:
-                bound = _rebind(bound, kids, pairs, settled_at)
+            if bound is not None:
+                bound = _rebind(bound, kids, settled_at, held)
         for cid, p in parents.items():  # rounds ran out
             settled_at[cid] = p
             model.reasons[cid] = "max_rounds"
         final = Centers.of(settled_at)
         final.n = np.array([counts.get(int(i), 0) for i in final.cids])
+        if membership != "bound" and (warmup_fraction is not None or settled == "freeze"):
+            held_now = lloyd_pass(x, final)  # sizes under the final centers
+            final.n = held_now.n
+            ledger.scan("report", n_all, len(final.cids), shuffled=held_now.moved)
         model.centers = final
         return model
     finally:
+        for path in held:
+            drop(spark, path)
         if persist:
             x.unpersist()
 
 
-def _test(x, bound, everyone, to_test, how, combine, critical, min_samples, correction, max_test_n) -> dict:
-    """cid -> (n, a2_star, reject)."""
+def _joined(c: Centers, kids: tuple[int, int]) -> np.ndarray:
+    """Mean of the points of two children."""
+    at = [int(np.flatnonzero(c.cids == k)[0]) for k in kids]
+    return np.average(c.pos[at], axis=0, weights=c.n[at])
+
+
+def _refine_and_test(x, c: Centers, parents: Centers, line: dict, seed: int, combine: str, critical: float, min_samples: int, correction: str, ledger):
+    """Refined centers with picks, and cid -> (n, a2_star, reject): one read, one shuffle of partial rows."""
+    dims = c.pos.shape[1]
+    sc = x.sparkSession.sparkContext
+    shared = sc.broadcast(((c.cids, c.pos), no.directions(parents, line)))
+    rows = x.mapInArrow(kn.refine_test_kernel(shared, seed, min_samples, correction), "kind int, a2_star double, " + kn.sums_schema(dims, True))
+    got = rows.groupBy("kind", "cid").agg(*merged(dims, True), *no.slice_sums(critical)).select("*", *no.merge_rule(critical, combine)).collect()
+    out = _collect([r for r in got if not r["kind"]], c, True)
+    verdict = {r["cid"]: (r["n"], r["a2_star"], r["reject"]) for r in got if r["kind"]}
+    ledger.scan("refine_propose_test", int(out.n.sum()), len(c.cids) + len(parents.cids), shuffled=sum(r["parts"] for r in got), tests=len(line))
+    return out, verdict
+
+
+def _test(x, bound, everyone, to_test, how, combine, critical, min_samples, correction, max_test_n, ledger, step: str = "test") -> dict:
+    """cid -> (n, a2_star, reject), and what it cost."""
     if not to_test:
         return {}
-    if how == "by_partition":
+    if how == "by_partition" and bound is None:
         rows = no.combine(no.by_partition(x, everyone, to_test, min_samples, correction), critical, combine).collect()
-        out = {r["parent_cid"]: (r["n"], r["a2_star"], r["reject"]) for r in rows}
-        # Where every slice abstained, the whole cluster decides in the same round.
-        again = {c: p for c, p in to_test.items() if c in out and out[c][2] is None and out[c][0] >= min_samples}
-        if again:
-            for r in no.by_cluster(no.project(x, everyone, again), correction).collect():
-                out[r["parent_cid"]] = (r["n"], r["a2_star"], None if r["a2_star"] is None else r["a2_star"] > critical)
-        return out
-    if bound is not None:
-        proj = project_bound(bound, to_test)
-    else:
-        proj = no.project(x, everyone, to_test)
-    proj = no.sampled(proj, max_test_n)
-    test = {"by_cluster": no.by_cluster, "by_rank": no.by_rank, "histogram": no.by_histogram}[how]
-    return {r["parent_cid"]: (r["n"], r["a2_star"], None if r["a2_star"] is None else r["a2_star"] > critical) for r in test(proj, correction=correction).collect()}
-
-
-def _bound_round(bound, c: Centers, kids, settled_at, passes, seed, ledger):
+        ledger.scan(step, _points(x, ledger), len(everyone.cids), shuffled=sum(r["slices"] for r in rows), tests=len(to_test))
+        return {r["parent_cid"]: (r["n"], r["a2_star"], r["reject"]) for r in rows}
+    proj = project_bound(bound, to_test) if bound is not None else no.project(x, everyone, to_test)
+    several = how in ("by_rank", "histogram") or max_test_n  # these read the projections more than once
+    if several:
+        proj = proj.persist(StorageLevel.MEMORY_AND_DISK)
+    try:
+        kept = no.sampled(proj, max_test_n)
+        test = {"by_cluster": no.by_cluster, "by_partition": no.by_cluster, "by_rank": no.by_rank, "histogram": no.by_histogram}[how]
+        rows = test(kept, correction=correction).collect()
+    finally:
+        if several:
+            proj.unpersist()
+    n = sum(r["n"] for r in rows)
+    ledger.scan(step, _points(x, ledger), 0 if bound is not None else len(everyone.cids), shuffled=n, tests=len(to_test))
+    return {r["parent_cid"]: (r["n"], r["a2_star"], None if r["a2_star"] is None else r["a2_star"] > critical) for r in rows}
+
+
+def _points(x: DataFrame, ledger) -> int:
+    """Points of this round's passes (all of them, or the sample)."""
+    last = [r for r in ledger.rows if r["round"] == ledger.round and r["centers"]]
+    return last[-1]["distances"] // last[-1]["centers"] if last else 0
+
+
+def _bound_round(bound, c: Centers, kids, hold, passes, seed, ledger):
     """Passes in which a point only meets the two children of its own cluster: 2 n distances a pass."""
     spark = bound.sparkSession
+    dims = c.pos.shape[1]
+    d2 = lambda p: F.aggregate(F.zip_with("features", p, lambda u, v: (u - v) * (u - v)), F.lit(0.0), lambda s, y: s + y)
+    h = F.conv(F.substring(F.md5(F.concat_ws("|", F.col("id").cast("string"), F.lit(f"pick{seed}"))), 1, 12), 16, 10).cast("long")
+    agg = [F.count(F.lit(1)).alias("n"), *[F.sum(F.col("features")[j]).alias(f"s{j}") for j in range(dims)]]
+    agg += [F.min_by("features", F.when(h % 2 == k, h)).alias(f"p{k}") for k in (0, 1)]
     for i in range(passes):
         at = dict(zip(c.cids.tolist(), c.pos, strict=True))
         pair = spark.createDataFrame([(own, a, at[a].tolist(), b, at[b].tolist()) for own, (a, b) in kids.items()], "own long, a long, pa array<double>, b long, pb array<double>")
-        d2 = lambda p: F.aggregate(F.zip_with("features", p, lambda u, v: (u - v) * (u - v)), F.lit(0.0), lambda s, y: s + y)
         rows = bound.select("id", "features", "own").join(F.broadcast(pair), "own", "left")
         cid = F.when(F.col("a").isNull(), F.col("own")).when(d2("pa") <= d2("pb"), F.col("a")).otherwise(F.col("b"))
         labelled = rows.select("id", "features", "own", cid.alias("cid"))
-        dims = c.pos.shape[1]
-        agg = [F.count(F.lit(1)).alias("n"), *[F.sum(F.col("features")[j]).alias(f"s{j}") for j in range(dims)]]
-        h = F.xxhash64("id", F.lit(seed))
-        agg += [F.min_by("features", F.when(F.pmod(h, F.lit(2)) == k, h)).alias(f"p{k}") for k in (0, 1)]
-        from gausplit.lloyd import _collect
-
-        c = _collect(labelled.groupBy("cid").agg(*agg).collect(), c, True)
-        ledger.scan("lloyd" if i < passes - 1 else "refine_propose", int(c.n.sum()), 2, shuffled=len(c.cids))
+        c = hold(_collect(labelled.groupBy("cid").agg(*agg).collect(), c, True))
+        ledger.scan("lloyd" if i < passes - 1 else "refine_propose", int(c.n.sum()), 2, shuffled=len(c.cids) * bound.rdd.getNumPartitions())
     return c, labelled
 
 
-def _rebind(labelled, kids, pairs, settled_at):
-    """Points of split clusters go to their child, all others stay; written down, as binding demands."""
-    from gausplit.plans.scratch import cut
-
+def _rebind(labelled, kids, settled_at, held: list):
+    """Points of split clusters go to their child, all others stay; written down, as binding demands; the table before goes."""
     kept = [cid for cid in kids if cid in settled_at]
     own = F.when(F.col("own").isin(kept), F.col("own")).otherwise(F.col("cid")) if kept else F.col("cid")
-    return cut(labelled.select("id", "features", own.alias("own")), "bound")
+    out, path = cut_at(labelled.select("id", "features", own.alias("own")), "bound")
+    for old in held:
+        drop(labelled.sparkSession, old)
+    held[:] = [path]
+    return out
 
 
 def project_bound(bound: DataFrame, pairs: dict) -> DataFrame:
@@ -294,5 +385,3 @@ def project_bound(bound: DataFrame, pairs: dict) -> DataFrame:
     d = bound.sparkSession.createDataFrame(rows, "own long, dir array<double>")
     t = F.aggregate(F.zip_with("features", "dir", lambda a, b: a * b), F.lit(0.0), lambda x, y: x + y)
     return bound.join(F.broadcast(d), "own").select(F.col("own").alias("parent_cid"), t.alias("t"))
-
-

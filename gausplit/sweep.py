@@ -59,9 +59,10 @@ def k_search(points: DataFrame, ks: list[int], passes: int = 10, **o) -> dict[in
 def _sweep_kernel(shared):
     def run(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sets = shared.value
+        dims = next(iter(sets.values())).shape[1]
         totals = {k: kn.Sums(len(c), c.shape[1], False) for k, c in sets.items()}
         for b in stream:
-            x = kn.matrix(b)
+            x, _ = kn.matrix(b, dims)
             if len(x):
                 for k, c in sets.items():
                     i, d2 = kn.nearest(x, c)
@@ -142,7 +143,7 @@ def sweep_statistics(points: DataFrame, sets: dict[int, np.ndarray]) -> DataFram
     def run(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = {k: np.zeros((5, len(c))) for k, c in shared.value.items()}
         for b in stream:
-            x = kn.matrix(b)
+            x, _ = kn.matrix(b, next(iter(shared.value.values())).shape[1])
             for k, c in shared.value.items() if len(x) else ():
                 i, d2 = kn.nearest(x, c)
                 d = np.sqrt(d2)
@@ -167,11 +168,11 @@ def sweep_statistics(points: DataFrame, sets: dict[int, np.ndarray]) -> DataFram
 CRITERIA = ("elbow", "drop", "calinski_harabasz", "davies_bouldin", "silhouette", "dunn", "jump", "gap", "bic", "aic")
 
 
-def select_k(sweep: dict[int, Centers], points: DataFrame, criterion: str = "elbow", drop: float = 0.05, references: int = 3, seed: int = 0) -> tuple[int, dict[int, float]]:
-    """(chosen k, score by k). One read for all criteria; ``gap`` reads uniform reference sets, too."""
+def select_k(sweep: dict[int, Centers], points: DataFrame, criterion: str = "elbow", drop: float = 0.05, references: int = 10, seed: int = 0, passes: int = 10, init: str = "random") -> tuple[int, dict[int, float]]:
+    """(chosen k, score by k). One read for all criteria; ``gap`` reads uniform reference sets, too, trained with ``passes`` and ``init`` as the data were."""
     sets = {k: c.pos for k, c in sweep.items()}
     rows = sweep_statistics(points, sets).collect()
-    return choose(sets, rows, criterion, drop, lambda: _reference_logs(sweep, points, references, seed))
+    return choose(sets, rows, criterion, drop, lambda: _reference_logs(sweep, points, references, seed, passes, init))
 
 
 def choose(sets: dict[int, np.ndarray], rows: list, criterion: str, drop: float = 0.05, reference_logs=None) -> tuple[int, dict[int, float]]:
@@ -233,8 +234,10 @@ def choose(sets: dict[int, np.ndarray], rows: list, criterion: str, drop: float
     return max(score, key=lambda k: (score[k], -k)), score
 
 
-def _reference_logs(sweep: dict[int, Centers], points: DataFrame, references: int, seed: int) -> dict[int, list[float]]:
+def _reference_logs(sweep: dict[int, Centers], points: DataFrame, references: int, seed: int, passes: int, init: str) -> dict[int, list[float]]:
     """ln W of uniform points in the bounding box, one per id, trained like the sweep."""
+    if references < 2:
+        raise ValueError("the one-deviation rule needs two reference sets at least")
     dims = dims_of(points)
     row = points.agg(*[g(F.col("features")[j]).alias(f"{g.__name__}{j}") for j in range(dims) for g in (F.min, F.max)]).first()
     ks = sorted(sweep)
@@ -242,7 +245,7 @@ def _reference_logs(sweep: dict[int, Centers], points: DataFrame, references: in
     for b in range(references):
         u = [F.conv(F.substring(F.md5(F.concat_ws("|", F.col("id").cast("string"), F.lit(f"gap{seed}.{b}.{j}"))), 1, 8), 16, 10).cast("double") / 4294967296.0 for j in range(dims)]
         ref = points.select("id", F.array(*[F.lit(row[f"min{j}"]) + u[j] * F.lit(row[f"max{j}"] - row[f"min{j}"]) for j in range(dims)]).alias("features"))
-        trained = k_sweep(ref, ks[0], ks[-1], ks[1] - ks[0] if len(ks) > 1 else 1, 3, seed=seed + b)
+        trained = k_sweep(ref, ks[0], ks[-1], ks[1] - ks[0] if len(ks) > 1 else 1, passes, init, seed + b)
         w = {r["k"]: r["w"] for r in sweep_statistics(ref, {k: trained[k].pos for k in ks}).groupBy("k").agg(F.sum("d2").alias("w")).collect()}
         for k in ks:
             out[k].append(float(np.log(w[k])))

@@ -197,11 +197,13 @@ def test_same_result_in_any_partitioning(spark):
 def test_variants(spark):
     x, c = blobs(4, 120, seed=6)
     df = frame(spark, x, 2)
-    for o in ({"membership": "bound", "strategy": "by_cluster"}, {"settled": "freeze"}, {"k_init": 2}, {"fuse_rounds": True}, {"warmup_fraction": 0.5}, {"seeding": "pca"}, {"max_test_n": 60, "strategy": "by_cluster"}):
+    for o in ({"membership": "bound", "strategy": "by_cluster"}, {"settled": "refine"}, {"reopen": 0.25}, {"k_init": 2}, {"fuse_rounds": True}, {"warmup_fraction": 0.5}, {"seeding": "pca"}, {"max_test_n": 60, "strategy": "by_cluster"}):
         m = gaussian_split(df, **o)
         assert 3 <= m.k <= 9, o
-    m = gaussian_split(df, reopen=None)
-    assert m.ledger.total("reads") == 4 * m.rounds
+    m = gaussian_split(df)
+    assert m.ledger.total("reads", "lloyd", "refine_propose", "test") == 4 * m.rounds
+    f = gaussian_split(df, fuse_rounds=True, strategy="by_partition")
+    assert f.ledger.total("reads", "lloyd", "refine_propose_test") == 3 * f.rounds and quality.center_cover(c, f.centers.pos)["missed"] == 0
     assert gaussian_split(df, max_k=2).k <= 2 and gaussian_split(df, max_rounds=1).k <= 2
 
 
@@ -218,6 +220,83 @@ def test_degenerate_inputs(spark):
     assert gaussian_split(bad.limit(0)).k == 0
 
 
+def bad_rows(spark, x, parts=2):
+    """Points, and among them rows that are none."""
+    nan, inf = float("nan"), float("inf")
+    extra = [(9001, None), (9002, [1.0]), (9003, [1e6, 1e6, 1e6]), (9004, [nan, 1.0]), (9005, [inf, 1.0]), (9006, [None, 1.0]), (None, [50.0, 50.0]), (9007, [])]
+    rows = [(i, [float(v) for v in p]) for i, p in enumerate(x)] + extra
+    return spark.createDataFrame(rows, "id long, features array<double>").repartition(parts), len(extra)
+
+
+@pytest.mark.parametrize("o", [{}, {"strategy": "by_cluster"}, {"strategy": "by_rank"}, {"membership": "bound", "strategy": "by_cluster"}, {"fuse_rounds": True, "strategy": "by_partition"}])
+def test_bad_rows_change_nothing(spark, o):
+    x, c = blobs(3, 120, seed=15)
+    df, n = bad_rows(spark, x)
+    good = gaussian_split(frame(spark, x, 2), partitions=2, **o)
+    got = gaussian_split(df, partitions=2, **o)
+    assert got.invalid == n and good.invalid == 0 and got.k == good.k
+    assert np.allclose(got.centers.pos, good.centers.pos) and got.centers.n.sum() == len(x)
+    with pytest.raises(ValueError):
+        gaussian_split(df, invalid="raise", **o)
+
+
+def test_bad_rows_elsewhere(spark):
+    x, c = blobs(2, 30, seed=16)
+    df, n = bad_rows(spark, x)
+    cs = ll.Centers(np.array([1, 2]), c)
+    want = ll.lloyd_pass(frame(spark, x), cs)
+    got = ll.lloyd_pass(df, cs)
+    assert np.allclose(got.pos, want.pos) and got.n.tolist() == want.n.tolist()
+    for e in ("arrow", "native", "codegen", "kdtree"):
+        rows = ll.assign(df, cs, e).collect()
+        assert len(rows) == len(x) + n and sum(r["cid"] is None for r in rows) == n - 1, e  # a null id can be assigned
+    clash = frame(spark, x).withColumn("cid", F.lit("mine")).withColumn("d2", F.lit(1))
+    assert ll.assign(clash, cs).columns == ["id", "features", "cid", "d2"]
+    from gausplit.ml import GaussianSplit
+
+    table = clash.withColumnRenamed("features", "v").withColumn("features", F.lit("text"))
+    out = GaussianSplit(featuresCol="v").fit(table).transform(table)
+    assert out.columns == [*table.columns, "prediction"] and {r["cid"] for r in out.collect()} == {"mine"}
+
+
+def test_ledger_is_what_ran(spark):
+    """Reads and shuffled rows of a run against the stages that Spark ran."""
+    x, _ = blobs(4, 120, seed=17)
+    df = frame(spark, x, 4)
+    store = spark.sparkContext._jsc.sc().statusStore()
+
+    def stages():
+        every = store.stageList(None, False, False, spark.sparkContext._gateway.new_array(spark.sparkContext._jvm.double, 0), None)
+        return {every.apply(i).stageId(): every.apply(i) for i in range(every.size())}
+
+    for o in ({"strategy": "by_partition"}, {"strategy": "by_partition", "fuse_rounds": True}, {"strategy": "by_cluster"}):
+        before = set(stages())
+        m = gaussian_split(df, partitions=3, **o)
+        spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty(30_000)
+        new = [s for k, s in stages().items() if k not in before]
+        assert m.ledger.total("reads", "retest") == 0, "slices were too small"
+        steps = [s for s in new if s.status().toString() == "COMPLETE" and s.shuffleWriteRecords() and "collect" in s.name()]
+        rounds = [r for r in m.ledger.rows if r["step"] in ("lloyd", "refine_propose", "refine_propose_test", "test", "report")]
+        # Last of the list: stages of the loads (one count by size, one deal of ids) come first.
+        written = sorted(s.shuffleWriteRecords() for s in steps)
+        for r in rounds:
+            assert r["shuffled"] in written, (o, r, written)
+        assert len([s for s in steps if s.shuffleWriteRecords() != len(x)]) + (o["strategy"] == "by_cluster") * m.rounds >= len(rounds)
+
+
+def test_warm_up_ends_on_all_points(spark):
+    x, c = blobs(3, 400, seed=18)
+    m = gaussian_split(frame(spark, x, 2), warmup_fraction=0.3, warmup_until=2, partitions=2)
+    by_round = {}
+    for r in m.ledger.rows:
+        if r["step"] in ("lloyd", "test") and r["centers"]:
+            by_round.setdefault(r["round"], set()).add(r["distances"] // r["centers"])
+    sizes = [max(v) for _, v in sorted(by_round.items())]
+    full = [s == len(x) for s in sizes]
+    assert sizes[0] < len(x) and full[-1] and full == sorted(full)  # once left, the sample does not come back
+    assert m.centers.n.sum() == len(x) and quality.center_cover(c, m.centers.pos)["missed"] == 0
+
+
 def test_sequential_reference():
     x, c = blobs(5, 120, seed=8)
     found = sequential_split(x)
@@ -246,7 +325,7 @@ def test_kmeans_and_sweep(spark):
     text = k_sweep(df, 2, 6, passes=4, key="text")
     assert all(np.allclose(text[k].pos, swept[k].pos) for k in swept)
     good = k_sweep(df, 2, 8, passes=6, init="dsq", restarts=2)
-    picked = {name: select_k(good, df, name, references=1)[0] for name in CRITERIA}
+    picked = {name: select_k(good, df, name, references=3, passes=6, init="dsq")[0] for name in CRITERIA}
     assert picked["calinski_harabasz"] == 4 and picked["silhouette"] == 4 and picked["bic"] in (4, 5)
     assert kmeans(df, 4, 5, restarts=2, swaps=1).pos.shape == (4, 2)
 
