@@ -4,9 +4,10 @@ A *gram* is a byte with the ``depth`` bytes before it, packed newest first:
 ``x[t-1] .. x[t-depth] x[t]``. Before a text stand line feeds, after it one end mark (0xFF, no byte of
 UTF-8). Every text is counted whole, map-side first.
 
-A model's rows are grouped by x[t-1]: all contexts of a position but the empty one share it. So a
-model is made group by group, and if its rows pass ``budget`` it is used in *shards* of whole
-groups: each pass over the texts broadcasts one shard, whose size has been counted, and scores the
+A model's rows are grouped by the two newest bytes x[t-1], x[t-2] (a *unit*): all contexts of two bytes or more
+of a position share them. What contexts of one byte and the empty one need is summed over units: at most 65,536 numbers
+a kind. If a model's rows pass ``budget`` it is used in *shards* of whole units (a unit beyond the budget is
+parted by its third byte): each pass over the texts broadcasts one shard, whose size has been counted, and scores the
 positions that belong to it. The sum over shards is the whole score; one shard is the common case.
 """
 
@@ -25,7 +26,10 @@ from gausplit.llm.common import cut
 
 END = 0xFF
 U = np.uint64
-MODEL = "c1 int, kind int, key long, value double"
+MODEL = "unit int, sub int, kind int, key long, value double"
+_MODEL = pa.schema([("unit", pa.int32()), ("sub", pa.int32()), ("kind", pa.int32()), ("key", pa.int64()), ("value", pa.float64())])
+#: Rows of one task that makes models (a unit is never parted).
+TASK_ROWS = 100_000
 _loaded: dict[str, object] = {}
 
 
@@ -92,59 +96,108 @@ def count(docs: DataFrame, depth: int, train_column: str | None = None, word_tok
     return cut(rows.groupBy("kind", "key").agg(F.sum("n").alias("n")), "gram-counts")
 
 
-def first_byte(depth: int):
-    return F.shiftright("key", 8 * depth).cast("int").alias("c1")
+def _whole(stream: Iterator[pa.RecordBatch]) -> tuple[np.ndarray, np.ndarray]:
+    """Keys (ascending) and counts of a task's rows."""
+    batches = list(stream)
+    if not batches:
+        return np.zeros(0, U), np.zeros(0, np.int64)
+    t = pa.Table.from_batches(batches)
+    key, n = t.column("key").to_numpy().view(U), t.column("n").to_numpy()
+    order = np.argsort(key)
+    return key[order], n[order]
 
 
-def build(counts: DataFrame, depth: int, stats: Callable, model: Callable) -> tuple[DataFrame, object]:
-    """A model's rows (c1, kind, key, value), and what ``model`` was given.
+def build(counts: DataFrame, depth: int, stats: Callable, model: Callable, task_rows: int = TASK_ROWS) -> tuple[DataFrame, pd.DataFrame]:
+    """A model's rows (unit, sub, kind, key, value), and the sums that all units share.
 
-    ``stats(keys, n) -> {kind: {key: number}}``-like frame per group (few rows: bounded by the alphabet), summed here;
-    ``model(shared, keys, n)`` makes the rows of one group.
+    All grams with the same two last bytes (a *unit*) come to one task, some ``task_rows`` rows a task.
+    ``stats(keys, n)`` gives rows (kind, key, value) to sum over all tasks: what shorter contexts need, bounded by the alphabet.
+    ``model(shared, keys, n)`` gives the rows (length of context, kind, key, value, context) of a task's units.
     """
-    by = counts.where("kind = 0").select(first_byte(depth), "key", "n").groupBy("c1")
+    if depth < 2:
+        raise ValueError("models need contexts of two bytes at least")
+    held = counts.where("kind = 0").select(F.shiftrightunsigned("key", 8 * depth - 8).alias("unit"), "key", "n")
+    held = held.repartition(max(1, -(-held.count() // task_rows)), "unit").select("key", "n")
 
-    def one(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("key")
-        return stats(pdf["key"].to_numpy().view(np.uint64), pdf["n"].to_numpy())
+    def one(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        keys, n = _whole(stream)
+        if len(keys):
+            yield pa.RecordBatch.from_pandas(stats(keys, n), preserve_index=False)
 
-    shared = by.applyInPandas(one, "kind int, key long, value double").groupBy("kind", "key").agg(F.sum("value").alias("value")).toPandas()
+    shared = held.mapInArrow(one, "kind int, key long, value double").groupBy("kind", "key").agg(F.sum("value").alias("value")).toPandas()
 
-    def two(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("key")
-        out = model(shared, pdf["key"].to_numpy().view(np.uint64), pdf["n"].to_numpy())
-        out.insert(0, "c1", pdf["c1"].iloc[0])
-        return out
+    def two(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        keys, n = _whole(stream)
+        if len(keys):
+            for size, kind, key, value, context in model(shared, keys, n):
+                unit = context >> U(8 * (size - 2))
+                sub = (context >> U(8 * (size - 3))) & U(0xFF) if size > 2 else np.full(len(key), -1)
+                cols = {"unit": unit.astype(np.int32), "sub": sub.astype(np.int32), "kind": np.full(len(key), kind, np.int32), "key": bk.signed(key), "value": value}
+                yield from bk.batches(cols, _MODEL)
+
+    return cut(held.mapInArrow(two, MODEL), "gram-model"), shared
 
-    return cut(by.applyInPandas(two, MODEL), "gram-model"), shared
 
+def shards(model: DataFrame, budget: int) -> list[dict[tuple[int, int], int]]:
+    """Shards of at most ``budget`` rows: which (unit, third byte) each holds (-1: every third byte), with its rows.
 
-def shards(model: DataFrame, budget: int) -> list[list[int]]:
-    """First bytes, packed into groups of at most ``budget`` rows (a larger one stands alone)."""
-    sizes = sorted(model.groupBy("c1").count().collect(), key=lambda r: -r["count"])
-    out: list[list[int]] = []
+    A unit beyond the budget is parted by its third byte; its rows of two-byte contexts go to every part.
+    """
+    items = []
+    for r in model.groupBy("unit").count().collect():  # at most 65,536 rows
+        if r["count"] <= budget:
+            items.append((r["count"], r["unit"], -1))
+            continue
+        subs = {x["sub"]: x["count"] for x in model.where(F.col("unit") == r["unit"]).groupBy("sub").count().collect()}
+        both = subs.pop(-1, 0)
+        items += [(n + both, r["unit"], b) for b, n in subs.items()]
+        if not subs or max(n + both for n in subs.values()) > budget:
+            raise ValueError(f"more than {budget} rows share three last bytes: raise the budget or lower the depth")
+    out: list[dict[tuple[int, int], int]] = []
     room: list[int] = []
-    for r in sizes:
-        for i, left in enumerate(room):
-            if r["count"] <= left:
-                out[i].append(r["c1"])
-                room[i] -= r["count"]
-                break
-        else:
-            out.append([r["c1"]])
-            room.append(budget - r["count"])
+    for n, unit, b in sorted(items, reverse=True):
+        i = next((i for i, left in enumerate(room) if n <= left), len(room))
+        if i == len(room):
+            out.append({})
+            room.append(budget)
+        out[i][unit, b] = n
+        room[i] -= n
     return out
 
 
-def collect(model: DataFrame, group: list[int]) -> dict[int, tuple[np.ndarray, np.ndarray]]:
-    """One shard as sorted arrays by kind: keys and values."""
-    t = model.where(F.col("c1").isin(group)).select("kind", "key", "value").toArrow()
+def owners(groups: list[dict[tuple[int, int], int]]) -> Callable[[np.ndarray, int], np.ndarray]:
+    """The shard of each gram; grams of units that were never seen belong to the first."""
+    whole, parted = np.zeros(1 << 16, np.int16), {}
+    for i, group in enumerate(groups):
+        for unit, b in group:
+            if b < 0:
+                whole[unit] = i
+            else:
+                parted.setdefault(unit, np.full(256, i, np.int16))[b] = i  # third bytes never seen: any part has the rows above
+
+    def of(keys: np.ndarray, depth: int) -> np.ndarray:
+        unit = (keys >> U(8 * depth - 8)).astype(np.int64)
+        out = whole[unit]
+        for u, by in parted.items():
+            rows = np.flatnonzero(unit == u)
+            out[rows] = by[((keys[rows] >> U(8 * depth - 16)) & U(0xFF)).astype(np.int64)]
+        return out
+
+    return of
+
+
+def collect(model: DataFrame, group: dict[tuple[int, int], int]) -> dict[int, tuple[np.ndarray, np.ndarray]]:
+    """One shard as sorted arrays by kind: keys and values. Its rows have been counted."""
+    spark = model.sparkSession
+    mine = F.broadcast(spark.createDataFrame([(u, b) for u, b in group] or [(-1, -1)], "unit int, b int"))
+    rows = model.join(mine, "unit").where("b < 0 OR sub < 0 OR sub = b").select("kind", "key", "value")
+    t = rows.toArrow()
     kind, key, value = (t.column(c).to_numpy() for c in ("kind", "key", "value"))
     out = {}
     for k in np.unique(kind):
         sel = kind == k
-        order = np.argsort(key[sel].view(np.uint64))
-        out[int(k)] = key[sel].view(np.uint64)[order], value[sel][order]
+        keys, at = np.unique(key[sel].view(U), return_index=True)  # two parts of a unit in one shard share rows
+        out[int(k)] = keys, value[sel][at]
     return out
 
 

@@ -7,8 +7,8 @@ takes part with the weight that the training texts give it:
 
     log Pw = log(1/2 exp(log Pe) + 1/2 exp(sum of children's log Pw)),  at full depth  log Pw = log Pe
 
-Counting is one pass with map-side merges. The trees are made group by group (by the last byte),
-which yields for each node the mixed probability of a one given that the path ends there. A
+Counting is one pass with map-side merges. The trees are made in tasks of whole units (grams with the same two
+last bytes), which yields for each node the mixed probability of a one given that the path ends there. A
 decision that training never saw at some depth is coded by the deepest node that was seen. A text's
 score is the log10 probability of its bytes and of its end, so scores of all texts are one
 distribution.
@@ -67,7 +67,7 @@ def weighted(log_pe: np.ndarray, children: np.ndarray) -> np.ndarray:
 
 
 def tree(keys: np.ndarray, n: np.ndarray, depth: int) -> list[dict]:
-    """Levels depth..1 of one group: code (context, node), counts, log Pe, log Pw, children sums, parent index."""
+    """Levels depth..2 of whole units: code (context, node), counts, log Pe, log Pw, children sums, parent index."""
     ctx, x = keys >> U(8), keys & U(0xFF)
     code = np.concatenate([(ctx << U(8)) | node for node, _ in decisions(x)])
     ones = np.concatenate([n * bit.astype(np.int64) for _, bit in decisions(x)]).astype(float)
@@ -77,7 +77,7 @@ def tree(keys: np.ndarray, n: np.ndarray, depth: int) -> list[dict]:
     a = np.bincount(up, every, len(codes)) - b
     pe = log_kt(a, b)
     levels = [{"code": codes, "a": a, "b": b, "pe": pe, "pw": pe, "kids": None, "leaf": up}]
-    for _ in range(depth - 1):
+    for _ in range(depth - 2):
         below = levels[-1]
         codes, up = np.unique(((below["code"] >> U(16)) << U(8)) | (below["code"] & U(0xFF)), return_inverse=True)
         below["up"] = up
@@ -98,47 +98,53 @@ def _one(a: np.ndarray, b: np.ndarray) -> np.ndarray:
 
 def stats(depth: int):
     def run(keys: np.ndarray, n: np.ndarray) -> pd.DataFrame:
+        """Of every (last byte, decision): sums over its two-byte contexts of log Pw, zeros and ones."""
         top = tree(keys, n, depth)[-1]
-        node = (top["code"] & U(0xFF)).astype(np.int64)
-        parts = [pd.DataFrame({"kind": k, "key": node, "value": top[c]}) for k, c in ((1, "pw"), (2, "a"), (3, "b"))]
+        code, up = np.unique(((top["code"] >> U(16)) << U(8)) | (top["code"] & U(0xFF)), return_inverse=True)
+        parts = [pd.DataFrame({"kind": k, "key": code.view(np.int64), "value": np.bincount(up, top[c], len(code))}) for k, c in ((1, "pw"), (2, "a"), (3, "b"))]
         return pd.concat(parts).astype({"kind": "int32"})
 
     return run
 
 
-def root(shared: pd.DataFrame) -> tuple[np.ndarray, np.ndarray]:
-    """For each decision: share of the empty context's own estimate, and that estimate."""
-    table = np.zeros((3, 256))
+def shallow(shared: pd.DataFrame) -> dict[str, np.ndarray]:
+    """The empty context and those of one byte, by (byte << 8 | decision): what paths carry on (mixed, rest), probability of a one."""
+    table = np.zeros((3, 1 << 16))
     for k in (1, 2, 3):
         rows = shared[shared["kind"] == k]
         table[k - 1, rows["key"].to_numpy()] = rows["value"].to_numpy()
     kids, a, b = table
-    return _share(log_kt(a, b), kids), _one(a, b)
+    seen = a + b > 0
+    pe = np.where(seen, log_kt(a, b), 0.0)
+    pw = np.where(seen, weighted(pe, kids), 0.0)
+    by_node = lambda v: v.reshape(256, 256).sum(axis=0)
+    a0, b0 = by_node(a), by_node(b)
+    share0, one0 = _share(log_kt(a0, b0), by_node(pw)), _one(a0, b0)
+    rest, mixed = np.tile(1 - share0, 256), np.tile(share0 * one0, 256)
+    own, share = _one(a, b), _share(pe, kids)
+    return {"root": one0, "seen": seen, "p": mixed + rest * own, "mixed": mixed + rest * share * own, "rest": rest * (1 - share)}
 
 
 def model(depth: int):
-    def run(shared: pd.DataFrame, keys: np.ndarray, n: np.ndarray) -> pd.DataFrame:
+    def run(shared: pd.DataFrame, keys: np.ndarray, n: np.ndarray):
         levels = tree(keys, n, depth)
-        share, p = root(shared)
-        node = (levels[-1]["code"] & U(0xFF)).astype(np.int64)
-        rest, mixed = (1 - share)[node], (share * p)[node]
-        out = []
-        for d, level in zip(range(1, depth + 1), levels[::-1], strict=True):
+        top, given = levels[-1]["code"], shallow(shared)
+        one_byte = (((top >> U(16)) << U(8)) | (top & U(0xFF))).astype(np.int64)
+        rest, mixed = given["rest"][one_byte], given["mixed"][one_byte]
+        for d, level in zip(range(2, depth + 1), levels[::-1], strict=True):
             own = _one(level["a"], level["b"])
-            out.append(((U(d) << U(8 * depth + 8)) | level["code"], mixed + rest * own))
+            p1 = mixed + rest * own
+            yield d, 1, (U(d) << U(8 * depth + 8)) | level["code"], p1, level["code"] >> U(8)
             if d < depth:
                 s = _share(level["pe"], level["kids"])
                 up = levels[depth - d - 1]["up"]
                 mixed, rest = (mixed + rest * s * own)[up], (rest * (1 - s))[up]
         leaf = levels[0]["leaf"].reshape(8, -1)
-        p1 = out[-1][1]
         logp = np.zeros(len(keys))
         for i, (_, bit) in enumerate(decisions(keys & U(0xFF))):
             q = p1[leaf[i]]
             logp += np.log(np.where(bit == 1, q, 1 - q))
-        frames = [pd.DataFrame({"kind": 0, "key": keys.view(np.int64), "value": logp})]
-        frames += [pd.DataFrame({"kind": 1, "key": k.view(np.int64), "value": v}) for k, v in out]
-        return pd.concat(frames).astype({"kind": "int32"})
+        yield depth, 0, keys, logp, keys >> U(8)
 
     return run
 
@@ -146,10 +152,11 @@ def model(depth: int):
 class Scorer:
     """Log probability of grams from one shard of a model."""
 
-    def __init__(self, depth: int, arrays: dict, one_at_root: np.ndarray):
+    def __init__(self, depth: int, arrays: dict, given: dict[str, np.ndarray]):
         none = (np.zeros(0, U), np.zeros(0))
         (g, self.logp), (nodes, self.p) = arrays.get(0, none), arrays.get(1, none)
-        self.depth, self.grams, self.nodes, self.root = depth, bk.Table(g), nodes, one_at_root
+        self.depth, self.grams, self.nodes = depth, bk.Table(g), nodes
+        self.first = np.where(given["seen"], given["p"], np.tile(given["root"], 256))
 
     def __call__(self, keys: np.ndarray) -> np.ndarray:
         row = self.grams.find(keys)
@@ -164,9 +171,9 @@ class Scorer:
         """Decision by decision, each by its deepest seen node."""
         total = np.zeros(len(keys))
         for node, bit in decisions(keys & U(0xFF)):
-            p = self.root[node.astype(np.int64)].copy()
+            p = self.first[((keys >> U(8 * self.depth)) << U(8) | node).astype(np.int64)]
             todo = np.arange(len(keys))
-            for d in range(self.depth, 0, -1):
+            for d in range(self.depth, 1, -1):
                 code = (U(d) << U(8 * self.depth + 8)) | ((keys[todo] >> U(8 * (self.depth - d) + 8)) << U(8)) | node[todo]
                 if not len(self.nodes):
                     continue
@@ -194,26 +201,23 @@ def score_texts(
     ``docs``: doc_id, th, held_out, text. ``hot`` adds the word columns: sums over the words of ``hot``, the hashes of all others.
     """
     spark = docs.sparkSession
-    groups = bg.shards(rows, budget) or [[]]
-    p_root = root(shared)[1]
+    groups = bg.shards(rows, budget) or [{}]
+    owner, given = bg.owners(groups), shallow(shared)
     fields = [("uid", pa.int64()), ("doc_id", None), ("th", pa.int64()), ("held_out", pa.bool_()), ("score", pa.float64()), ("n_bytes", pa.int64())]
     words = [("n_tokens", pa.int64()), ("hot_known", pa.int64()), ("hot_base", pa.float64()), ("rest", pa.list_(pa.int64()))]
     sql = f"uid long, doc_id {docs.schema['doc_id'].dataType.simpleString()}, th long, held_out boolean, score double, n_bytes long"
     parts = []
     for i, group in enumerate(groups):
-        known = np.zeros(256, bool)
-        known[[c for g in groups[1:] for c in g]] = True
-        mine = ~known if i == 0 else np.isin(np.arange(256), group)  # the first shard has the bytes never seen, too
         shared_arrays = spark.sparkContext.broadcast((bg.collect(rows, group), hot if i == 0 else None))
         token = uuid.uuid4().hex
         with_words = hot is not None and i == 0
 
-        def run(stream: Iterator[pa.RecordBatch], mine=mine, shared_arrays=shared_arrays, token=token, with_words=with_words):
+        def run(stream: Iterator[pa.RecordBatch], i=i, shared_arrays=shared_arrays, token=token, with_words=with_words):
             from pyspark import TaskContext
 
             def make():
                 arrays, words = shared_arrays.value
-                return Scorer(depth, arrays, p_root), words and (bk.Table(words[0]), words[1])
+                return Scorer(depth, arrays, given), words and (bk.Table(words[0]), words[1])
 
             scorer, hot_words = bg.loaded(token, make)
             uid = TaskContext.get().partitionId() << 40
@@ -224,7 +228,7 @@ def score_texts(
                 for a, z, b, o in bk.chunks(buf, off):
                     keys, first = bg.grams(b, o, depth)
                     if len(groups) > 1:
-                        sel = mine[(keys >> U(8 * depth)).astype(np.int64)]
+                        sel = owner(keys, depth) == i
                         logp = np.zeros(len(keys))
                         logp[sel] = scorer(keys[sel])
                     else:

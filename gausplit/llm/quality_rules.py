@@ -42,8 +42,9 @@ _symbol = np.zeros(256, bool)
 _symbol[[ord(c) for c in "#*$%&|<>"]] = True
 
 
-def orders(keys: np.ndarray, n: np.ndarray, depth: int) -> list[tuple[np.ndarray, np.ndarray, np.ndarray | None]]:
-    """Orders depth+1 .. 2 of one group: keys, counts (continuation counts below the top), index of each key's suffix below."""
+def orders(keys: np.ndarray, n: np.ndarray, depth: int) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """Orders depth+1 .. 3 of whole units: keys, counts (continuation counts below the top), index of each key's suffix below;
+    and last the keys of order 2 with the number of their extensions here."""
     out, k, c = [], keys, n
     for _ in range(depth - 1):
         low, up = np.unique(((k >> U(16)) << U(8)) | (k & U(0xFF)), return_inverse=True)
@@ -54,49 +55,52 @@ def orders(keys: np.ndarray, n: np.ndarray, depth: int) -> list[tuple[np.ndarray
 
 def stats(depth: int):
     def run(keys: np.ndarray, n: np.ndarray) -> pd.DataFrame:
-        levels = orders(keys, n, depth)
-        rows = [(1, int(x), 1.0) for x in levels[-1][0] & U(0xFF)]
-        for order, (_, c, _) in zip(range(depth + 1, 1, -1), levels, strict=True):
-            rows += [(10 + order, j, float(np.count_nonzero(c == j))) for j in (1, 2, 3, 4)]
-        return pd.DataFrame(rows, columns=["kind", "key", "value"]).astype({"kind": "int32", "key": "int64"})
+        *levels, (k, c, _) = orders(keys, n, depth)
+        out = [pd.DataFrame({"kind": 2, "key": k.view(np.int64), "value": c.astype(float)})]
+        rows = [(10 + order, j, float(np.count_nonzero(c == j))) for order, (_, c, _) in zip(range(depth + 1, 2, -1), levels, strict=True) for j in (1, 2, 3, 4)]
+        out.append(pd.DataFrame(rows, columns=["kind", "key", "value"]))
+        return pd.concat(out).astype({"kind": "int32", "key": "int64"})
 
     return run
 
 
-def discounts(shared: pd.DataFrame, order: int) -> np.ndarray:
-    """D1, D2, D3+ of an order (index by min(count, 3)); safe where a count of counts is zero."""
-    rows = shared[shared["kind"] == 10 + order].set_index("key")["value"]
-    n1, n2, n3, n4 = (float(rows.get(j, 0.0)) for j in (1, 2, 3, 4))
+def discounts(by_count) -> np.ndarray:
+    """D1, D2, D3+ of an order (index by min(count, 3)) from its counts of counts; safe where one is zero."""
+    n1, n2, n3, n4 = (float(by_count.get(j, 0.0)) for j in (1, 2, 3, 4))
     y = n1 / (n1 + 2 * n2) if n1 else 0.5
     raw = [0.0] + [j - (j + 1) * y * (b / a if a else 1.0) for j, a, b in ((1, n1, n2), (2, n2, n3), (3, n3, n4))]
     return np.clip(raw, [0, 0.05, 0.05, 0.05], [0, 0.95, 1.9, 2.85])
 
 
-def unigrams(shared: pd.DataFrame) -> np.ndarray:
-    """Order 1: distinct left neighbours of each byte, with a share for bytes never seen."""
-    c = np.zeros(256)
-    rows = shared[shared["kind"] == 1]
+def shallow(shared: pd.DataFrame) -> dict[str, np.ndarray]:
+    """Orders 1 and 2: probability of each byte, of each (last byte << 8 | byte) where seen, weight left after each last byte."""
+    c = np.zeros(1 << 16)
+    rows = shared[shared["kind"] == 2]
     c[rows["key"].to_numpy()] = rows["value"].to_numpy()
-    if not c.sum():
-        return np.full(256, 1 / 256)
-    return (np.maximum(c - 0.75, 0) + 0.75 * np.count_nonzero(c) / 256) / c.sum()
+    before = np.count_nonzero(c.reshape(256, 256), axis=0).astype(float)  # distinct left neighbours, with a share for bytes never seen
+    p1 = (np.maximum(before - 0.75, 0) + 0.75 * np.count_nonzero(before) / 256) / before.sum() if before.sum() else np.full(256, 1 / 256)
+    d = discounts({j: np.count_nonzero(c == j) for j in (1, 2, 3, 4)})
+    less = d[np.minimum(c, 3).astype(np.int64)].reshape(256, 256)
+    total = c.reshape(256, 256).sum(axis=1)
+    gamma = np.where(total > 0, less.sum(axis=1) / np.maximum(total, 1), 1.0)
+    p2 = (c.reshape(256, 256) - less) / np.maximum(total, 1)[:, None] + gamma[:, None] * p1
+    return {"p1": p1, "p2": p2.ravel(), "seen": c > 0, "gamma": gamma}
 
 
 def model(depth: int):
-    def run(shared: pd.DataFrame, keys: np.ndarray, n: np.ndarray) -> pd.DataFrame:
-        out = []
-        levels = orders(keys, n, depth)
+    def run(shared: pd.DataFrame, keys: np.ndarray, n: np.ndarray):
+        levels, given = orders(keys, n, depth)[:-1], shallow(shared)
         p = None
-        for order, (k, c, _) in zip(range(2, depth + 2), levels[::-1], strict=True):
-            d = discounts(shared, order)
+        for order, (k, c, _) in zip(range(3, depth + 2), levels[::-1], strict=True):
+            d = discounts(shared[shared["kind"] == 10 + order].set_index("key")["value"])
             ctx, at = np.unique(k >> U(8), return_inverse=True)
             less = d[np.minimum(c, 3).astype(np.int64)]
             total = np.bincount(at, c, len(ctx))
             gamma = np.bincount(at, less, len(ctx)) / total
-            lower = unigrams(shared)[(k & U(0xFF)).astype(np.int64)] if p is None else p[levels[depth + 1 - order][2]]
+            lower = given["p2"][(((k >> U(16)) << U(8)) | (k & U(0xFF))).astype(np.int64)] if p is None else p[levels[depth + 1 - order][2]]
             p = (c - less) / total[at] + gamma[at] * lower
-            out += [pd.DataFrame({"kind": order, "key": k.view(np.int64), "value": np.log(p)}), pd.DataFrame({"kind": 20 + order, "key": ctx.view(np.int64), "value": np.log(gamma)})]
-        return pd.concat(out).astype({"kind": "int32"})
+            yield order - 1, order, k, np.log(p), k >> U(8)
+            yield order - 1, 20 + order, ctx, np.log(gamma), ctx
 
     return run
 
@@ -104,8 +108,11 @@ def model(depth: int):
 class Scorer:
     """Log probability of grams from one shard: sorted arrays behind exact hash lookup."""
 
-    def __init__(self, depth: int, arrays: dict, p1: np.ndarray):
-        self.depth, self.log1 = depth, np.log(p1)
+    def __init__(self, depth: int, arrays: dict, given: dict[str, np.ndarray]):
+        self.depth = depth
+        # Order 2, and what is left below it: one array by (last byte << 8 | byte).
+        left = np.log(given["gamma"])[:, None] + np.log(given["p1"])
+        self.two = np.where(given["seen"], np.log(np.maximum(given["p2"], 1e-300)), left.ravel())
         self.at = {k: (bk.Table(keys), values) for k, (keys, values) in arrays.items()}
 
     def _get(self, kind: int, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -125,7 +132,7 @@ class Scorer:
 
     def back_off(self, keys: np.ndarray) -> np.ndarray:
         out, todo = np.zeros(len(keys)), np.arange(len(keys))
-        for order in range(self.depth + 1, 1, -1):
+        for order in range(self.depth + 1, 2, -1):
             k = keys[todo]
             low = ((k >> U(8 * (self.depth - order + 1) + 8)) << U(8)) | (k & U(0xFF))
             hit, logp = self._get(order, low)
@@ -133,7 +140,8 @@ class Scorer:
             todo, low = todo[~hit], low[~hit]
             seen, gamma = self._get(20 + order, low >> U(8))
             out[todo] += np.where(seen, gamma, 0)
-        out[todo] += self.log1[(keys[todo] & U(0xFF)).astype(np.int64)]
+        k = keys[todo]
+        out[todo] += self.two[(((k >> U(8 * self.depth)) << U(8)) | (k & U(0xFF))).astype(np.int64)]
         return out
 
 
@@ -180,20 +188,17 @@ COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 def measure(docs: DataFrame, rows: DataFrame, shared: pd.DataFrame, depth: int = DEPTH, budget: int = BUDGET) -> DataFrame:
     """(doc_id, th, lang, counts of the base rules, entropy) for every row of ``docs`` (doc_id, th, lang, text)."""
     spark = docs.sparkSession
-    groups = bg.shards(rows, budget) or [[]]
-    p1 = unigrams(shared)
+    groups = bg.shards(rows, budget) or [{}]
+    owner, given = bg.owners(groups), shallow(shared)
     kept = ["doc_id", "th", "lang"]
     ddl = ", ".join(f"{c} {docs.schema[c].dataType.simpleString()}" for c in kept)
     parts = []
     for i, group in enumerate(groups):
-        known = np.zeros(256, bool)
-        known[[c for g in groups[1:] for c in g]] = True
-        mine = ~known if i == 0 else np.isin(np.arange(256), group)
         arrays = spark.sparkContext.broadcast(bg.collect(rows, group))
         token = uuid.uuid4().hex
 
-        def run(stream: Iterator[pa.RecordBatch], i=i, mine=mine, arrays=arrays, token=token):
-            scorer = bg.loaded(token, lambda: Scorer(depth, arrays.value, p1))
+        def run(stream: Iterator[pa.RecordBatch], i=i, arrays=arrays, token=token):
+            scorer = bg.loaded(token, lambda: Scorer(depth, arrays.value, given))
             for batch in stream:
                 if not len(batch):
                     continue
@@ -202,7 +207,7 @@ def measure(docs: DataFrame, rows: DataFrame, shared: pd.DataFrame, depth: int =
                 for _, _, b, o in bk.chunks(buf, off):
                     keys, first = bg.grams(b, o, depth)
                     logp = np.zeros(len(keys))
-                    sel = mine[(keys >> U(8 * depth)).astype(np.int64)] if len(groups) > 1 else slice(None)
+                    sel = owner(keys, depth) == i if len(groups) > 1 else slice(None)
                     logp[sel] = scorer(keys[sel])
                     col["logp"].append(np.add.reduceat(logp, first[:-1]))
                     if i == 0:

@@ -107,6 +107,38 @@ def test_ctw_against_recursion(spark, tmp_path, budget):
         assert r["base_score"] == pytest.approx(sum(math.log10((c[w] + 1) / (n + v + 1)) for w in words(t)), rel=1e-9)
 
 
+def test_parted_units(spark):
+    """A unit beyond the budget is parted by its third byte; scores stay the same, no shard passes the budget."""
+    from gausplit.llm import bytegram as bg
+
+    docs = spark.createDataFrame([(r["doc_id"], r["text"][:300]) for r in docs_of(SF)[:25]], "doc_id long, text string")
+    docs = docs.selectExpr("doc_id", "text", "doc_id AS th", "'x' AS lang", "false AS held_out").persist()
+    for module, depth in ((ctw, 4), (qr, 4)):
+        counts = bg.count(docs, depth)
+        rows, shared = bg.build(counts, depth, module.stats(depth), module.model(depth), task_rows=1500)
+        most = max(r["count"] for r in rows.groupBy("unit").count().collect())
+        groups = bg.shards(rows, most - 1)
+        assert any(b >= 0 for g in groups for _, b in g) and all(sum(g.values()) < most for g in groups)
+        with pytest.raises(ValueError):
+            bg.shards(rows, 3)
+        score = (lambda b: ctw.score_texts(docs, rows, shared, depth, b)) if module is ctw else (lambda b: qr.measure(docs, rows, shared, depth, b))  # noqa: B023
+        column = "score" if module is ctw else "entropy"
+        budget = max(most - 1, rows.count() // 4)
+        few = bg.shards(rows, budget)
+        rows_of = lambda b: {r["doc_id"]: r[column] for r in score(b).collect()}  # noqa: E731, B023
+        a, b = rows_of(10**8), rows_of(budget)
+        assert len(few) > 1 and a == pytest.approx(b, rel=1e-9)
+        # The parted shards themselves, gram by gram.
+        owner, given = bg.owners(groups), module.shallow(shared)
+        keys = np.array([r["key"] for r in counts.where("kind = 0").collect()]).view(np.uint64)
+        keys = np.concatenate([keys, keys ^ np.uint64(0x10), keys ^ np.uint64(0x100000)])
+        whole = module.Scorer(depth, bg.collect(rows, {(u, -1): 0 for g in groups for u, _ in g}), given)(keys)
+        mine = owner(keys, depth)
+        for i in sorted({next(i for i, g in enumerate(groups) if any(b >= 0 for _, b in g)), 0}):
+            at = mine == i
+            assert np.allclose(module.Scorer(depth, bg.collect(rows, groups[i]), given)(keys[at]), whole[at], rtol=1e-12)
+
+
 def brute_base(text):
     text = text or ""
     words = re.findall(WORD, text)
