@@ -1,7 +1,8 @@
 r"""Operator 10: personal data by seed patterns and bootstrapped contexts.
 
-Four exact kinds (email, ip, card, phone) are found first; they are never taken back. Their matches
-are the seeds. A *lexical pattern* is the word (or the two words) left of an identifier; an
+Four exact kinds (email, ip, card, phone) are found first; they are never taken back. Their matches, and
+hexadecimal strings of 32 characters or more with a digit and a letter (kind ``secret``), are the seeds. A *lexical
+pattern* is the word (or the two words) left or right of an identifier, opening quotes and brackets left out; an
 *instance* is an identifier's value. The pattern-instance graph is scored by alternating steps: a
 pattern's confidence is the smoothed mean of its instances' scores, an instance's score is the
 largest confidence among its patterns (seeds keep 1). After some steps the instances that reach the threshold
@@ -9,7 +10,7 @@ become seeds, and the steps start anew, until no instance is new: contexts that
 identifiers are learned, too. Patterns that many distinct seeds support and that reach the threshold extract
 the identifiers that no exact kind knows and that overlap no exact match: words with at least four digits, or of
 six characters with a digit and a letter, or of four with an inner ``_`` or a leading ``@``; and whole numbers in
-groups parted by single spaces. They are added as kind ``ident``.
+groups parted by single spaces; quotes, brackets and closing punctuation around them are not part of them. They are added as kind ``ident``.
 
 Positions are code points. Spark has no function for the positions of all matches, so the text is split
 by the same expression: gaps and matches alternate, and a running sum of their lengths gives starts.
@@ -31,7 +32,7 @@ from gausplit.llm.common import cut, read, same
 
 # Fixed values of the exact kinds, in their order.
 KINDS = ("email", "ip", "card", "phone")
-FOUND = "ident"
+SECRET, FOUND = "secret", "ident"
 _L = "A-Za-z0-9._%+-"
 _WS = r"\x20\x09-\x0D"
 EXPRESSIONS = {
@@ -39,12 +40,13 @@ EXPRESSIONS = {
     "ip": r"(?:(?<![0-9])|\G)[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++",
     "card": r"[0-9]++(?:[\x20-][0-9]++)*+",
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
+    "secret": r"(?<![0-9A-Za-z])[0-9A-Fa-f]{32,}+(?![0-9A-Za-z])",
     "cand": rf"(?<![^{_WS}])(?:(?=(?:[0-9]\x20?){{4}})[0-9]++(?![^{_WS}])(?:\x20[0-9]++(?![^{_WS}]))*+"
     rf"|(?:(?=(?:[^0-9{_WS}]*+[0-9]){{4}})|(?=[^{_WS}]{{6}})(?=[^0-9{_WS}]*+[0-9])(?=[^A-Za-z{_WS}]*+[A-Za-z])|(?=[^{_WS}]{{4}})(?=@|[^_{_WS}]++_))[^{_WS}]++)",
 }
 #: A cheap test that a text can hold the kind at all.
-_GATE = {"email": "@", "ip": None, "card": None, "phone": "+", "cand": None}
-_DIGITS = {"ip": r"[0-9]\.[0-9]", "card": r"[0-9](?:[\x20-]?[0-9]){15}", "cand": "[0-9_@]"}
+_GATE = {"email": "@", "ip": None, "card": None, "phone": "+", "secret": None, "cand": None}
+_DIGITS = {"ip": r"[0-9]\.[0-9]", "card": r"[0-9](?:[\x20-]?[0-9]){15}", "secret": "[0-9A-Fa-f]{32}", "cand": "[0-9_@]"}
 
 
 def _valid(kind: Column, s: Column) -> Column:
@@ -67,6 +69,7 @@ def _valid(kind: Column, s: Column) -> Column:
         F.when(kind == "ip", small)
         .when(kind == "card", F.when(n.between(16, 19), total % 10 == 0).otherwise(False))
         .when(kind == "phone", n.between(8, 15))
+        .when(kind == SECRET, (n > 0) & s.rlike("[A-Fa-f]"))
         .when(kind == "cand", (n >= 4) | s.rlike("[A-Za-z_@]"))
         .otherwise(True)
     )
@@ -78,55 +81,75 @@ def _gate(kind: str, text: Column) -> Column:
     return text.rlike(_DIGITS[kind])
 
 
+#: What may stand between a context and an identifier.
+_OPEN, _CLOSE = r"""["'(\[{<]""", r"""["')\]}>,.;:!?]"""
+
+
+def _words(gap: Column) -> Column:
+    return F.filter(F.split(gap, rf"[{_WS}]+"), lambda x: x != "")
+
+
 def _last_two(gap: Column) -> Column:
-    w = F.filter(F.split(gap, rf"[{_WS}]+"), lambda x: x != "")
+    w = _words(F.regexp_replace(gap, _OPEN + "++$", ""))
     return F.array_join(F.slice(w, F.greatest(F.size(w) - 1, F.lit(1)), F.lit(2)), " ")
 
 
+def _first_two(gap: Column) -> Column:
+    return F.array_join(F.slice(_words(F.regexp_replace(gap, "^" + _CLOSE + "++", "")), 1, 2), " ")
+
+
 def _matches(kind: str, text: Column) -> Column:
-    """array<struct<kind, i, gap, tail, size, value>>: gap is the length of the piece before the match, tail its last two words."""
+    """array<struct<kind, gap, tail, head, size, value>>: gap is the length of the piece before the match, tail its last two words, head the first two of the piece after."""
     e = EXPRESSIONS[kind]
     gaps = F.split(text, e, -1)
     found = F.regexp_extract_all(text, F.lit(e), F.lit(0))
+    around = F.zip_with(F.slice(gaps, 1, F.size(found)), F.slice(gaps, 2, F.size(found)), lambda b, a: F.struct(F.char_length(b).alias("gap"), _last_two(b).alias("tail"), _first_two(a).alias("head")))
     rows = F.zip_with(
-        F.slice(gaps, 1, F.size(found)),
+        around,
         found,
         lambda g, m: F.struct(
             F.lit(kind).alias("kind"),
-            F.char_length(g).alias("gap"),
-            _last_two(g).alias("tail"),
+            g["gap"].alias("gap"),
+            g["tail"].alias("tail"),
+            g["head"].alias("head"),
             F.char_length(m).alias("size"),
             m.alias("value"),
         ),
     )
-    none = F.array().cast("array<struct<kind:string,gap:int,tail:string,size:int,value:string>>")
+    none = F.array().cast("array<struct<kind:string,gap:int,tail:string,head:string,size:int,value:string>>")
     return F.when(_gate(kind, text), rows).otherwise(none)
 
 
-def _left(tail: Column, words: int) -> Column:
-    """The last words of what stands before a match, lower-cased, outer punctuation dropped."""
-    w = F.filter(F.split(F.lower(tail), r"[\x20\x09-\x0D]+"), lambda x: x != "")
-    w = F.when(F.size(w) >= words, F.array_join(F.slice(w, -words, words), " "))
-    return F.regexp_replace(w, r"^[^\p{L}\p{N}]+|[^\p{L}\p{N}=:#]+$", "")
+def _context(side: str, piece: Column, words: int) -> Column:
+    """The nearest words before (L) or after (R) a match, lower-cased, outer punctuation dropped; null if there are too few."""
+    w = _words(F.lower(piece))
+    near = F.slice(w, -words, words) if side == "L" else F.slice(w, 1, words)
+    plain = F.regexp_replace(F.array_join(near, " "), r"^[^\p{L}\p{N}]+|[^\p{L}\p{N}=:#]+$", "")
+    return F.when((F.size(w) >= words) & (plain != ""), F.concat(F.lit(f"{side}{words} "), plain))
+
+
+CONTEXTS = (("L", 1), ("L", 2), ("R", 1), ("R", 2))
 
 
 def positioned(docs: DataFrame) -> DataFrame:
-    """(_id, _th, kind, start, end, value, l1, l2): all matches of all expressions, failing ones dropped."""
+    """(_id, _th, kind, start, end, value, patterns): all matches of all expressions, failing ones dropped."""
     rows = docs.select(
         "_id", "_th", F.concat(*[_matches(k, F.col("_text")) for k in EXPRESSIONS]).alias("m")
     ).where(F.size("m") > 0)
     flat = rows.select("_id", "_th", F.posexplode("m").alias("i", "m")).select("_id", "_th", "i", "m.*")
     upto = W.partitionBy("_id", "_th", "kind").orderBy("i").rowsBetween(W.unboundedPreceding, W.currentRow)
     end = F.sum(F.col("gap") + F.col("size")).over(upto)
-    return (
-        flat.dropDuplicates(["_id", "_th", "i"])
-        .withColumn("end", end)
-        .where(_valid(F.col("kind"), F.col("value")))
-        .select(
-            "_id", "_th", "kind", (F.col("end") - F.col("size")).alias("start"), "end", "value",
-            _left(F.col("tail"), 1).alias("l1"), _left(F.col("tail"), 2).alias("l2"),
-        )
-    )
+    patterns = F.array_compact(F.array(*[_context(s, F.col("tail" if s == "L" else "head"), k) for s, k in CONTEXTS]))
+    rows = flat.dropDuplicates(["_id", "_th", "i"]).withColumn("end", end).where(_valid(F.col("kind"), F.col("value")))
+    # Candidates without what encloses them.
+    is_cand = F.col("kind") == "cand"
+    lead = F.when(is_cand, F.char_length(F.regexp_extract("value", "^" + _OPEN + "*+", 0))).otherwise(0)
+    bare = F.when(is_cand, F.regexp_replace("value", f"^{_OPEN}++|{_CLOSE}++$", "")).otherwise(F.col("value"))
+    start = F.col("end") - F.col("size") + lead
+    return rows.select(
+        "_id", "_th", "kind", start.alias("start"), F.when(is_cand, start + F.char_length(bare)).otherwise(F.col("end")).alias("end"),
+        bare.alias("value"), patterns.alias("patterns"),
+    ).where("start < end")
 
 
 def _free(spans: DataFrame) -> DataFrame:
@@ -151,8 +174,7 @@ def bootstrap(
     seeds = spans.where("kind != 'cand'").withColumn("seed", F.lit(True))
     both = seeds.unionByName(free.withColumn("seed", F.lit(False)))
     edges = cut(
-        both.select("value", "seed", F.explode(F.array("l1", "l2")).alias("pattern"))
-        .where("pattern IS NOT NULL AND pattern != ''")
+        both.select("value", "seed", F.explode("patterns").alias("pattern"))
         .groupBy("pattern", "value")
         .agg(F.max("seed").alias("seed")),
         "pii-edges",
@@ -183,7 +205,7 @@ def bootstrap(
         edges, known = more, now
     sure = patterns.where(F.col("conf") >= threshold).select("pattern")
     return (
-        free.select("_id", "_th", "start", "end", F.explode(F.array("l1", "l2")).alias("pattern"))
+        free.select("_id", "_th", "start", "end", F.explode("patterns").alias("pattern"))
         .join(sure, "pattern", "left_semi")
         .select("_id", "_th", F.lit(FOUND).alias("kind"), "start", "end")
         .distinct()
@@ -197,7 +219,7 @@ def find_pii(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **
     spans = cut(positioned(key), "pii-spans")
     every = spans.where("kind != 'cand'").select("_id", "_th", "kind", "start", "end")
     every = every.unionByName(bootstrap(spans, **options))
-    rank = F.array_position(F.array(*[F.lit(k) for k in (*KINDS, FOUND)]), F.col("kind")).cast("int")
+    rank = F.array_position(F.array(*[F.lit(k) for k in (*KINDS, SECRET, FOUND)]), F.col("kind")).cast("int")
     per_doc = every.groupBy("_id", "_th").agg(
         F.array_sort(F.collect_list(F.struct(rank.alias("rank"), "start", "end", "kind"))).alias("spans")
     )
@@ -216,7 +238,7 @@ def _joined(spans: Column) -> Column:
 def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = find_pii(read(spark, sf_dir, "documents").select("doc_id", "text"))
     count = lambda k: F.size(F.filter("spans", lambda s: s["kind"] == k)).cast("long").alias(f"n_{k}")
-    base = F.filter("spans", lambda s: s["kind"] != FOUND)
+    base = F.filter("spans", lambda s: s["rank"] <= len(KINDS))
     return found.select(
         "doc_id", *[count(k) for k in KINDS],
         F.sha2(_joined(base).cast("binary"), 256).alias("base_sha256"),

@@ -99,7 +99,7 @@ def test_pii_exact(spark):
     t = pq.read_table("/root/testdata/sf0.01/documents.parquet", columns=["doc_id", "text"]).to_pylist()
     rows = [(r["doc_id"], r["text"]) for r in t] + [(10_000 + i, h) for i, h in enumerate(HARD)]
     df = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
-    got = {r["doc_id"]: [f"{s.kind}:{s.start}:{s.end}" for s in r["spans"] if s.kind != "ident"] for r in find_pii(df).collect()}
+    got = {r["doc_id"]: [f"{s.kind}:{s.start}:{s.end}" for s in r["spans"] if s.kind in EXACT] for r in find_pii(df).collect()}
     for i, text in rows:
         assert got[i] == exact(text), i
 
@@ -119,9 +119,9 @@ def test_pii_second_hop(spark):
     """A context that occurs with no exact kind is learned from identifiers that a first context found."""
     rows = [(i, f"Write to contact me{i}@example.com now") for i in range(40)]
     rows += [(100 + i, f"Please contact QX-9912{i}-7 today") for i in range(8)] + [(200 + i, f"my badge QX-9912{i}-7 here") for i in range(8)]
-    rows += [(300, "my badge deadbe3f here"), (301, "my page deadbe4f here")]
+    rows += [(300, "my badge deadbe3f there"), (301, "my page deadbe4f there"), (302, "a page deadbe5f here")]  # 302: the word after it was learned
     got = {r["doc_id"]: [(s.kind, s.start, s.end) for s in r["spans"]] for r in find_pii(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    assert got[100] == [("ident", 15, 25)] and got[200] == [("ident", 9, 19)] and got[300] == [("ident", 9, 17)] and got[301] == []
+    assert got[100] == [("ident", 15, 25)] and got[200] == [("ident", 9, 19)] and got[300] == [("ident", 9, 17)] and got[301] == [] and got[302] == [("ident", 7, 15)]
 
 
 def test_pii_forms_and_long_gap(spark):
@@ -142,3 +142,81 @@ def test_lines_with_clashing_ids(spark):
     assert sum("a" in t for t in got) == 1 and all(("a" in t) == ("b" in t) == ("c" in t) for t in got)
     kept = sorted(x for t in got for x in t if x)
     assert kept == sorted(["a", "b", "c", "zzz", "x", "d"])
+
+
+def plain_words(piece):
+    return [w for w in re.split(r"[\x20\x09-\x0D]+", piece) if w]
+
+
+def trimmed(words):
+    import regex
+
+    return regex.sub(r"^[^\p{L}\p{N}]+|[^\p{L}\p{N}=:#]+$", "", " ".join(words).lower())
+
+
+def brute_bootstrap(found, min_seeds=5, threshold=0.8, rounds=3):
+    """The bootstrap on plain sets. ``found``: (doc, kind, start, end, value, text before, text after)."""
+    ctx = {}
+    for d, kind, a, z, value, before, after in found:
+        left = plain_words(re.sub(r"""["'(\[{<]+$""", "", before))[-2:]
+        right = plain_words(re.sub(r"""^["')\]}>,.;:!?]+""", "", after))[:2]
+        got = set()
+        for k in (1, 2):
+            for side, w in (("L", left[-k:]), ("R", right[:k])):
+                if len(w) == k and trimmed(w):
+                    got.add((side, k, trimmed(w)))
+        ctx[d, kind, a, z] = got
+    seeds = {v for _, kind, _, _, v, _, _ in found if kind != "cand"}
+    edges = {}
+    for d, kind, a, z, v, _, _ in found:
+        for p in ctx[d, kind, a, z]:
+            edges.setdefault(p, {})
+            edges[p][v] = edges[p].get(v, False) or kind != "cand"
+    known = {(p, v) for p, vs in edges.items() for v, s in vs.items() if s}
+    while True:
+        seed_values = {v for _, v in known}
+        score = {v: 1.0 if v in seed_values else 0.0 for vs in edges.values() for v in vs}
+        for _ in range(rounds):
+            conf = {p: sum(score[v] for v in vs) / (len(vs) + 1) for p, vs in edges.items() if sum((p, v) in known for v in vs) >= min_seeds}
+            score = {v: max([1.0 if v in seed_values else 0.0] + [conf[p] for p, vs in edges.items() if v in vs and p in conf]) for v in score}
+        more = known | {(p, v) for p, vs in edges.items() for v in vs if score[v] >= threshold}
+        if {v for _, v in more} == {v for _, v in known}:
+            break
+        known = more
+    sure = {p for p, c in conf.items() if c >= threshold}
+    return seeds, {k for k, got in ctx.items() if k[1] == "cand" and got & sure}
+
+
+def test_pii_bootstrap_brute(spark):
+    """Secrets, contexts on both sides, quotes, decoys: spans as the plain bootstrap gives them; precision and recall of what was planted."""
+    import random
+
+    rng = random.Random(4)
+    word = lambda: "".join(rng.choice("aeioulnrst") for _ in range(rng.randint(3, 8)))
+    hexa = lambda n: "".join(rng.choice("0123456789abcdef") for _ in range(n - 2)) + "1a"
+    rows, want, found = [], set(), []
+
+    def add(kind, value, before, after, planted):
+        d = len(rows)
+        pre, post = " ".join(word() for _ in range(6)) + " " + before, after + " " + " ".join(word() for _ in range(6))
+        rows.append((d, pre + value + post))
+        found.append((d, kind, len(pre), len(pre) + len(value), value, pre, post))
+        if planted:
+            want.add((d, len(pre), len(pre) + len(value)))
+
+    for i in range(40):
+        add("secret", hexa(40), 'token = "', '"', False)
+        add("email", f"me{i}@example.com", "", " reach me", False)
+    for i in range(25):
+        add("cand", f"Zx{i}9-ab7", 'token = "', '"', True)
+        add("cand", f"AB-9{i}1", "", " reach me", True)
+        add("cand", f"Zx{i}9-ab7", "badge number ", "", True)  # learned from what the first found
+        add("cand", f"77{i}55x1", f'{word()} {word()} "', '"', False)  # decoys
+    seeds, spans = brute_bootstrap(found)
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    got = {(r["doc_id"], s.start, s.end) for r in find_pii(df).collect() for s in r["spans"] if s.kind == "ident"}
+    assert got == {(d, a, z) for d, _, a, z in spans}
+    hit = len(got & want)
+    assert hit >= 0.99 * len(want) and hit >= 0.95 * len(got)
+    kinds = {s.kind for r in find_pii(df.where("doc_id = 0")).collect() for s in r["spans"]}
+    assert kinds == {"secret"}
