@@ -13,7 +13,7 @@ positions that belong to it. The sum over shards is the whole score; one shard i
 
 from __future__ import annotations
 
-from collections.abc import Callable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pandas as pd
@@ -186,18 +186,20 @@ def owners(groups: list[dict[tuple[int, int], int]]) -> Callable[[np.ndarray, in
     return of
 
 
-def collect(model: DataFrame, group: dict[tuple[int, int], int]) -> dict[int, tuple[np.ndarray, np.ndarray]]:
-    """One shard as sorted arrays by kind: keys and values. Its rows have been counted."""
+def collect(model: DataFrame, group: dict[tuple[int, int], int], kinds: Iterable[int]) -> dict[int, tuple[np.ndarray, np.ndarray]]:
+    """One shard as sorted arrays by kind: keys and values. Its rows have been counted; they come a kind at a time."""
     spark = model.sparkSession
     mine = F.broadcast(spark.createDataFrame([(u, b) for u, b in group] or [(-1, -1)], "unit int, b int"))
-    rows = model.join(mine, "unit").where("b < 0 OR sub < 0 OR sub = b").select("kind", "key", "value")
-    t = rows.toArrow()
-    kind, key, value = (t.column(c).to_numpy() for c in ("kind", "key", "value"))
+    rows = model.join(mine, "unit").where("b < 0 OR sub < 0 OR sub = b")
+    shared = len({u for u, _ in group}) < len(group)  # two parts of a unit share its rows of short contexts
     out = {}
-    for k in np.unique(kind):
-        sel = kind == k
-        keys, at = np.unique(key[sel].view(U), return_index=True)  # two parts of a unit in one shard share rows
-        out[int(k)] = keys, value[sel][at]
+    for k in kinds:
+        t = rows.where(F.col("kind") == k).select("key", "value").toArrow()
+        if not len(t):
+            continue
+        keys = t.column("key").to_numpy().view(U)
+        order = np.unique(keys, return_index=True)[1] if shared else np.argsort(keys)
+        out[k] = keys[order], t.column("value").to_numpy()[order]
     return out
 
 

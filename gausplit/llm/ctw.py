@@ -35,7 +35,7 @@ from gausplit.llm.common import crc_mod, cut, read
 U = np.uint64
 DEPTH = 5
 #: Rows of a model that one pass may broadcast (12 bytes each in a worker, more while it is sent).
-BUDGET = 2_500_000
+BUDGET = 2_000_000
 #: Words that make up more than one part in so many of all training tokens are looked up in the
 #: scoring pass: at most that many words, by counting. All other words are joined.
 HOT_PARTS = 1_000_000
@@ -208,7 +208,7 @@ def score_texts(
     sql = f"uid long, doc_id {docs.schema['doc_id'].dataType.simpleString()}, th long, held_out boolean, score double, n_bytes long"
     parts = []
     for i, group in enumerate(groups):
-        shared_arrays = spark.sparkContext.broadcast((bg.collect(rows, group), hot if i == 0 else None))
+        shared_arrays = spark.sparkContext.broadcast((bg.collect(rows, group, range(2)), hot if i == 0 else None))
         token = uuid.uuid4().hex
         with_words = hot is not None and i == 0
 
@@ -258,6 +258,7 @@ def score_texts(
 
         ddl = sql + ", n_tokens long, hot_known long, hot_base double, rest array<long>" * with_words
         parts.append(cut(docs.select("doc_id", "th", "held_out", "text").mapInArrow(run, ddl), f"lm-shard{i}"))
+        shared_arrays.destroy()  # its scores are written
     out = parts[0]
     for p in parts[1:]:  # rows equal in id and text have equal scores
         more = p.groupBy("doc_id", "th").agg(F.max("score").alias("more"))

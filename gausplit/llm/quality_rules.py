@@ -194,7 +194,7 @@ def measure(docs: DataFrame, rows: DataFrame, shared: pd.DataFrame, depth: int =
     ddl = ", ".join(f"{c} {docs.schema[c].dataType.simpleString()}" for c in kept)
     parts = []
     for i, group in enumerate(groups):
-        arrays = spark.sparkContext.broadcast(bg.collect(rows, group))
+        arrays = spark.sparkContext.broadcast(bg.collect(rows, group, [*range(3, depth + 2), *range(23, depth + 22)]))
         token = uuid.uuid4().hex
 
         def run(stream: Iterator[pa.RecordBatch], i=i, arrays=arrays, token=token):
@@ -219,6 +219,7 @@ def measure(docs: DataFrame, rows: DataFrame, shared: pd.DataFrame, depth: int =
 
         more = "".join(f", {c} long" for c in COUNTS) if i == 0 else ""
         parts.append(cut(docs.select(*kept, "text").mapInArrow(run, f"{ddl}, n_bytes long, logp double{more}"), f"rules-shard{i}"))
+        arrays.destroy()  # its scores are written
     out = parts[0]
     for p in parts[1:]:
         add = p.groupBy("doc_id", "th").agg(F.max("logp").alias("more"))

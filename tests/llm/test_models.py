@@ -132,11 +132,11 @@ def test_parted_units(spark):
         owner, given = bg.owners(groups), module.shallow(shared)
         keys = np.array([r["key"] for r in counts.where("kind = 0").collect()]).view(np.uint64)
         keys = np.concatenate([keys, keys ^ np.uint64(0x10), keys ^ np.uint64(0x100000)])
-        whole = module.Scorer(depth, bg.collect(rows, {(u, -1): 0 for g in groups for u, _ in g}), given)(keys)
+        whole = module.Scorer(depth, bg.collect(rows, {(u, -1): 0 for g in groups for u, _ in g}, range(30)), given)(keys)
         mine = owner(keys, depth)
         for i in sorted({next(i for i, g in enumerate(groups) if any(b >= 0 for _, b in g)), 0}):
             at = mine == i
-            assert np.allclose(module.Scorer(depth, bg.collect(rows, groups[i]), given)(keys[at]), whole[at], rtol=1e-12)
+            assert np.allclose(module.Scorer(depth, bg.collect(rows, groups[i], range(30)), given)(keys[at]), whole[at], rtol=1e-12)
 
 
 def brute_base(text):
