@@ -91,13 +91,14 @@ def combine(slices: DataFrame, critical: float, how: str = "majority") -> DataFr
     return sums.select("parent_cid", "n", *merge_rule(critical, how), "slices")
 
 
-def by_rank(proj: DataFrame, correction: str = "stephens4_25", cells: int = 1024) -> DataFrame:
+def by_rank(proj: DataFrame, correction: str = "stephens4_25", cells: int | None = None, cell_rows: int = 200_000) -> DataFrame:
     """Exact statistic without a task that holds a cluster. ``proj`` is read three times: persist it.
 
     Equal values are one row with their number, so a value that a third of the points share is one row. Distinct values are
-    dealt to ``cells`` ranges that Spark samples from (cluster, value), wherever those lie; a range's rows are ranked on
-    their own and shifted by the counts of the ranges below.
+    dealt to ``cells`` ranges (None: one for every ``cell_rows`` rows, eight at least) that Spark samples from (cluster, value),
+    wherever those lie; a range's rows are ranked on their own and shifted by the counts of the ranges below.
     """
+    cells = cells or max(8, -(-proj.count() // cell_rows))
     m = proj.groupBy("parent_cid").agg(F.count(F.lit(1)).alias("n"), F.avg("t").alias("mean"), F.stddev_samp("t").alias("sd"))
     ties = proj.groupBy("parent_cid", "t").agg(F.count(F.lit(1)).alias("c"))
     dealt = ties.repartitionByRange(cells, "parent_cid", "t").withColumn("cell", F.spark_partition_id()).persist(StorageLevel.MEMORY_AND_DISK)

@@ -98,21 +98,29 @@ def udtf_report(spark, sf_dir):
     return spark.sql("SELECT r.* FROM {a} AS a, LATERAL cluster_report(a.cid, a.n, a.d2) AS r", a=a)
 
 
-@query("map_in_arrow", "SELECT event_id, round(value * 2, 6) AS twice FROM events")
+@query("map_in_arrow", me._A10 + "SELECT a.id, round(a.x0 * (u.x0 - v.x0) + a.x1 * (u.x1 - v.x1), 6) AS t FROM a, c u, c v WHERE u.cid = 1 AND v.cid = 2")
 def map_in_arrow(spark, sf_dir):
+    """Every point projected on the line between the first two centers."""
+    x = pt.mix2(spark, sf_dir)
+    c = me.seeded(x, 2)
+    line = c.pos[0] - c.pos[1]
+
     def run(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in stream:
-            yield pa.RecordBatch.from_arrays([b.column("event_id"), pa.array(np.round(b.column("value").to_numpy() * 2, 6))], names=["event_id", "twice"])
+            m, rows = kn.matrix(b, len(line))
+            yield pa.RecordBatch.from_arrays([pa.array(kn.taken(b, "id", rows)), pa.array(np.round(m @ line, 6))], names=["id", "t"])
 
-    return pt.table(spark, sf_dir, "events").select("event_id", "value").mapInArrow(run, "event_id long, twice double")
+    return x.select("id", "features").mapInArrow(run, "id long, t double")
 
 
-@query("apply_in_pandas", "SELECT event_type, count(*) AS n, round(max(value) - min(value), 6) AS spread FROM events GROUP BY 1")
+@query("apply_in_pandas", me._A10 + "SELECT cid, count(*) AS n, round(sqrt(max(d2)), 6) AS radius FROM a GROUP BY 1")
 def apply_in_pandas(spark, sf_dir):
+    """Size and radius of each cluster."""
+
     def one(key, pdf):
-        return pd.DataFrame({"event_type": [key[0]], "n": [len(pdf)], "spread": [round(pdf["value"].max() - pdf["value"].min(), 6)]})
+        return pd.DataFrame({"cid": [key[0]], "n": [len(pdf)], "radius": [round(float(np.sqrt(pdf["d2"].max())), 6)]})
 
-    return pt.table(spark, sf_dir, "events").select("event_type", "value").groupBy("event_type").applyInPandas(one, "event_type string, n long, spread double")
+    return me._assigned(spark, sf_dir).select("cid", "d2").groupBy("cid").applyInPandas(one, "cid long, n long, radius double")
 
 
 @query("cogroup")

@@ -76,12 +76,6 @@ op("join_sortmerge", "SELECT o_orderkey, count(*) AS n FROM orders JOIN lineitem
     lambda o, li: o.join(li.hint("merge"), C("o_orderkey") == C("l_orderkey")).groupBy("o_orderkey").agg(F.count(F.lit(1)).alias("n")))
 op("join_shuffle_hash", "SELECT o_orderkey, c_mktsegment FROM orders JOIN customer ON o_custkey = c_custkey", "orders", "customer")(
     lambda o, c: o.join(c.hint("shuffle_hash"), C("o_custkey") == C("c_custkey")).select("o_orderkey", "c_mktsegment"))
-op("theta_neighbors", "SELECT a.n_nationkey AS a, b.n_nationkey AS b FROM nation a JOIN nation b ON a.n_regionkey < b.n_regionkey AND a.n_nationkey < b.n_nationkey", "nation", "nation")(
-    lambda a, b: a.alias("a").join(F.broadcast(b.alias("b")), (C("a.n_regionkey") < C("b.n_regionkey")) & (C("a.n_nationkey") < C("b.n_nationkey"))).select(C("a.n_nationkey").alias("a"), C("b.n_nationkey").alias("b")))
-op("cross_center_row", "SELECT s_suppkey, round(s_acctbal - (SELECT avg(s_acctbal) FROM supplier), 6) AS d FROM supplier", "supplier")(
-    lambda s: s.crossJoin(F.broadcast(s.agg(F.avg("s_acctbal").alias("m")))).select("s_suppkey", R(C("s_acctbal") - C("m")).alias("d")))
-
-
 @op("range_bins", "SELECT event_id, b FROM events JOIN (SELECT CAST(i AS INTEGER) AS b, i * 10.0e0 AS lo, (i + 1) * 10.0e0 AS hi FROM (SELECT unnest(range(100)) AS i)) ON value >= lo AND value < hi", "events")
 def _range_bins(t):
     """A range join on a regular grid: the bin is computed, so it becomes an equality join; the exact bounds are checked after."""
@@ -97,25 +91,8 @@ def _interval(t):
     return left.join(e, ["user_id", "cell"]).where((C("ts") > C("ta")) & (C("ts") <= C("ta") + F.expr("INTERVAL 10 MINUTES"))).select("a", C("event_id").alias("b"))
 
 
-@op("asof_model", """SELECT e.event_id, max(m.version) AS version FROM events e LEFT JOIN (SELECT event_id AS version, user_id, ts FROM events WHERE event_type = 'purchase') m
-ON e.user_id = m.user_id AND m.ts < e.ts AND m.ts = (SELECT max(x.ts) FROM events x WHERE x.event_type = 'purchase' AND x.user_id = e.user_id AND x.ts < e.ts) GROUP BY e.event_id""", "events")
-def _asof(t):
-    """Latest earlier purchase of the same user: one union and one window, no pairs."""
-    m = t.where("event_type = 'purchase'").select("user_id", "ts", C("event_id").alias("version"))
-    rows = t.select("user_id", "ts", "event_id", F.lit(None).cast("long").alias("version")).unionByName(m.withColumn("event_id", F.lit(None).cast("long")))
-    w = W.partitionBy("user_id").orderBy(F.unix_micros(C("ts").cast("timestamp"))).rangeBetween(W.unboundedPreceding, -1)
-    last = F.max(F.when(C("version").isNotNull(), F.struct("ts", "version"))).over(w)
-    return rows.withColumn("m", last).where("event_id IS NOT NULL").select("event_id", C("m.version").alias("version"))
-
-
-op("semi_open", "SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders WHERE o_totalprice > 300000)", "customer", "orders")(
-    lambda c, o: c.join(o.where("o_totalprice > 300000"), C("c_custkey") == C("o_custkey"), "left_semi").select("c_custkey"))
-op("anti_missed", "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)", "customer", "orders")(
-    lambda c, o: c.join(o, C("c_custkey") == C("o_custkey"), "left_anti").select("c_custkey"))
 op("left_labels", "SELECT d.doc_id, l.quality FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id", "documents", "labels")(
     lambda d, label: d.select("doc_id").join(label, "doc_id", "left").select("doc_id", "quality"))
-op("full_outer_models", "SELECT coalesce(a.k, b.k) AS k, a.n AS na, b.n AS nb FROM (SELECT c_nationkey AS k, count(*) AS n FROM customer WHERE c_nationkey < 15 GROUP BY 1) a FULL JOIN (SELECT s_nationkey AS k, count(*) AS n FROM supplier WHERE s_nationkey > 5 GROUP BY 1) b ON a.k = b.k", "customer", "supplier")(
-    lambda c, s: c.where("c_nationkey < 15").groupBy(C("c_nationkey").alias("k")).agg(F.count(F.lit(1)).alias("na")).join(s.where("s_nationkey > 5").groupBy(C("s_nationkey").alias("k")).agg(F.count(F.lit(1)).alias("nb")), "k", "full").select("k", "na", "nb"))
 op("star_join", "SELECT r_name, n_name, count(*) AS n, round(sum(l_extendedprice * (1 - l_discount)), 2) AS revenue FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY 1, 2", "lineitem", "orders", "customer", "nation", "region")(
     lambda li, o, c, n, r: li.join(o, C("l_orderkey") == C("o_orderkey")).join(c, C("o_custkey") == C("c_custkey")).join(F.broadcast(n), C("c_nationkey") == C("n_nationkey")).join(F.broadcast(r), C("n_regionkey") == C("r_regionkey"))
     .groupBy("r_name", "n_name").agg(F.count(F.lit(1)).alias("n"), R(F.sum(C("l_extendedprice") * (1 - C("l_discount"))), 2).alias("revenue")))
@@ -130,17 +107,11 @@ op("min_by_pick", "SELECT o_custkey, arg_min(o_orderkey, o_totalprice) AS cheap,
 op("distinct_counts", "SELECT event_type, count(DISTINCT user_id) AS users FROM events GROUP BY 1", "events")(
     lambda t: t.groupBy("event_type").agg(F.count_distinct("user_id").alias("users")))
 op("approx_distinct", None, "events")(lambda t: t.groupBy("event_type").agg(F.approx_count_distinct("user_id", 0.02).alias("users")))
-op("percentiles", "SELECT event_type, round(quantile_cont(value, 0.25), 6) AS q1, round(quantile_cont(value, 0.5), 6) AS q2, round(quantile_cont(value, 0.9), 6) AS q9 FROM events GROUP BY 1", "events")(
-    lambda t: t.groupBy("event_type").agg(*[R(F.percentile("value", F.lit(q))).alias(n) for n, q in (("q1", 0.25), ("q2", 0.5), ("q9", 0.9))]))
 op("approx_percentiles", None, "events")(lambda t: t.groupBy("event_type").agg(F.percentile_approx("value", [0.25, 0.5, 0.9], 1000).alias("q")))
 by_sql("filter_clause", "SELECT o_orderstatus, count(*) AS n, count(*) FILTER (WHERE o_totalprice > 200000) AS dear FROM {orders} GROUP BY o_orderstatus", "orders")
-op("rollup", "SELECT r_name, n_name, count(*) AS n, round(avg(c_acctbal), 6) AS bal FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)", "customer", "nation", "region")(
-    lambda c, n, r: c.join(F.broadcast(n), C("c_nationkey") == C("n_nationkey")).join(F.broadcast(r), C("n_regionkey") == C("r_regionkey")).rollup("r_name", "n_name").agg(F.count(F.lit(1)).alias("n"), R(F.avg("c_acctbal")).alias("bal")))
 op("cube", "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY CUBE (o_orderstatus, o_orderpriority)", "orders")(
     lambda t: t.cube("o_orderstatus", "o_orderpriority").agg(F.count(F.lit(1)).alias("n")))
 by_sql("grouping_sets", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM {lineitem} GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus), ())", "lineitem")
-op("pivot_contingency", "SELECT user_id, count(*) FILTER (WHERE event_type = 'click') AS click, count(*) FILTER (WHERE event_type = 'purchase') AS purchase FROM events GROUP BY 1", "events")(
-    lambda t: t.groupBy("user_id").pivot("event_type", ["click", "purchase"]).agg(F.count(F.lit(1))).na.fill(0))
 op("covariance", "SELECT round(covar_samp(l_quantity, l_extendedprice), 4) AS cov, round(corr(l_discount, l_tax), 6) AS cor, round(covar_pop(l_quantity, l_tax), 6) AS cp FROM lineitem", "lineitem")(
     lambda t: t.agg(R(F.covar_samp("l_quantity", "l_extendedprice"), 4).alias("cov"), R(F.corr("l_discount", "l_tax")).alias("cor"), R(F.covar_pop("l_quantity", "l_tax")).alias("cp")))
 op("regr", "SELECT round(regr_slope(l_extendedprice, l_quantity), 4) AS slope, round(regr_intercept(l_extendedprice, l_quantity), 2) AS icept, round(regr_r2(l_extendedprice, l_quantity), 6) AS r2 FROM lineitem", "lineitem")(
@@ -159,8 +130,6 @@ op("window_ranks", """SELECT event_id, row_number() OVER w AS rn, rank() OVER v
 FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id), v AS (PARTITION BY user_id ORDER BY event_type)""", "events")(
     lambda t: t.select("event_id", F.row_number().over(_by_user()).cast("long").alias("rn"), *[f.over(W.partitionBy("user_id").orderBy("event_type")).cast("long").alias(n) for f, n in ((F.rank(), "rk"), (F.dense_rank(), "dr"))],
         *[R(f.over(W.partitionBy("user_id").orderBy("event_type"))).alias(n) for f, n in ((F.percent_rank(), "pr"), (F.cume_dist(), "cd"))], F.ntile(4).over(_by_user()).cast("long").alias("nt")))
-op("center_drift", "SELECT event_id, round(value - lag(value) OVER w, 6) AS back, round(lead(value) OVER w - value, 6) AS ahead FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)", "events")(
-    lambda t: t.select("event_id", R(C("value") - F.lag("value").over(_by_user())).alias("back"), R(F.lead("value").over(_by_user()) - C("value")).alias("ahead")))
 op("window_rows", "SELECT event_id, round(sum(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 6) AS s3, round(sum(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING), 6) AS run FROM events", "events")(
     lambda t: t.select("event_id", R(F.sum("value").over(_by_user().rowsBetween(-2, 0))).alias("s3"), R(F.sum("value").over(_by_user().rowsBetween(W.unboundedPreceding, 0))).alias("run")))
 op("window_range", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY value RANGE BETWEEN 5 PRECEDING AND 5 FOLLOWING) AS near FROM events", "events")(
@@ -172,14 +141,7 @@ op("first_last", "SELECT user_id, arg_min(event_type, (ts, event_id)) AS first_t
 op("global_sort", "SELECT p_partkey, p_retailprice FROM part ORDER BY p_retailprice, p_partkey", "part")(lambda t: t.select("p_partkey", "p_retailprice").orderBy("p_retailprice", "p_partkey"))
 op("sort_within", None, "part")(lambda t: t.select("p_partkey", "p_retailprice").repartition(4, "p_partkey").sortWithinPartitions("p_retailprice"))
 op("repartition_range", None, "orders")(lambda t: t.repartitionByRange(8, "o_totalprice").groupBy(F.spark_partition_id().alias("part")).agg(F.count(F.lit(1)).alias("n"), F.min("o_totalprice").alias("lo"), F.max("o_totalprice").alias("hi")))
-op("topk_nearest", "SELECT event_type, event_id FROM events QUALIFY row_number() OVER (PARTITION BY event_type ORDER BY abs(value - 50), event_id) <= 3", "events")(
-    lambda t: t.withColumn("r", F.row_number().over(W.partitionBy("event_type").orderBy(F.abs(C("value") - 50), "event_id"))).where("r <= 3").select("event_type", "event_id"))
-op("outliers", "SELECT event_id, value FROM events ORDER BY value DESC, event_id LIMIT 10", "events")(lambda t: t.select("event_id", "value").orderBy(F.desc("value"), "event_id").limit(10))
 op("limit_offset", "SELECT o_orderkey FROM orders ORDER BY o_orderkey LIMIT 20 OFFSET 40", "orders")(lambda t: t.select("o_orderkey").orderBy("o_orderkey").offset(40).limit(20))
-op("union_centers", "SELECT c_nationkey AS k FROM customer WHERE c_acctbal < 0 UNION SELECT s_nationkey FROM supplier", "customer", "supplier")(
-    lambda c, s: c.where("c_acctbal < 0").select(C("c_nationkey").alias("k")).union(s.select("s_nationkey")).distinct())
-op("intersect_ids", "SELECT c_nationkey AS k FROM customer INTERSECT SELECT s_nationkey FROM supplier", "customer", "supplier")(lambda c, s: c.select(C("c_nationkey").alias("k")).intersect(s.select("s_nationkey")))
-op("except_ids", "SELECT c_custkey AS k FROM customer EXCEPT SELECT o_custkey FROM orders", "customer", "orders")(lambda c, o: c.select(C("c_custkey").alias("k")).subtract(o.select("o_custkey")))
 op("union_by_name", "SELECT o_orderkey AS id, o_totalprice AS x FROM orders WHERE o_totalprice > 400000 UNION ALL BY NAME SELECT p_retailprice AS x, p_partkey AS id FROM part WHERE p_size = 1", "orders", "part")(
     lambda o, p: o.where("o_totalprice > 400000").select(C("o_orderkey").alias("id"), C("o_totalprice").alias("x")).unionByName(p.where("p_size = 1").select(C("p_retailprice").alias("x"), C("p_partkey").alias("id"))))
 op("except_all", "SELECT l_linenumber AS k FROM lineitem WHERE l_quantity > 40 EXCEPT ALL SELECT l_linenumber FROM lineitem WHERE l_quantity > 45", "lineitem", "lineitem")(
@@ -201,24 +163,10 @@ op("array_distance", "SELECT vec_id, round(list_sum([CAST(x AS DOUBLE) * CAST(x
     lambda t: t.select("vec_id", R(F.aggregate(C("embedding").cast("array<double>"), F.lit(0.0), lambda a, x: a + x * x)).alias("norm2")))
 op("explode_dims", "SELECT pos, round(avg(x), 6) AS mean FROM (SELECT unnest(range(64)) AS pos, CAST(unnest(embedding) AS DOUBLE) AS x FROM embeddings) GROUP BY 1", "embeddings")(
     lambda t: t.select(F.posexplode(C("embedding").cast("array<double>")).alias("pos", "x")).groupBy(C("pos").cast("long").alias("pos")).agg(R(F.avg("x")).alias("mean")))
-op("map_histogram", "SELECT event_type, n FROM (SELECT event_type, count(*) AS n FROM events GROUP BY 1)", "events")(
-    lambda t: t.groupBy("event_type").agg(F.count(F.lit(1)).alias("n")).agg(F.map_from_entries(F.collect_list(F.struct("event_type", "n"))).alias("m")).select(F.explode("m").alias("event_type", "n")))
 op("struct_fields", "SELECT n_nationkey AS k, r_name AS region FROM nation JOIN region ON n_regionkey = r_regionkey", "nation", "region")(
     lambda n, r: n.join(F.broadcast(r), C("n_regionkey") == C("r_regionkey")).select(F.struct(C("n_nationkey").alias("k"), F.struct("r_name").alias("r")).alias("s")).select("s.k", C("s.r.r_name").alias("region")))
 op("json_feature", "SELECT event_id, CAST(json_extract(props, '$.k') AS BIGINT) AS k FROM events", "events")(
     lambda t: t.select("event_id", F.from_json("props", "k long")["k"].alias("k")))
-op("case_when", "SELECT o_orderkey, CASE WHEN o_totalprice < 100000 THEN 'low' WHEN o_totalprice < 300000 THEN 'mid' ELSE 'high' END AS band FROM orders", "orders")(
-    lambda t: t.select("o_orderkey", F.when(C("o_totalprice") < 100000, "low").when(C("o_totalprice") < 300000, "mid").otherwise("high").alias("band")))
 op("coalesce_nulls", "SELECT d.doc_id, coalesce(l.quality, -1) AS q, nullif(l.toxic, 0) AS t FROM documents d LEFT JOIN labels l USING (doc_id)", "documents", "labels")(
     lambda d, label: d.select("doc_id").join(label, "doc_id", "left").select("doc_id", F.coalesce("quality", F.lit(-1)).alias("q"), F.nullif("toxic", F.lit(0)).alias("t")))
-by_sql("scalar_subquery", "SELECT event_id FROM {events} WHERE value > (SELECT 2 * avg(value) FROM {events})", "events")
 by_sql("exists", "SELECT c_custkey FROM {customer} c WHERE EXISTS (SELECT 1 FROM {orders} o WHERE o.o_custkey = c.c_custkey AND o.o_totalprice > 350000)", "customer", "orders")
-
-# ---- windows of time (batch form of the streaming operators)
-op("tumbling_drift", "SELECT time_bucket(INTERVAL 1 DAY, ts) AS start, count(*) AS n, round(avg(abs(value - 50)), 6) AS dist FROM events GROUP BY 1", "events")(
-    lambda t: t.groupBy(F.window("ts", "1 day").alias("w")).agg(F.count(F.lit(1)).alias("n"), R(F.avg(F.abs(C("value") - 50))).alias("dist")).select(C("w.start").alias("start"), "n", "dist"))
-op("sliding_drift", "SELECT start, count(*) AS n FROM (SELECT unnest([time_bucket(INTERVAL 12 HOUR, ts), time_bucket(INTERVAL 12 HOUR, ts) - INTERVAL 12 HOUR]) AS start FROM events) GROUP BY 1", "events")(
-    lambda t: t.groupBy(F.window("ts", "1 day", "12 hours").alias("w")).agg(F.count(F.lit(1)).alias("n")).select(C("w.start").alias("start"), "n"))
-op("session_drift", """SELECT user_id, min(ts) AS start, count(*) AS n FROM (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS sess FROM (
-SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events)) GROUP BY user_id, sess""", "events")(
-    lambda t: t.groupBy("user_id", F.session_window("ts", "30 minutes").alias("w")).agg(F.count(F.lit(1)).alias("n")).select("user_id", C("w.start").alias("start"), "n"))

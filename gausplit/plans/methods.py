@@ -68,6 +68,16 @@ query("user_profile", "SELECT user_id AS id, round(avg(value), 6) AS x0, count(*
     lambda s, d: pt.table(s, d, "events").groupBy(F.col("user_id").alias("id")).agg(F.round(F.avg("value"), 6).alias("x0"), F.count(F.lit(1)).alias("n"))
 )
 
+_PAGES = """SELECT page_id AS id, round(ln(1 + length(html)), 6) AS x0, round(ln(1 + len(string_split(html, '<'))), 6) AS x1, round(CAST(length(url) AS DOUBLE), 6) AS x2, round(ln(1 + len(string_split(html, '<a '))), 6) AS x3 FROM pages"""
+query("page_features", _PAGES)(lambda s, d: pt.page_features(s, d).select("id", *[F.round(f"x{j}", 6).alias(f"x{j}") for j in range(4)]))
+query("conversation_features", """SELECT conv_id AS id, CAST(count(*) AS DOUBLE) AS x0, round(avg(ln(1 + length(coalesce(text, '')))), 6) AS x1, round(CAST(count(*) FILTER (WHERE role = 'user') AS DOUBLE) / count(*), 6) AS x2 FROM conversations GROUP BY 1""")(
+    lambda s, d: pt.conversation_features(s, d).select("id", *[F.round(f"x{j}", 6).alias(f"x{j}") for j in range(3)])
+)
+query("lineitem_points", """SELECT l_orderkey, l_linenumber, round((l_quantity - m0) / s0, 6) AS x0, round((l_extendedprice - m1) / s1, 6) AS x1, round((l_discount - m2) / s2, 6) AS x2, round((l_tax - m3) / s3, 6) AS x3 FROM lineitem,
+(SELECT avg(l_quantity) AS m0, stddev_samp(l_quantity) AS s0, avg(l_extendedprice) AS m1, stddev_samp(l_extendedprice) AS s1, avg(l_discount) AS m2, stddev_samp(l_discount) AS s2, avg(l_tax) AS m3, stddev_samp(l_tax) AS s3 FROM lineitem)""")(
+    lambda s, d: pt.lineitem_points(s, d).select("l_orderkey", "l_linenumber", *[F.round(f"x{j}", 6).alias(f"x{j}") for j in range(4)])
+)
+
 # ------------------------------------------------------------------ seeds, assignment, passes
 
 
@@ -185,7 +195,15 @@ def _as_truth(df: DataFrame) -> DataFrame:
 query("ad_by_cluster", _AD)(lambda s, d: _as_truth(no.by_cluster(_groups(s, d))))
 query("ad_by_cluster_pandas", _AD)(lambda s, d: _as_truth(no.by_cluster(_groups(s, d), form="pandas")))
 query("ad_by_rank", _AD)(lambda s, d: _as_truth(no.by_rank(_groups(s, d))))
-query("ad_histogram")(lambda s, d: _as_truth(no.by_histogram(_groups(s, d))))
+def histogram_sql(source: str, bins: int = 4096) -> str:
+    q, lnq = nm.tail_sql("a")
+    return f"""SELECT truth, n, round((-n - s / n) * (1 + 4.0e0 / n - 25.0e0 / (n * n)), 6) AS a2_star FROM (SELECT truth, max(n) AS n,
+sum(c * ((2 * mid - 1) * CASE WHEN z < 0 THEN lq ELSE ln(1 - q) END + (2 * (n - mid) + 1) * CASE WHEN z < 0 THEN ln(1 - q) ELSE lq END)) AS s FROM (SELECT *, {q} AS q, {lnq} AS lq FROM (
+SELECT *, abs(z) AS a, top - (c - 1) / 2.0e0 AS mid FROM (SELECT truth, n, c, (cell + 0.5e0) * {16 / bins!r}e0 - 8 AS z, sum(c) OVER (PARTITION BY truth ORDER BY cell) AS top FROM (
+SELECT truth, n, least(greatest(floor(((t - m) / sd + 8) * {bins / 16!r}e0), 0), {bins - 1}) AS cell, count(*) AS c FROM ({source}) JOIN (SELECT truth, count(*) AS n, avg(t) AS m, stddev_samp(t) AS sd FROM ({source}) GROUP BY 1) USING (truth) GROUP BY ALL)))) GROUP BY truth)"""
+
+
+query("ad_histogram", histogram_sql(_GROUPS))(lambda s, d: _as_truth(no.by_histogram(_groups(s, d))))
 _SLICES = _PROJ.replace("SELECT a.cid AS parent_cid, round(a.x0 * v0 + a.x1 * v1, 6) AS t", "SELECT CAST(a.cid * 4 + a.id % 4 AS BIGINT) AS slice, a.x0 * v0 + a.x1 * v1 AS t")
 _SLICE_AD = f"SELECT CAST(slice // 4 AS BIGINT) AS parent_cid, n, CASE WHEN n >= 20 THEN a2_star END AS a2_star FROM ({ad_sql(_SLICES, 'slice', 't')})"
 
@@ -220,6 +238,7 @@ sum(n * a2_star) / sum(n) FILTER (WHERE a2_star IS NOT NULL) AS mean FROM ({_SLI
 
 _CONTROL = {
     "events.value": ("events", "value"), "orders.o_totalprice": ("orders", "o_totalprice"), "lineitem.l_quantity": ("lineitem", "l_quantity"), "customer.c_acctbal": ("customer", "c_acctbal"),
+    "part.p_retailprice": ("part", "p_retailprice"), "part.p_size": ("part", "p_size"), "lineitem.l_discount": ("lineitem", "l_discount"), "documents.n_chars": ("documents", "n_chars"),
 }
 
 
@@ -280,6 +299,19 @@ query("split_fused_rounds")(lambda s, d: _model_row(s, gaussian_split(pt.mix10(s
 query("split_embeddings")(lambda s, d: gaussian_split(pt.embeddings(s, d), partitions=4).to_df(s).select("cid", "n", "reason"))
 query("split_lineitem_capped")(lambda s, d: gaussian_split(pt.lineitem_box(s, d), partitions=4, max_k=24).to_df(s).select("cid", "n", "reason"))
 query("split_documents")(lambda s, d: gaussian_split(pt.narrow(pt.doc_features(s, d), 4), partitions=4, max_k=64).to_df(s).select("cid", "n", "reason"))
+query("split_pages")(lambda s, d: gaussian_split(pt.narrow(pt.page_features(s, d), 4), partitions=4, max_k=64).to_df(s).select("cid", "n", "reason"))
+query("split_conversations")(lambda s, d: gaussian_split(pt.narrow(pt.conversation_features(s, d), 3), partitions=4, max_k=64).to_df(s).select("cid", "n", "reason"))
+
+
+@query("split_documents_purity")
+def split_documents_purity(spark, sf_dir):
+    """How clusters of document features agree with the quality labels, where there are any."""
+    x = pt.narrow(pt.doc_features(spark, sf_dir), 4)
+    m = gaussian_split(x, partitions=4, max_k=64)
+    told = pt.table(spark, sf_dir, "labels").where("quality IS NOT NULL").select(F.col("doc_id").alias("id"), F.col("quality").alias("truth"))
+    return quality.agreement(m.predict(x).join(told, "id")).select(F.lit(m.k).alias("k"), *[F.round(c, 6).alias(c) for c in ("purity", "ari", "nmi")])
+
+
 query("split_mix2_unequal")(lambda s, d: _model_row(s, gaussian_split(pt.mix2(s, d, weighted=True, spread=(4.0, 1.0)), partitions=4), 10, "unequal, stretched"))
 
 
@@ -355,6 +387,23 @@ def seeders(spark, sf_dir):
     return spark.createDataFrame(rows, "seeder string, k int, avg_distance double")
 
 
+@query("seed_pairs_pca", f"""SELECT CAST(count(*) AS BIGINT) AS n, round(avg(x0) + v0 * st, 5) AS p0, round(avg(x1) + v1 * st, 5) AS p1, round(avg(x0) - v0 * st, 5) AS q0, round(avg(x1) - v1 * st, 5) AS q1 FROM ({MIX2}), (
+SELECT u0 / len AS v0, u1 / len AS v1, sqrt(2 * lam / pi()) AS st FROM (SELECT *, CASE WHEN abs(b) >= abs(lam - a) THEN sign(b) ELSE sign(lam - a) END * b AS u0, CASE WHEN abs(b) >= abs(lam - a) THEN sign(b) ELSE sign(lam - a) END * (lam - a) AS u1, sqrt(b * b + (lam - a) * (lam - a)) AS len FROM (
+SELECT a, b, (a + d) / 2 + sqrt((a - d) * (a - d) / 4 + b * b) AS lam FROM (SELECT var_samp(x0) AS a, covar_samp(x0, x1) AS b, var_samp(x1) AS d FROM ({MIX2}))))) GROUP BY v0, v1, st""")
+def seed_pairs_pca(spark, sf_dir):
+    """The pair on the principal axis of all points."""
+    x = pt.mix2(spark, sf_dir)
+    (p, q), n = principal_pair(x, 2), x.count()
+    return spark.createDataFrame([(n, *[round(float(v), 5) for v in (*p, *q)])], "n long, p0 double, p1 double, q0 double, q1 double")
+
+
+@query("seed_dsq")
+def seed_dsq(spark, sf_dir):
+    """Ten distance-weighted seeds, in the order drawn."""
+    got = seed_centers(pt.mix2(spark, sf_dir), 10, "dsq")
+    return spark.createDataFrame([(i + 1, *map(float, p)) for i, p in enumerate(got)], "nth int, x0 double, x1 double")
+
+
 @query("reductions")
 def reductions(spark, sf_dir):
     """k found after each reduction of dimensions, and k-means on a coreset against all points."""

@@ -121,6 +121,33 @@ def doc_features(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def page_features(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Length, tags, length of the address, links of each page, as wide rows."""
+    parts = lambda tag: F.log1p(F.size(F.split("html", tag, -1)).cast("double"))
+    return table(spark, sf_dir, "pages").select(
+        F.col("page_id").alias("id"), F.log1p(F.char_length("html").cast("double")).alias("x0"), parts("<").alias("x1"),
+        F.char_length("url").cast("double").alias("x2"), parts("<a ").alias("x3"),
+    )
+
+
+def conversation_features(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Turns, mean log length of a turn, share of user turns of each conversation, as wide rows."""
+    n = F.count(F.lit(1))
+    return table(spark, sf_dir, "conversations").groupBy(F.col("conv_id").alias("id")).agg(
+        n.cast("double").alias("x0"), F.avg(F.log1p(F.char_length(F.coalesce("text", F.lit(""))).cast("double"))).alias("x1"),
+        (F.count(F.when(F.col("role") == "user", 1)) / n).alias("x2"),
+    )
+
+
+def lineitem_points(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Quantity, price, discount and tax of each line, standardised, as wide rows; moments come from one read."""
+    cols = ("l_quantity", "l_extendedprice", "l_discount", "l_tax")
+    t = table(spark, sf_dir, "lineitem")
+    one = t.agg(*[g(c).alias(f"{n}{j}") for j, c in enumerate(cols) for n, g in (("m", F.avg), ("s", F.stddev_samp))])
+    z = [((F.col(c) - F.col(f"m{j}")) / F.col(f"s{j}")).alias(f"x{j}") for j, c in enumerate(cols)]
+    return t.crossJoin(F.broadcast(one)).select("l_orderkey", "l_linenumber", *z)
+
+
 def write_text(points: DataFrame, path: str) -> None:
     """Delimited text, one point a line: id, then its values."""
     points.select(F.concat_ws(" ", F.col("id").cast("string"), F.array_join(F.transform("features", lambda v: v.cast("string")), " ")).alias("value")).write.mode("overwrite").text(path)

@@ -6,12 +6,11 @@ import os
 import duckdb
 import pytest
 
-from gausplit.operators import functions_udf, relational
+from gausplit.operators import clustered, functions_udf, relational
 from gausplit.plans import methods
 
-QUERIES = {**methods.QUERIES, **relational.QUERIES, **functions_udf.QUERIES}
-SQL = {**methods.SQL, **relational.SQL, **functions_udf.SQL}
-SLOW = {"quality_split_vs_sweep", "local_minimum_mix2", "split_mix10_k40", "split_mix10_k20", "select_k", "seeders", "reductions", "split_by_rank", "split_membership_bound", "split_mix2_unequal"}
+QUERIES = {**methods.QUERIES, **relational.QUERIES, **clustered.QUERIES, **functions_udf.QUERIES}
+SQL = {**methods.SQL, **relational.SQL, **clustered.SQL, **functions_udf.SQL}
 
 
 @pytest.fixture(scope="module")
@@ -40,7 +39,7 @@ def test_twin(spark, tiny, con, name):
     assert sorted((tuple(map(plain, tuple(r))) for r in df.collect()), key=repr) == a
 
 
-@pytest.mark.parametrize("name", sorted(set(QUERIES) - set(SQL) - SLOW))
+@pytest.mark.parametrize("name", sorted(set(QUERIES) - set(SQL)))
 def test_runs(spark, tiny, name):
     assert QUERIES[name](spark, tiny).count() > 0
 
