@@ -5,6 +5,7 @@ Twins see p (points), c (ten seeds), a (points with cid and d2), b (the same wit
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
@@ -13,7 +14,9 @@ from pyspark.sql import functions as F
 
 from gausplit.lloyd import Centers, assign
 from gausplit.plans import methods as me
+from gausplit.plans.scratch import root
 from gausplit.sources import points as pt
+from gausplit.streaming import scoring as sc
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
@@ -146,3 +149,38 @@ op("sliding_drift", "SELECT start, count(*) AS n, round(avg(sqrt(d2)), 6) AS dis
 op("session_drift", """SELECT user_id, min(ts) AS start, count(*) AS n, round(avg(sqrt(d2)), 6) AS dist FROM (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts, id) AS sess FROM (
 SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, id) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM e)) GROUP BY user_id, sess""")(
     lambda w: w.e().groupBy("user_id", F.session_window("ts", "30 minutes").alias("w")).agg(F.count(F.lit(1)).alias("n"), R(F.avg(F.sqrt("d2"))).alias("dist")).select("user_id", C("w.start").alias("start"), "n", "dist"))
+
+# ---- streams: the events table as a stream of points, worked off until it is exhausted
+
+
+def _stream(w: Views) -> DataFrame:
+    """Points with ts, read as a file stream."""
+    path = f"{w.sf_dir}/events.parquet"
+    events = w.spark.readStream.schema(w.spark.read.parquet(path).schema).parquet(f"{path}*")  # a pattern: the path may be one file
+    events = events.withColumn("ts", C("ts").cast("timestamp"))
+    return pt.mixture(events, "event_id", 10, 2, 3.0, carry=("ts",))
+
+
+def _append(w: Views, stream: DataFrame, name: str) -> DataFrame:
+    """What an appending stream wrote: Parquet in the shared folder, with its checkpoint beside it."""
+    at = f"{root(w.spark)}/{w.spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
+    stream.writeStream.format("parquet").option("path", f"{at}/out").option("checkpointLocation", f"{at}/state").trigger(availableNow=True).start().awaitTermination()
+    return w.spark.read.schema(stream.schema).parquet(f"{at}/out")
+
+
+def _table(w: Views, stream: DataFrame, name: str, mode: str) -> DataFrame:
+    """What a stream of a few rows (windows, centers) gave, as a table in memory."""
+    name = f"{name}_{uuid.uuid4().hex}"
+    at = f"{root(w.spark)}/{w.spark.sparkContext.applicationId}/{name}"
+    stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", at).trigger(availableNow=True).start().awaitTermination()
+    return w.spark.table(name)
+
+
+op("stream_score", "SELECT id, cid, round(d2, 6) AS d2 FROM a")(
+    lambda w: _append(w, sc.score(_stream(w), w.centers).select("id", "cid", R("d2").alias("d2")), "stream-score"))
+op("stream_drift", "SELECT time_bucket(INTERVAL 1 DAY, ts) AS start, count(*) AS n, round(avg(sqrt(d2)), 6) AS dist FROM e GROUP BY 1")(
+    lambda w: _table(w, sc.drift(sc.score(_stream(w), w.centers)), "drift", "complete").select(C("start").cast("timestamp_ntz").alias("start"), "n", R("avg_distance").alias("dist")))
+op("stream_distinct", "SELECT id FROM p")(
+    lambda w: _append(w, sc.distinct_points(_stream(w).select("id", "ts").unionByName(_stream(w).select("id", "ts")), "400 days").select("id"), "stream-distinct"))
+op("stream_centers", "SELECT cid, count(*) AS n, round(avg(x0), 6) AS x0, round(avg(x1), 6) AS x1 FROM a GROUP BY 1")(
+    lambda w: _table(w, sc.minibatch_centers(sc.score(_stream(w), w.centers)), "centers", "update").groupBy("cid").agg(F.max("n").alias("n"), F.max_by("pos", "n").alias("p")).select("cid", "n", R(C("p")[0]).alias("x0"), R(C("p")[1]).alias("x1")))

@@ -57,11 +57,11 @@ def agreement(assigned: DataFrame, label: str = "truth") -> DataFrame:
     sb = b.agg(F.sum(pair(F.col("b"))).alias("sj"), F.collect_list("b").alias("lb"))
     h = lambda c: F.aggregate(c, F.lit(0.0), lambda acc, x: acc - x / F.col("m") * F.log(x / F.col("m")))
     one = s.crossJoin(sa).crossJoin(sb)
-    expect = F.col("si") * F.col("sj") / pair(F.col("m"))
+    expect = F.coalesce(F.try_divide(F.col("si") * F.col("sj"), pair(F.col("m"))), F.lit(0.0))
     return one.select(
         (F.col("top") / F.col("m")).alias("purity"),
-        ((F.col("ij") - expect) / ((F.col("si") + F.col("sj")) / 2 - expect)).alias("ari"),
-        (F.col("mi") / F.sqrt(h(F.col("la")) * h(F.col("lb")))).alias("nmi"),
+        F.try_divide(F.col("ij") - expect, (F.col("si") + F.col("sj")) / 2 - expect).alias("ari"),  # null: nothing to agree on
+        F.try_divide("mi", F.sqrt(h(F.col("la")) * h(F.col("lb")))).alias("nmi"),
     )
 
 

@@ -28,10 +28,10 @@ def _slice_sql(key: str, at: int) -> str:
     return f"CAST(CAST('0x' || substr(md5({key}), {at}, 8) AS BIGINT) AS DOUBLE)"
 
 
-def mixture(carrier: DataFrame, id_col: str, k: int, dims: int, sigma: float = 1.0, salt: str = "m", spread: tuple[float, ...] | None = None, weighted: bool = False) -> DataFrame:
+def mixture(carrier: DataFrame, id_col: str, k: int, dims: int, sigma: float = 1.0, salt: str = "m", spread: tuple[float, ...] | None = None, weighted: bool = False, carry: tuple[str, ...] = ()) -> DataFrame:
     """k Gaussian clusters with centers uniform in [0, 100]^dims, one point for each id.
 
-    ``spread`` stretches single axes; ``weighted`` gives component c a weight proportional to c + 1.
+    ``spread`` stretches single axes; ``weighted`` gives component c a weight proportional to c + 1; ``carry``: columns to keep.
     """
     i = F.col(id_col).cast("long")
     u = _slice(F.concat_ws("|", F.col("id").cast("string"), F.lit("comp"), F.lit(salt)), 1) / F.lit(4294967296.0)
@@ -43,8 +43,8 @@ def mixture(carrier: DataFrame, id_col: str, k: int, dims: int, sigma: float = 1
     else:
         comp = F.floor(u * k).cast("int")
     # Ids are dealt first, so that the expressions run in all slots whatever the carrier's files are.
-    ids = carrier.select(i.alias("id")).repartition(carrier.sparkSession.sparkContext.defaultParallelism, "id")
-    base = ids.select("id", comp.cast("int").alias("truth"))
+    ids = carrier.select(i.alias("id"), *carry).repartition(carrier.sparkSession.sparkContext.defaultParallelism, "id")
+    base = ids.select("id", *carry, comp.cast("int").alias("truth"))
     values = []
     for d in range(dims):
         noise = F.concat_ws("|", F.col("id").cast("string"), F.lit(str(d)), F.lit(salt))
@@ -52,7 +52,7 @@ def mixture(carrier: DataFrame, id_col: str, k: int, dims: int, sigma: float = 1
         g = F.sqrt(-2 * F.log((u1 + 1) / 4294967297.0)) * F.cos(2 * F.pi() * u2 / 4294967296.0)
         center = 100 * _slice(F.concat_ws("|", F.col("truth").cast("string"), F.lit(str(d)), F.lit("center"), F.lit(salt)), 1) / 4294967296.0
         values.append(F.round(center + sigma * (spread[d] if spread else 1.0) * g, 6))
-    return base.select("id", F.array(*values).alias("features"), "truth")
+    return base.select("id", *carry, F.array(*values).alias("features"), "truth")
 
 
 def mixture_sql(table_name: str, id_col: str, k: int, dims: int, sigma: float = 1.0, salt: str = "m") -> str:
