@@ -55,7 +55,7 @@ def scope() -> Iterator[list[str]]:
     try:
         yield held
     finally:
-        _scopes.remove(held)
+        _scopes[:] = [s for s in _scopes if s is not held]
 
 
 def drop(spark: SparkSession, paths: list[str]) -> None:

@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gausplit.llm import bytekit as bk
-from gausplit.llm.common import cut, read
+from gausplit.llm.common import cut, drop, read, same, scope
 from gausplit.llm.components import components
 
 U = np.uint64
@@ -456,8 +456,11 @@ def jaccard_components(docs: DataFrame, words: int = WORDS, percent: int = PERCE
 
     n_links counts the different sets a text's set links with; its exact copies are not counted.
     """
-    every, sets = texts_and_sets(docs, words, percent)
-    sets = thin(sets, percent)
+    with scope() as first:
+        every, sets = texts_and_sets(docs, words, percent)
+    with scope() as second:
+        sets = thin(sets, percent)
+    drop(docs.sparkSession, [first[1], second[0]])  # what thinning read, and its answers
     linked = family_links(sets, percent, family)
     label = components(linked.select(F.col("sid").alias("a"), F.col("root").alias("b")))
     degree = linked.groupBy("sid").agg(F.sum("n_links").alias("n_links"))
@@ -480,15 +483,16 @@ def jaccard_components(docs: DataFrame, words: int = WORDS, percent: int = PERCE
 
 def one_of_each(docs: DataFrame, **options) -> DataFrame:
     """One row of every component, all columns as they were: of those with the smallest doc_id the one with the
-    smallest text hash; rows without words each stay once an id. Rows are told apart by position, not by id."""
+    smallest text hash. Texts without words stay. Rows that repeat an id and a text stay once."""
+    th = F.xxhash64("text").alias("th")
+    key = docs.select(F.struct(F.col("doc_id").isNull().alias("none"), F.col("doc_id").alias("i"), th).alias("doc_id"), "text")
+    found = jaccard_components(key, **options).where("n_shingles = 0 OR doc_id = component_id")
+    stay = cut(found.groupBy("doc_id.i", "doc_id.th").agg(F.count(F.lit(1)).alias("m")), "join-stay")
     row = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
-    key = cut(docs.select(row.alias("row"), "doc_id", "text").withColumn("rid", F.monotonically_increasing_id()), "one-rows")
-    found = jaccard_components(key.select(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", F.xxhash64("text").alias("th"), "rid").alias("doc_id"), "text"), **options)
-    own = F.col("doc_id")
-    stay = found.where((F.col("n_shingles") > 0) & (own == F.col("component_id"))).select(own["rid"].alias("rid"))
-    bare = found.where("n_shingles = 0").select(own["rid"].alias("rid"), own["doc_id"].alias("i"), own["th"].alias("th"))
-    stay = stay.unionByName(bare.dropDuplicates(["i", "th"]).select("rid"))
-    return key.join(stay, "rid", "left_semi").select("row.*")
+    t = docs.select(row.alias("row"), F.col("doc_id").alias("i"), th).alias("t")
+    rows = lambda m: t.join(stay.where(m).alias("s"), same("t", "s", "i", "th"), "left_semi")
+    # Only the few rows that come twice are dealt by their key.
+    return rows("m = 1").unionByName(rows("m > 1").dropDuplicates(["i", "th"])).select("row.*")
 
 
 def op4_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
