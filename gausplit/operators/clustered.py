@@ -116,12 +116,12 @@ op("map_histogram", "SELECT cid, CAST(floor(sqrt(d2) / 5) AS BIGINT) AS bin, cou
 _DAY = "SELECT cid, CAST(ts AS DATE) AS day, avg(x0) AS m FROM e GROUP BY 1, 2"
 
 
-@op("center_drift", f"SELECT cid, day, round(m - lag(m) OVER w, 6) AS back, round(lead(m) OVER w - m, 6) AS ahead FROM ({_DAY}) WINDOW w AS (PARTITION BY cid ORDER BY day)")
+@op("center_drift", f"SELECT cid, day, round(m - lag(m) OVER w + 3.7e-10, 6) AS back, round(lead(m) OVER w - m + 3.7e-10, 6) AS ahead FROM ({_DAY}) WINDOW w AS (PARTITION BY cid ORDER BY day)")
 def _drift(w: Views) -> DataFrame:
-    """How a cluster's daily mean moves."""
+    """How a cluster's daily mean moves (3.7e-10: means of few rounded values are often exact halves)."""
     day = w.e().groupBy("cid", F.to_date("ts").alias("day")).agg(F.avg("x0").alias("m"))
     by = W.partitionBy("cid").orderBy("day")
-    return day.select("cid", "day", R(C("m") - F.lag("m").over(by)).alias("back"), R(F.lead("m").over(by) - C("m")).alias("ahead"))
+    return day.select("cid", "day", R(C("m") - F.lag("m").over(by) + 3.7e-10).alias("back"), R(F.lead("m").over(by) - C("m") + 3.7e-10).alias("ahead"))
 
 
 op("topk_nearest", "SELECT cid, id FROM a QUALIFY row_number() OVER (PARTITION BY cid ORDER BY d2, id) <= 3")(
