@@ -28,6 +28,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -39,6 +40,7 @@ U = np.uint64
 WORDS = 5
 PERCENT = 75
 FAMILY = 3_000
+BLOCK = 10 << 20
 
 
 def shingle_sets(b: np.ndarray, o: np.ndarray, k: int = WORDS) -> tuple[np.ndarray, np.ndarray]:
@@ -103,6 +105,16 @@ def _unpack(blob: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return x, owner, times
 
 
+def _blocks(off: np.ndarray) -> Iterator[tuple[int, int]]:
+    """Runs of at most 8,192 rows and ``BLOCK`` bytes (a longer row stands alone), given the rows' offsets."""
+    at, n = 0, len(off) - 1
+    while at < n:
+        to = max(at + 1, int(np.searchsorted(off, off[at] + BLOCK, "right")) - 1)
+        to = min(to, at + 8192)
+        yield at, to
+        at = to
+
+
 def _spread(block: int, x: np.ndarray, owner: np.ndarray, bits: int, docs: bytes) -> Iterator[pa.RecordBatch]:
     """One block's shingles as one packed array a bucket, each shingle once; the block's own rows, and who has the
     shingles that several of its sets have, under a negative bucket."""
@@ -146,7 +158,7 @@ def _groups(stream: Iterator[pa.RecordBatch], column: str) -> Iterator[list[dict
 def _answer(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Of each bucket: for each block its shingles that more than one set has, and how many have them.
 
-    A shingle of every text comes once a block of 8,192 texts.
+    A shingle of every text comes once a block of at most 8,192 texts.
     """
     for rows in _groups(stream, "bucket"):
         if rows[0]["bucket"] < 0:
@@ -218,26 +230,28 @@ def texts_and_sets(docs: DataFrame, words: int, percent: int) -> tuple[DataFrame
 
         block = TaskContext.get().partitionId() << 24
         for batch in stream:
-            for at in range(0, len(batch), 8192):
-                part = batch.slice(at, 8192)
-                buf, off = bk.texts(part.column("text"))
+            buf, off = bk.texts(batch.column("text"))
+            for at, to in _blocks(off):
+                part = batch.slice(at, to - at)
                 xs, ns, ones, twos = [], [], [], []
-                for _, _, b, o in bk.chunks(buf, off):
+                for _, _, b, o in bk.chunks(buf[off[at] : off[to]], off[at : to + 1] - off[at]):
                     x, first = shingle_sets(b, o, words)
                     one, two = digests(x, first)
                     xs.append(x), ns.append(np.diff(first)), ones.append(one), twos.append(two)
                 x, doc = np.concatenate(xs), np.zeros(len(part), _DOC)
+                del xs
                 doc["n"], doc["d1"], doc["d2"] = (np.concatenate(c) for c in (ns, ones, twos))
                 _, rep, inv = np.unique(doc[["d1", "d2"]], return_index=True, return_inverse=True)
                 doc["rep"] = rep[inv]  # copies within the block speak once
-                owner = np.repeat(np.arange(len(doc)), doc["n"])
-                speak = doc["rep"][owner] == owner
+                owner = np.repeat(np.arange(len(doc), dtype=np.uint16), doc["n"])
+                speak = np.repeat(doc["rep"] == np.arange(len(doc)), doc["n"])
+                x, owner = x[speak], owner[speak]
                 sink = pa.BufferOutputStream()
                 with pa.ipc.new_stream(sink, pa.schema([("doc_id", part.schema.field("doc_id").type)])) as w:
                     w.write_batch(pa.RecordBatch.from_arrays([part.column("doc_id")], names=["doc_id"]))
                 head = sink.getvalue().to_pybytes()
                 docs_blob = len(head).to_bytes(8, "little") + head + doc.tobytes()
-                yield from _spread(block, x[speak], owner[speak], bits, docs_blob)
+                yield from _spread(block, x, owner, bits, docs_blob)
                 block += 1
 
     def split(blob: bytes) -> tuple[pa.Array, np.ndarray]:
@@ -287,14 +301,15 @@ def thin(sets: DataFrame, percent: int) -> DataFrame:
 
         block = TaskContext.get().partitionId() << 24
         for batch in stream:
-            for at in range(0, len(batch), 8192):
-                part = batch.slice(at, 8192)
+            size = pc.binary_length(batch.column("shingles")).to_numpy(zero_copy_only=False)
+            for at, to in _blocks(np.concatenate([[0], np.cumsum(size, dtype=np.int64)])):
+                part = batch.slice(at, to - at)
                 d = np.zeros(len(part), _DOC)
                 d["n"] = part.column("n").to_numpy()
                 d["d1"], d["d2"] = (part.column(c).to_numpy().view(U) for c in ("d1", "d2"))
                 arrays = [np.frombuffer(x.as_py(), U) for x in part.column("shingles")]
                 x = np.concatenate(arrays) if arrays else np.zeros(0, U)
-                yield from _spread(block, x, np.repeat(np.arange(len(d)), [len(a) for a in arrays]), bits, d.tobytes())
+                yield from _spread(block, x, np.repeat(np.arange(len(d), dtype=np.uint16), [len(a) for a in arrays]), bits, d.tobytes())
                 block += 1
 
     def sets_of(stream: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
