@@ -14,6 +14,9 @@ from pyspark.sql import functions as F
 WORD = r"[^\x20\x09-\x0D]+"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
+#: Whether a finished execution removes its shuffle files.
+_CLEAN = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
 _own_scratch: dict[str, str] = {}
 _scopes: list[list[str]] = []
 
@@ -36,12 +39,18 @@ def cut(df: DataFrame, name: str) -> DataFrame:
     """Write ``df`` as Parquet in the shared folder and read it back: lineage ends here.
 
     A lost executor re-reads the files; nothing upstream runs again. The files live until
-    :func:`release` or until the folder's owner clears it.
+    :func:`release` or until the folder's owner clears it; the shuffle files that led to them
+    go as soon as the table is written, not when the driver next collects garbage.
     """
     spark = df.sparkSession
     path = f"{scratch_root(spark)}/{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
     schema = df.schema
-    df.write.parquet(path)
+    before = spark.conf.get(_CLEAN, "false")
+    spark.conf.set(_CLEAN, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(_CLEAN, before)
     for held in _scopes:
         held.append(path)
     return spark.read.schema(schema).parquet(path)
