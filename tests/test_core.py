@@ -380,3 +380,22 @@ def test_plans(spark, tiny):
     assert slices._jdf.queryExecution().executedPlan().toString().count("Exchange") == given
     scan = spark.read.parquet(f"{tiny}/lineitem.parquet").where("l_quantity < 5").select("l_orderkey")._jdf.queryExecution().executedPlan().toString()
     assert "PushedFilters" in scan and "ReadSchema: struct<l_orderkey:bigint,l_quantity:double>" in scan
+
+
+# ------------------------------------------------------------------ points in packed rows, mixtures by vectors
+
+
+def test_vector_md5_is_md5():
+    import hashlib
+
+    import pyarrow as pa
+
+    from gausplit.sources.md5 import Texts
+
+    ids = [0, 7, -1, 10**6, 2**63 - 1, -(2**63), None, *range(95, 105), *range(20_000)]
+    for tail in ("comp|m", "3|n", "x" * 34):
+        a, b = Texts(pa.array(ids, pa.int64())).slices(tail)
+        want = [hashlib.md5((tail if i is None else f"{i}|{tail}").encode()).hexdigest() for i in ids]
+        assert a.tolist() == [int(w[:8], 16) for w in want] and b.tolist() == [int(w[8:16], 16) for w in want]
+    with pytest.raises(ValueError):
+        Texts(pa.array([1])).slices("x" * 60)
