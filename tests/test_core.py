@@ -399,3 +399,38 @@ def test_vector_md5_is_md5():
         assert a.tolist() == [int(w[:8], 16) for w in want] and b.tolist() == [int(w[8:16], 16) for w in want]
     with pytest.raises(ValueError):
         Texts(pa.array([1])).slices("x" * 60)
+
+
+@settings(max_examples=30, deadline=None)
+@given(st.integers(1, 400), st.integers(1, 5), st.integers(0, 1000), st.booleans())
+def test_nearest_in_boxes_is_nearest(k, dims, seed, grid):
+    rng = np.random.default_rng(seed)
+    draw = (lambda n: rng.integers(0, 6, (n, dims)).astype(float)) if grid else (lambda n: 100 * rng.random((n, dims)))
+    c, x = draw(k), draw(1500)
+    x = x[kn.box_order(x)]
+    for got, want in zip(kn.nearest_in_boxes(x, c), kn.nearest(x, c), strict=True):
+        assert (got == want).all()
+
+
+def test_packed_points_give_the_same_passes(spark):
+    x, c = blobs(8, 400)
+    df = frame(spark, x)
+    rows = ll.pack(df)
+    cs = ll.Centers(np.arange(1, 101), x[::32])
+    assert rows.count() == df.rdd.getNumPartitions()
+    a, b = ll.refine_and_propose(df, cs, 3), ll.refine_and_propose(rows, cs, 3)
+    assert (a.n == b.n).all() and np.allclose(a.pos, b.pos, rtol=1e-13, atol=0)
+    assert [[v.tolist() for v in p if v is not None] for p in a.picks] == [[v.tolist() for v in p if v is not None] for p in b.picks]
+    pairs = {1: (c[0], c[1]), 2: (c[2], c[3])}
+    for f in (lambda d: no.by_partition(d, cs, pairs), lambda d: no.project(d, cs, pairs)):
+        ta, tb = (sorted((tuple(r) for r in f(d).collect()), key=repr) for d in (df, rows))
+        assert len(ta) == len(tb) and all(u[0] == v[0] and u[-1] == pytest.approx(v[-1]) for u, v in zip(ta, tb, strict=True))
+
+
+def test_statistic_by_group_of_null_keys_and_no_spread(spark):
+    rows = [("a", float(v)) for v in np.random.default_rng(0).normal(size=50)] + [("b", 1.0)] * 5 + [(None, float(v)) for v in range(30)] + [("c", 2.0)]
+    got = {r["g"]: r for r in nm.ad_by_group(spark.createDataFrame(rows, "g string, t double"), "g", "t").collect()}
+    assert {g: r["n"] for g, r in got.items()} == {"a": 50, "b": 5, None: 30, "c": 1}
+    assert got["b"]["a2_star"] is None and got["c"]["a2_star"] is None
+    for g in ("a", None):
+        assert got[g]["a2_star"] == pytest.approx(nm.anderson_darling([t for h, t in rows if h == g]))
