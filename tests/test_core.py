@@ -434,3 +434,13 @@ def test_statistic_by_group_of_null_keys_and_no_spread(spark):
     assert got["b"]["a2_star"] is None and got["c"]["a2_star"] is None
     for g in ("a", None):
         assert got[g]["a2_star"] == pytest.approx(nm.anderson_darling([t for h, t in rows if h == g]))
+
+
+def test_cost_columns_are_the_model(spark):
+    ks = [*range(1, 70), 1023, 1024, 1025, 2**29, 2**29 + 1]
+    df = spark.createDataFrame([(3, k) for k in ks], "n long, k long")
+    for method in ("split", "sweep_pass"):
+        got = df.select("k", *[v.alias(c) for c, v in cost.cost_columns(method, F.col("n"), F.col("k")).items()]).collect()
+        for r in got[:-2]:
+            assert {c: r[c] for c in r.asDict() if c != "k"} == cost.cost_model(method, 3, r["k"])
+    assert [r[0] for r in df.where(F.col("k") >= 2**29).select(cost.cost_columns("split", F.col("n"), F.col("k"))["rounds"]).collect()] == [29, 30]

@@ -48,3 +48,9 @@ def test_entry_imports_without_training_operators():
     import __spark_entry__ as e
 
     assert set(QUERIES) <= set(e.queries()) and set(SQL) <= set(e.oracle_sql())
+
+
+@pytest.mark.parametrize("name", ["cost_model_table"])
+def test_models_read_a_table(spark, tmp_path, name):
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        QUERIES[name](spark, str(tmp_path)).collect()
