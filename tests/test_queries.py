@@ -50,7 +50,7 @@ def test_entry_imports_without_training_operators():
     assert set(QUERIES) <= set(e.queries()) and set(SQL) <= set(e.oracle_sql())
 
 
-@pytest.mark.parametrize("name", ["cost_model_table", "memory_model_table", "published_fits"])
+@pytest.mark.parametrize("name", ["cost_model_table", "memory_model_table", "published_fits", "strategy_table"])
 def test_models_read_a_table(spark, tmp_path, name):
     with pytest.raises(Exception, match="PATH_NOT_FOUND"):
         QUERIES[name](spark, str(tmp_path)).collect()
