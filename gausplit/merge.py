@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -11,48 +12,92 @@ from gausplit.lloyd import Centers, assign
 from gausplit.normality import by_cluster
 
 
-def _union(c: Centers, pairs: list[tuple[int, int]]) -> Centers:
-    up = list(range(len(c.cids)))
+def _roots(k: int, pairs: np.ndarray) -> np.ndarray:
+    """Smallest index that each of k indices reaches over ``pairs`` (m x 2)."""
+    root = np.arange(k)
+    while len(pairs):
+        ends = root[pairs]
+        pairs = pairs[ends[:, 0] != ends[:, 1]]
+        ends = np.sort(root[pairs], axis=1)
+        np.minimum.at(root, ends[:, 1], ends[:, 0])
+        while (root != root[root]).any():
+            root = root[root]
+    return root
 
-    def find(i: int) -> int:
-        while up[i] != i:
-            up[i] = up[up[i]]
-            i = up[i]
-        return i
 
-    for i, j in pairs:
-        a, b = sorted((find(i), find(j)))
-        up[b] = a
+def _union(c: Centers, pairs: np.ndarray) -> Centers:
+    root = _roots(len(c.cids), pairs)
     n = c.n if c.n is not None else np.ones(len(c.cids), np.int64)
     rows, sizes = {}, {}
-    for root in sorted({find(i) for i in range(len(up))}):
-        at = [i for i in range(len(up)) if find(i) == root]
+    order = np.argsort(root, kind="stable")
+    for at in np.split(order, np.flatnonzero(np.diff(root[order])) + 1):
         w = np.maximum(n[at], 1e-12)
-        rows[int(c.cids[root])] = np.average(c.pos[at], axis=0, weights=w)
-        sizes[int(c.cids[root])] = int(n[at].sum())
+        cid = int(c.cids[root[at[0]]])
+        rows[cid] = np.average(c.pos[at], axis=0, weights=w)
+        sizes[cid] = int(n[at].sum())
     out = Centers.of(rows)
     out.n = np.array([sizes[int(i)] for i in out.cids])
     return out
 
 
-def close_pairs(c: Centers, tau: float) -> list[tuple[int, int]]:
-    d = np.sqrt(((c.pos[:, None] - c.pos[None]) ** 2).sum(axis=2))
-    return [(int(i), int(j)) for i, j in zip(*np.where(np.triu(d <= tau, 1)), strict=True)]
+def close_pairs(c: Centers, tau: float) -> np.ndarray:
+    """(i, j) with i < j of centers within tau (m x 2), the closest first; distances in blocks of rows."""
+    k = len(c.cids)
+    step = max(1, 4_000_000 // max(1, k * c.pos.shape[1]))
+    found, gaps = [np.zeros((0, 2), np.int64)], [np.zeros(0)]
+    for a in range(0, k, step):
+        d = np.sqrt(((c.pos[a : a + step, None] - c.pos[None]) ** 2).sum(axis=2))
+        i, j = np.nonzero(d <= tau)
+        later = j > i + a
+        i, j = i[later], j[later]
+        found.append(np.column_stack([i + a, j]))
+        gaps.append(d[i, j])
+    return np.concatenate(found)[np.argsort(np.concatenate(gaps), kind="stable")]
+
+
+def _first_of_each(pairs: np.ndarray, k: int, m: int) -> np.ndarray:
+    """Which pairs are among the first m of one of their two centers."""
+    flat = pairs.ravel()
+    order = np.argsort(flat, kind="stable")
+    start = np.searchsorted(flat[order], np.arange(k))
+    rank = np.empty(len(flat), np.int64)
+    rank[order] = np.arange(len(flat)) - start[flat[order]]
+    return (rank.reshape(-1, 2) < m).any(axis=1)
 
 
 def merge_close(c: Centers, points: DataFrame | None = None, method: str = "distance", tau: float = 5.0, alpha: float = 1e-4) -> Centers:
-    """``distance``: centers within tau become one. ``gaussian_pair``: two within tau do if their joint points look normal on the line between them."""
+    """``distance``: centers within tau become one. ``gaussian_pair``: two within tau do if their joint points look normal on the line between them.
+
+    Pairs are tested the closest first, twice as many of each center from turn to turn. A pair whose centers have become one over
+    other pairs is not tested: it could change nothing. All others are.
+    """
     pairs = close_pairs(c, tau)
-    if method == "distance" or not pairs:
+    if method == "distance" or not len(pairs):
         return _union(c, pairs)
-    spark = points.sparkSession
+    limit = critical_value(alpha)
+    near = assign(points.select("id", "features"), c).select("features", "cid").where("cid IS NOT NULL").persist(StorageLevel.MEMORY_AND_DISK)
+    passed, m = np.zeros((0, 2), np.int64), 2
+    try:
+        while len(pairs):
+            now = _first_of_each(pairs, len(c.cids), m)
+            passed = np.concatenate([passed, _normal_pairs(near, c, pairs[now], limit)])
+            root = _roots(len(c.cids), passed)
+            pairs = pairs[~now]
+            pairs = pairs[root[pairs[:, 0]] != root[pairs[:, 1]]]
+            m *= 2
+    finally:
+        near.unpersist()
+    return _union(c, passed)
+
+
+def _normal_pairs(near: DataFrame, c: Centers, pairs: np.ndarray, limit: float) -> np.ndarray:
+    """Those of ``pairs`` whose joint points (``near``: features, cid) pass the test."""
     rows = []
-    for p, (i, j) in enumerate(pairs):
+    for p, (i, j) in enumerate(pairs.tolist()):
         d = (c.pos[i] - c.pos[j]).tolist()
         rows += [(int(c.cids[i]), p, d), (int(c.cids[j]), p, d)]
-    table = F.broadcast(spark.createDataFrame(rows, "cid long, parent_cid long, dir array<double>"))
+    table = F.broadcast(near.sparkSession.createDataFrame(rows, "cid long, parent_cid long, dir array<double>"))
     t = F.aggregate(F.zip_with("features", "dir", lambda a, b: a * b), F.lit(0.0), lambda x, y: x + y)
-    proj = assign(points.select("id", "features"), c).join(table, "cid").select("parent_cid", t.alias("t"))
-    limit = critical_value(alpha)
+    proj = near.join(table, "cid").select("parent_cid", t.alias("t"))
     ok = [r["parent_cid"] for r in by_cluster(proj).collect() if r["a2_star"] is not None and r["a2_star"] <= limit]
-    return _union(c, [pairs[p] for p in ok])
+    return pairs[np.array(ok, np.int64)]

@@ -444,3 +444,22 @@ def test_cost_columns_are_the_model(spark):
         for r in got[:-2]:
             assert {c: r[c] for c in r.asDict() if c != "k"} == cost.cost_model(method, 3, r["k"])
     assert [r[0] for r in df.where(F.col("k") >= 2**29).select(cost.cost_columns("split", F.col("n"), F.col("k"))["rounds"]).collect()] == [29, 30]
+
+
+def test_merge_by_pairs_is_the_whole_graph(spark, monkeypatch):
+    """Pairs that are left out are those within one group: the groups are those of all passing pairs; and fewer are tested."""
+    from gausplit import merge
+
+    rng = np.random.default_rng(2)
+    c = ll.Centers(np.arange(1, 61), rng.uniform(0, 40, (60, 2)), np.full(60, 5))
+    x = np.vstack([c.pos + rng.normal(size=c.pos.shape) for _ in range(12)])
+    df = frame(spark, x)
+    every, tested, whole = merge.close_pairs(c, 12.0), [], merge._normal_pairs
+    d = np.sqrt(((c.pos[:, None] - c.pos[None]) ** 2).sum(axis=2))
+    assert sorted(map(tuple, every.tolist())) == list(zip(*(v.tolist() for v in np.where(np.triu(d <= 12.0, 1))), strict=True))
+    near = ll.assign(df, c).select("features", "cid")
+    want = merge._union(c, whole(near, c, every, nm.critical_value(1e-4)))
+    monkeypatch.setattr(merge, "_normal_pairs", lambda n, c, p, limit: (tested.extend(map(tuple, p.tolist())), whole(n, c, p, limit))[1])
+    got = merge_close(c, df, "gaussian_pair", 12.0)
+    assert got.cids.tolist() == want.cids.tolist() and got.n.tolist() == want.n.tolist() and np.allclose(got.pos, want.pos)
+    assert len(tested) == len(set(tested)) < len(every)
