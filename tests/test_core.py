@@ -463,3 +463,21 @@ def test_merge_by_pairs_is_the_whole_graph(spark, monkeypatch):
     got = merge_close(c, df, "gaussian_pair", 12.0)
     assert got.cids.tolist() == want.cids.tolist() and got.n.tolist() == want.n.tolist() and np.allclose(got.pos, want.pos)
     assert len(tested) == len(set(tested)) < len(every)
+
+
+def test_kmeans_reads_packed_rows(spark, monkeypatch):
+    """Every pass of a longer run reads packed rows; weighted points and odd rows give what plain passes give."""
+    from gausplit import sweep
+
+    x, _ = blobs(4, 60)
+    df = frame(spark, x)
+    df = df.unionByName(spark.createDataFrame([(None, [1.0, 2.0]), (900, None), (901, [float("nan"), 0.0])], df.schema))
+    seen, one = [], sweep.lloyd_pass
+    monkeypatch.setattr(sweep, "lloyd_pass", lambda p, *a: (seen.append(ll.packed(p)), one(p, *a))[1])
+    got = kmeans(df, 4, 3, init=x[[0, 60, 120, 180]])
+    c = ll.Centers(np.arange(1, 5), x[[0, 60, 120, 180]])
+    for _ in range(3):
+        c = one(df, c)
+    assert seen == [True] * 3 and (got.n == c.n).all() and np.allclose(got.pos, c.pos, rtol=1e-13, atol=0)
+    kmeans(coreset(frame(spark, x), 2.0), 4, 3)
+    assert seen[3:] == [False] * 3
