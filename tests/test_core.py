@@ -12,6 +12,7 @@ from gausplit import cost, quality
 from gausplit import kernels as kn
 from gausplit import lloyd as ll
 from gausplit import normality as no
+from gausplit import split
 from gausplit.functions import normal as nm
 from gausplit.merge import merge_close
 from gausplit.seeding import canopies, canopy_members, coreset, pick, principal_pair, reduce_dims, seed_centers
@@ -481,3 +482,49 @@ def test_kmeans_reads_packed_rows(spark, monkeypatch):
     assert seen == [True] * 3 and (got.n == c.n).all() and np.allclose(got.pos, c.pos, rtol=1e-13, atol=0)
     kmeans(coreset(frame(spark, x), 2.0), 4, 3)
     assert seen[3:] == [False] * 3
+
+
+@pytest.mark.parametrize("cell_rows", [None, 200, 7])
+def test_statistic_in_cells_is_the_one_by_cluster(spark, cell_rows):
+    rng = np.random.default_rng(21)
+    x = np.concatenate([3 * rng.normal(size=(900, 2)), 30 + rng.random((1500, 2)), np.full((60, 2), 90.0), [-40, 0] + rng.normal(size=(25, 2)), [[-90.0, -90.0]]])
+    df = frame(spark, x, 3)
+    cs = ll.Centers(np.array([2, 5, 9, 11, 12]), np.array([[0.0, 0.0], [30.5, 30.5], [90.0, 90.0], [-40.0, 0.0], [-90.0, -90.0]]))
+    pairs = {c: (np.array([1.0, 0.5 * c]), np.zeros(2)) for c in (2, 5, 9, 12)}
+    want = {r["parent_cid"]: (r["n"], r["a2_star"]) for r in no.by_cluster(no.project(df, cs, pairs)).collect()}
+    for points in (df, ll.pack(df)):
+        got = {c: (n, a) for c, n, a, _ in no.in_cells(points, cs, pairs, {2: 900, 5: 1000, 9: 60}, cell_rows=cell_rows)}  # sizes are estimates
+        assert {c: n for c, (n, _) in got.items()} == {2: 900, 5: 1500, 9: 60, 12: 1} and got[9][1] is None and got[12][1] is None
+        assert all(got[c][1] == pytest.approx(want[c][1], rel=1e-9) for c in (2, 5))
+
+
+def test_passes_for_wanted_centers_only(spark):
+    x, c = blobs(40, 60, seed=22)
+    cs, wanted = ll.Centers(np.arange(1, 41), c), np.arange(40) % 5 == 0
+    for points in (frame(spark, x), ll.pack(frame(spark, x))):
+        for f in (ll.lloyd_pass, ll.refine_and_propose):
+            every, some = f(points, cs), f(points, cs, wanted=wanted)
+            assert (some.n[wanted] == every.n[wanted]).all() and np.allclose(some.pos[wanted], every.pos[wanted], rtol=1e-13, atol=0)
+            assert (some.n[~wanted] == 0).all() and (some.pos[~wanted] == c[~wanted]).all()
+            assert some.rest == every.n[~wanted].sum() and every.rest == 0
+            assert [str(p) for p, w in zip(some.picks, wanted) if w] == [str(p) for p, w in zip(every.picks, wanted) if w]
+
+
+def test_few_partitions_use_all_slots(spark, monkeypatch):
+    x, _ = blobs(3, 100, seed=23)
+    used, sliced, one, two = [], [], split.lloyd_pass, no.by_partition
+    monkeypatch.setattr(split, "lloyd_pass", lambda p, *a, **o: (used.append(p.rdd.getNumPartitions()), one(p, *a, **o))[1])
+    monkeypatch.setattr(no, "by_partition", lambda p, *a: (sliced.append(p.rdd.getNumPartitions()), two(p, *a))[1])
+    m = gaussian_split(frame(spark, x, 4), partitions=2, strategy="by_partition")
+    assert set(used) == {spark.sparkContext.defaultParallelism} and set(sliced) == {2} and m.centers.n.sum() == len(x)
+
+
+def test_packed_rows_hold_one_region_each(monkeypatch):
+    import pyarrow as pa
+
+    rng = np.random.default_rng(24)
+    monkeypatch.setattr(kn, "CHUNK", 500)
+    batch = pa.RecordBatch.from_arrays([pa.array(np.arange(4000)), pa.array(rng.random((4000, 2)).tolist(), pa.list_(pa.float64()))], names=["id", "features"])
+    rows = [(np.frombuffer(i.as_buffer(), np.int64), np.frombuffer(x.as_buffer(), float).reshape(-1, 2)) for b in kn.pack_kernel(iter([batch])) for i, x in zip(b["ids"], b["xs"], strict=True)]
+    assert len(rows) == 8 and sorted(np.concatenate([i for i, _ in rows])) == list(range(4000))
+    assert max(np.prod(np.ptp(x, axis=0)) for _, x in rows) < 0.2  # of the unit square
