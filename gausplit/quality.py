@@ -6,7 +6,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gausplit.lloyd import Centers, assign, dims_of
+from gausplit.lloyd import Centers, assign, dims_of, mean_distance, packed
 
 
 def wcss(points: DataFrame, c: Centers, about: str = "mean") -> float:
@@ -20,6 +20,8 @@ def wcss(points: DataFrame, c: Centers, about: str = "mean") -> float:
 
 
 def avg_distance(points: DataFrame, c: Centers) -> float:
+    if packed(points):
+        return mean_distance(points, c)
     return assign(points.select("id", "features"), c).agg(F.avg(F.sqrt("d2"))).first()[0]
 
 

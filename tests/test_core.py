@@ -528,3 +528,29 @@ def test_packed_rows_hold_one_region_each(monkeypatch):
     rows = [(np.frombuffer(i.as_buffer(), np.int64), np.frombuffer(x.as_buffer(), float).reshape(-1, 2)) for b in kn.pack_kernel(iter([batch])) for i, x in zip(b["ids"], b["xs"], strict=True)]
     assert len(rows) == 8 and sorted(np.concatenate([i for i, _ in rows])) == list(range(4000))
     assert max(np.prod(np.ptp(x, axis=0)) for _, x in rows) < 0.2  # of the unit square
+
+
+@pytest.mark.parametrize("o", [{}, {"settled": "refine"}, {"reopen": 0.25}, {"membership": "bound", "strategy": "by_cluster"}])
+def test_points_held_once_give_the_same_runs(spark, monkeypatch, o):
+    x, _ = blobs(4, 120, seed=25)
+    df, n = bad_rows(spark, x)
+    once = split.Held.of(df)
+    monkeypatch.setattr(split, "pack", None)  # no run packs again
+    got = gaussian_split(once, **o)
+    monkeypatch.undo()
+    want = gaussian_split(df, partitions=0, **o)
+    assert got.invalid == n and got.rounds == want.rounds and np.allclose(got.centers.pos, want.centers.pos) and (got.centers.n == want.centers.n).all()
+    plain = quality.avg_distance(df.where("id IS NOT NULL"), got.centers)
+    assert quality.avg_distance(once.rows, got.centers) == pytest.approx(plain, rel=1e-12)
+    once.release()
+
+
+def test_bound_passes_by_hand(spark):
+    x, _ = blobs(3, 90, seed=26)
+    own = np.arange(len(x)) % 2 + 1
+    c = ll.Centers(np.array([2, 5, 6]), np.array([[1.0, 1.0], x[0], x[-1]]))  # cluster 2 is found, 1 is open
+    owners = split._owners(c, {1: (5, 6)})
+    i, d2, two = kn.children(x, own, c.pos, owners)
+    near = ((x[:, None] - c.pos[1:]) ** 2).sum(axis=2)
+    assert (i == np.where(own == 2, 0, 1 + near.argmin(axis=1))).all() and (two == (own == 1)).all()
+    assert (d2 == np.where(own == 2, ((x - c.pos[0]) ** 2).sum(axis=1), near.min(axis=1))).all()
