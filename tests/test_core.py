@@ -554,3 +554,74 @@ def test_bound_passes_by_hand(spark):
     near = ((x[:, None] - c.pos[1:]) ** 2).sum(axis=2)
     assert (i == np.where(own == 2, 0, 1 + near.argmin(axis=1))).all() and (two == (own == 1)).all()
     assert (d2 == np.where(own == 2, ((x - c.pos[0]) ** 2).sum(axis=1), near.min(axis=1))).all()
+
+
+def test_merge_in_blocks_is_the_whole_graph(spark, monkeypatch):
+    """Several blocks, centers without points, two at one place, and one too large for a block: the groups of all passing pairs, without a list of all pairs."""
+    from gausplit import merge
+
+    rng = np.random.default_rng(5)
+    pos = rng.uniform(0, 60, (90, 2))
+    pos[40] = pos[41]
+    pos[42:44] = [[200, 200], [204, 200]]  # no point is nearest to the second: its pairs have the first one's points only
+    c = ll.Centers(np.arange(1, 91), pos, rng.integers(0, 9, 90))
+    at = np.concatenate([np.repeat(np.arange(90), rng.integers(1, 40, 90)), np.full(400, 7)])
+    x = pos[at] + rng.normal(size=(len(at), 2)) * rng.choice([0.2, 1.5], len(at))[:, None]
+    x = x[~((x[:, 0] > 202) & (x[:, 1] > 100))]
+    i, _ = kn.nearest(x, pos)
+    assert (np.bincount(i, minlength=90)[[41, 43]] == 0).all()
+    limit, every = nm.critical_value(1e-4), merge.close_pairs(c, 12.0)
+    with np.errstate(invalid="ignore"):
+        a2 = np.array([nm.anderson_darling(x[(i == a) | (i == b)] @ (pos[a] - pos[b])) for a, b in every.tolist()])
+    want = merge._union(c, every[a2 <= limit])
+    held = merge.Members(pos, i, x, limit)
+    over = held.over(every[:, 0], every[:, 1])
+    assert (held.passing(every) == (a2 <= limit)).all() and not (over & (a2 <= limit)).any() and over.any()
+    df = frame(spark, x)
+    df = df.unionByName(spark.createDataFrame([(900, None), (901, [float("nan"), 0.0]), (902, [1.0])], df.schema))
+    monkeypatch.setattr(merge, "BLOCK_POINTS", 300)
+    monkeypatch.setattr(merge, "BLOCK_CENTERS", 25)
+    monkeypatch.setattr(merge, "PAIRS", 500)
+    monkeypatch.setattr(merge, "VALUES", 1000)
+    monkeypatch.setattr(merge, "close_pairs", None)
+    got = merge_close(c, df, "gaussian_pair", 12.0)
+    assert got.cids.tolist() == want.cids.tolist() and got.n.tolist() == want.n.tolist() and np.allclose(got.pos, want.pos)
+    assert 1 < len(got.cids) < 90
+
+
+def test_merge_by_distance_holds_no_pairs():
+    """30,000 centers within tau of one another are 450 million pairs; groups are those of the list where there is one."""
+    import tracemalloc
+
+    from gausplit import merge
+
+    rng = np.random.default_rng(6)
+    for k, dims, tau in ((1, 2, 1.0), (400, 2, 2.5), (500, 3, 6.0), (300, 1, 0.1)):
+        c = ll.Centers(np.arange(k), rng.uniform(0, 50, (k, dims)))
+        assert merge.close_groups(c.pos, tau).tolist() == merge._joined(np.arange(k), merge.close_pairs(c, tau)).tolist()
+    many = ll.Centers(np.arange(30_000), rng.normal(0, 1, (30_000, 2)))
+    tracemalloc.start()
+    assert len(merge_close(many, tau=12.0).cids) == 1
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 50 << 20
+
+
+def test_history_is_held_as_columns():
+    """300,000 rows of a long run take under 100 bytes each; read, they are the dicts of before."""
+    import tracemalloc
+
+    from gausplit.split import History
+
+    h = History()
+    h.add(1, 1, None, np.array([1.0, 2.0]), 9, 3.5, "split")
+    h.add(1, 2, 1, np.array([0.5, 2.5]), 4, None, "open")
+    assert h[0] == {"round": 1, "cid": 1, "parent": 0, "role": "parent", "pos": [1.0, 2.0], "n": 9, "a2_star": 3.5, "decision": "split"}
+    assert h[-1] == {"round": 1, "cid": 2, "parent": 1, "role": "child", "pos": [0.5, 2.5], "n": 4, "a2_star": None, "decision": "open"}
+    assert len(h) == 2 and list(h) == h[:] and h.last_round == 1 and History().last_round == 0
+    tracemalloc.start()
+    for i in range(300_000):
+        h.add(2, 3 + i, 1, np.array([1.0, i]), 5, None, "open")
+    held = tracemalloc.get_traced_memory()[0]
+    tracemalloc.stop()
+    assert held < 100 * len(h)
