@@ -625,3 +625,41 @@ def test_history_is_held_as_columns():
     held = tracemalloc.get_traced_memory()[0]
     tracemalloc.stop()
     assert held < 100 * len(h)
+
+
+@pytest.mark.parametrize("dims,grid", [(1, 0.0), (2, 0.0), (2, 1.0), (3, 2.0), (10, 0.0)])
+def test_many_centers_meet_boxes_in_groups(dims, grid, monkeypatch):
+    """The same centers as the plain search gives, ties too; and boxes meet far fewer single centers than there are."""
+    rng = np.random.default_rng(3)
+    x, c = rng.normal(0, 10, (1500, dims)), rng.normal(0, 10, (2 * kn.MANY, dims))
+    if grid:
+        x, c = np.round(x / grid), np.round(c / grid)
+    x = x[kn.box_order(x)]
+    want, d2 = kn.nearest(x, c)
+    met, repeat = [], kn._spread
+    monkeypatch.setattr(kn, "_spread", lambda box, ks, *a: (met.append(len(ks)), repeat(box, ks, *a))[1])
+    i, e = kn.nearest_in_boxes(x, c)
+    assert (i == want).all() and (e == d2).all()
+    assert met[0] <= len(c) / kn.GROUP
+    wanted = rng.random(len(c)) < 0.02
+    i, _ = kn.nearest_in_boxes(x, c, wanted)
+    assert (i[wanted[want]] == want[wanted[want]]).all() and not wanted[i[~wanted[want]]].any()
+
+
+def test_runs_at_once_are_those_one_by_one(spark, tiny):
+    """The three mixtures overlap in time, and give the rows of runs one after another."""
+    import threading
+
+    from gausplit.plans import methods
+    from gausplit.plans.scratch import together
+
+    meet = threading.Barrier(3, timeout=60)
+    assert together(spark, lambda v: (meet.wait(), spark.range(v).count())[1], (1, 2, 3)) == [1, 2, 3]
+    got = [tuple(r) for r in methods.QUERIES["local_minimum_mix2"](spark, tiny).collect()]
+    want = []
+    for salt in ("m", "n", "o"):
+        x = pt.mix2(spark, tiny, salt=salt).repartition(4, "id")
+        for name, c in (("kmeans", kmeans(x, 10, 10).pos), ("split", gaussian_split(x).centers.pos)):
+            g = quality.center_cover(quality.truth_centers(x), c)
+            want.append((salt, name, g["found"], g["missed"], g["doubled"]))
+    assert got == want
